@@ -4,7 +4,8 @@ Running text repeats its words.  Each Arrow batch is cut at single spaces, the d
 once, and the ids of whole documents are gathered by numpy.  That is exact only where a space is always a boundary of
 the tokenizer's own pre-tokenizer, so the cut depends on its kind:
 
-* white space removed by the pre-tokenizer: every chunk stands alone;
+* white space removed by the pre-tokenizer: every chunk stands alone; commas and full stops between a letter and white
+  space are chunks of their own, and A-Z is lowered before the cut where the tokenizer lowers anyway;
 * byte-level pattern with an optional leading space: chunks keep their space, and a text with white space next to
   another white space, or at an end, goes through the library whole;
 * anything else: every text goes through the library whole.
@@ -50,7 +51,9 @@ class ChunkEncoder:
         from tokenizers import Tokenizer
 
         self.lib = Tokenizer.from_file(path)
-        self.kind = self._kind(json.loads(self.lib.to_str()))
+        conf = json.loads(self.lib.to_str())
+        self.kind, self.lowers = self._kind(conf), '"Lowercase"' in json.dumps(conf.get("normalizer"))
+        self.added = [t["content"] for t in conf.get("added_tokens", [])]
         self.most_cached = most_cached
         self._reset()
 
@@ -116,10 +119,17 @@ class ChunkEncoder:
         out[~of], out[of] = parts[0][0], parts[1][0]
         return out, lens
 
+    def _simpler(self, texts: pa.Array) -> pa.Array:
+        """Texts of the same ids with fewer different chunks, for a tokenizer that removes white space."""
+        lowered = pc.ascii_lower(texts)
+        if self.lowers and not pc.any(pc.match_substring_regex(texts, r"\p{M}")).as_py() and not any(pc.any(pc.match_substring(lowered, t)).as_py() for t in self.added):
+            texts = lowered  # a mark could compose with a capital otherwise, and an added token could appear
+        return pc.replace_substring(pc.replace_substring_regex(texts, r"([a-zA-Zß-öø-ÿ])([.,]+)([ \n]|$)", r"\1 \2\3"), "\n", " ")
+
     def _chunked(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         if not len(texts):
             return np.zeros(0, np.int32), np.zeros(0, np.int64)
-        lists = pc.split_pattern(texts, " ")
+        lists = pc.split_pattern(self._simpler(texts) if self.kind == "apart" else texts, " ")
         offsets = lists.offsets.to_numpy().astype(np.int64)
         offsets -= offsets[0]
         coded = lists.flatten().dictionary_encode()
