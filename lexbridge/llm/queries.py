@@ -22,6 +22,44 @@ def op1_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(_table(spark, sf_dir, "documents"), _tokenizer("word_bpe_49k.json"), capacity=4096, end_id=1)
 
 
+def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from lexbridge.llm.linedup import dedup_lines
+
+    kept = dedup_lines(_table(spark, sf_dir, "documents").select("doc_id", "text"), min_chars=40, min_docs=5)
+    return kept.select("doc_id", "n_lines", "n_dropped", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("kept_sha256"))
+
+
+def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Totals after four commits: documents load under two tokenizer versions, toxic ones are deleted, the counts of
+    those of low quality are revised to their distinct words, and the first batch is sent again."""
+    from lexbridge.llm.tokencounts import TokenLedger, changes
+    from lexbridge.storage import Scratch
+
+    scratch = Scratch(spark, "counts")
+    words = F.regexp_extract_all("text", F.lit(r"[^\x20\x09-\x0D]+"), F.lit(0))
+    docs = _table(spark, sf_dir, "documents").select(
+        F.col("doc_id").alias("id"), "source", "lang", F.length("text").alias("chars"), F.size(words).alias("v1"), F.size(F.array_distinct(words)).alias("v1_distinct"),
+        F.regexp_count("text", F.lit(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+")).alias("v2"),
+    )
+    docs = scratch.table(docs, "documents")
+    marks = _table(spark, sf_dir, "labels").groupBy(F.col("doc_id").alias("id")).agg(F.max("toxic").alias("toxic"), F.min("quality").alias("quality"))
+    marked = docs.join(marks, "id")
+    ledger = TokenLedger(spark, scratch.path("ledger"))
+    load = [changes(docs, "insert", "space-1", F.col("v1"), F.col("chars")), changes(docs, "insert", "word-2", F.col("v2"), F.col("chars"))]
+    ledger.commit("b1", *load)
+    gone = marked.where("toxic = 1")
+    ledger.commit("b2", changes(gone, "delete", "space-1", F.col("v1"), F.col("chars")), changes(gone, "delete", "word-2", F.col("v2"), F.col("chars")))
+    ledger.commit("b3", changes(marked.where("quality = 0 and coalesce(toxic, 0) <> 1"), "revise", "space-1", F.col("v1_distinct"), F.col("chars"), F.col("v1")))
+    ledger.commit("b1", *load)
+    return ledger.totals()
+
+
+def op4_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from lexbridge.llm.html import extract
+
+    return extract(_table(spark, sf_dir, "pages"))
+
+
 def op9_token_binary(spark: SparkSession, sf_dir: str) -> DataFrame:
     from lexbridge.llm.huffman import read_ids, write_ids
     from lexbridge.storage import Scratch
@@ -31,5 +69,31 @@ def op9_token_binary(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_ids(spark, path, with_ids=False)
 
 
-QUERIES = {"op1_best_fit_packing": op1_best_fit_packing, "op9_token_binary": op9_token_binary}
-ORACLES: dict[str, str] = {}
+_LOWER = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+
+OP2_SQL = f"""
+WITH lines AS (
+  SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) AS n
+  FROM documents),
+keyed AS (SELECT *, {_LOWER.format("trim(line, chr(32) || chr(9) || chr(10) || chr(11) || chr(12) || chr(13))")} AS key FROM lines),
+common AS (SELECT key, max(doc_id) AS keeper FROM keyed WHERE length(key) >= 40 GROUP BY key HAVING count(DISTINCT doc_id) >= 5),
+marked AS (SELECT k.doc_id, k.line, k.n, c.key IS NOT NULL AND k.doc_id <> c.keeper AS gone FROM keyed k LEFT JOIN common c ON k.key = c.key)
+SELECT doc_id, count(*) AS n_lines, count(*) FILTER (gone) AS n_dropped,
+  sha256(coalesce(string_agg(line, chr(10) ORDER BY n) FILTER (NOT gone), '')) AS kept_sha256
+FROM marked GROUP BY doc_id"""
+
+OP3_SQL = r"""
+WITH d AS (
+  SELECT doc_id, source, lang, length(text) AS chars, regexp_extract_all(text, '[^\x20\x09-\x0D]+') AS w,
+    len(regexp_extract_all(text, '[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+')) AS v2 FROM documents),
+m AS (SELECT doc_id, max(toxic) AS toxic, min(quality) AS quality FROM labels GROUP BY doc_id),
+j AS (SELECT d.*, coalesce(m.toxic, 0) = 1 AS gone, coalesce(m.quality, 1) = 0 AS junk FROM d LEFT JOIN m ON d.doc_id = m.doc_id)
+SELECT source, lang, 'space-1' AS tokenizer, CAST(sum(CASE WHEN gone THEN 0 ELSE 1 END) AS BIGINT) AS n_docs,
+  CAST(sum(CASE WHEN gone THEN 0 WHEN junk THEN len(list_distinct(w)) ELSE len(w) END) AS BIGINT) AS n_tokens,
+  CAST(sum(CASE WHEN gone THEN 0 ELSE chars END) AS BIGINT) AS n_chars FROM j GROUP BY source, lang
+UNION ALL
+SELECT source, lang, 'word-2', CAST(sum(CASE WHEN gone THEN 0 ELSE 1 END) AS BIGINT), CAST(sum(CASE WHEN gone THEN 0 ELSE v2 END) AS BIGINT),
+  CAST(sum(CASE WHEN gone THEN 0 ELSE chars END) AS BIGINT) FROM j GROUP BY source, lang"""
+
+QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_line_dedup, op3_token_counts, op4_html_text, op9_token_binary)}
+ORACLES: dict[str, str] = {"op2_line_dedup": OP2_SQL, "op3_token_counts": OP3_SQL}
