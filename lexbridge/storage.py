@@ -35,6 +35,14 @@ def drop_path(spark: SparkSession, path: str) -> None:
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def small_batches(spark: SparkSession, rows: int = 500) -> None:
+    """Lower the session's rows per Arrow batch, if larger: whole texts make batches of tens of MB otherwise."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(key))
+    if now <= 0 or now > rows:
+        spark.conf.set(key, rows)
+
+
 class Scratch:
     """Tables written once and read back; ``drop`` removes those no longer needed, the rest go at exit."""
 
