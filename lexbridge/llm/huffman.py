@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lexbridge.llm.tokens import encoder, slices
-from lexbridge.storage import Scratch
+from lexbridge.storage import Scratch, small_batches
 
 STRIDE = 128
 BLOCK_IDS = 1 << 19
@@ -169,6 +169,7 @@ def _count(table: DataFrame) -> DataFrame:
 def write_ids(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2) -> None:
     """Encode the texts of (doc_id, text) and write the folder described above."""
     spark = docs.sparkSession
+    small_batches(spark)
     scratch = Scratch(spark, "huffman")
     table = scratch.table(_sorted_ids(docs, tokenizer, end_id), "ids")
     counts = _count(table).orderBy("id").toPandas()  # at most one row an id of the vocabulary

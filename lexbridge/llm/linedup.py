@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lexbridge.storage import Scratch
+from lexbridge.storage import Scratch, small_batches
 
 SPACE = b" \t\n\x0b\x0c\r"
 SHARDS = 64
@@ -129,6 +129,7 @@ def references(docs: DataFrame, min_chars: int = 40) -> DataFrame:
                     of.append(doc)
             yield pa.RecordBatch.from_arrays([pa.array(_signed(one)), pa.array(_signed(two)), pa.array(of, pa.int64())], ["h1", "h2", "doc_id"])
 
+    small_batches(docs.sparkSession)
     found = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return found.mapInArrow(read, "h1 long, h2 long, doc_id long")
 
@@ -247,6 +248,7 @@ class LineIndex:
 
 
 def _rewrite(docs: DataFrame, hits: DataFrame | None, dropped, min_chars: int) -> DataFrame:
+    small_batches(docs.sparkSession)
     names = docs.columns
     found = docs.withColumn("_doc", F.col("doc_id").cast("long"))
     if hits is not None:

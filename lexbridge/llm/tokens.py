@@ -6,8 +6,9 @@ the tokenizer's own pre-tokenizer, so the cut depends on its kind:
 
 * white space removed by the pre-tokenizer: every chunk stands alone; commas and full stops between a letter and white
   space are chunks of their own, and A-Z is lowered before the cut where the tokenizer lowers anyway;
-* byte-level pattern with an optional leading space: chunks keep their space, and a text with white space next to
-  another white space, or at an end, goes through the library whole;
+* byte-level pattern with an optional leading space: single spaces stay with the word that follows, single line ends and
+  closing punctuation stand alone; a text with white space next to other white space, or with a NUL, goes through the
+  library whole;
 * anything else: every text goes through the library whole.
 
 Null texts count as empty.  Nothing is cut off: a text of any length is encoded whole.
@@ -23,7 +24,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 _WS = r"[\s\p{Z}\x0b\x1c-\x1f\x{85}]"
-_UNSAFE = rf"^{_WS}|{_WS}$|{_WS} | {_WS}"
+_UNSAFE = rf"{_WS}{_WS}|^{_WS}|{_WS}$|\x00"
 _OPEN: dict[str, "ChunkEncoder"] = {}
 
 
@@ -46,7 +47,7 @@ def slices(batch: pa.Array, most_bytes: int = 4 << 20):
 
 
 class ChunkEncoder:
-    def __init__(self, path: str, most_cached: int = 1_200_000):
+    def __init__(self, path: str, most_cached: int = 600_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -126,19 +127,20 @@ class ChunkEncoder:
             texts = lowered  # a mark could compose with a capital otherwise, and an added token could appear
         return pc.replace_substring(pc.replace_substring_regex(texts, r"([a-zA-Zß-öø-ÿ])([.,]+)([ \n]|$)", r"\1 \2\3"), "\n", " ")
 
+    @staticmethod
+    def _parted(texts: pa.Array) -> pa.Array:
+        """NUL wherever a byte-level pre-tokenizer is sure to cut."""
+        texts = pc.replace_substring_regex(texts, r"([a-zA-Zß-öø-ÿ])([.,]+)([ \n]|$)", "\\1\0\\2\\3")
+        return pc.replace_substring(pc.replace_substring(texts, " ", "\0 "), "\n", "\0\n\0")
+
     def _chunked(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         if not len(texts):
             return np.zeros(0, np.int32), np.zeros(0, np.int64)
-        lists = pc.split_pattern(self._simpler(texts) if self.kind == "apart" else texts, " ")
+        lists = pc.split_pattern(self._simpler(texts), " ") if self.kind == "apart" else pc.split_pattern(self._parted(texts), "\0")
         offsets = lists.offsets.to_numpy().astype(np.int64)
         offsets -= offsets[0]
         coded = lists.flatten().dictionary_encode()
         chunks, codes = coded.dictionary.to_pylist(), coded.indices.to_numpy().astype(np.int64)
-        if self.kind == "spaced":
-            firsts = [chunks[i] for i in codes[offsets[:-1]]]
-            codes = codes.copy()
-            codes[offsets[:-1]] = len(chunks) + np.arange(len(firsts))
-            chunks = [" " + c for c in chunks] + firsts
         at = self._numbers(chunks)[codes]
         lens, ends = self.lens[at], np.cumsum(self.lens[at])
         total = int(ends[-1])
