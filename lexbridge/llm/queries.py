@@ -69,6 +69,41 @@ def op9_token_binary(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_ids(spark, path, with_ids=False)
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from lexbridge.llm import linear, toxicity
+
+    docs, labels = _table(spark, sf_dir, "documents").select("doc_id", "text"), _table(spark, sf_dir, "labels")
+    model = toxicity.train(*linear.labelled_sample(docs, labels, "toxic", linear.fold("_id", 3) != 1, most_rows=4000))
+    return _verdicts(toxicity.score_toxicity(docs, *model), linear.fold("doc_id", 3) == 1)
+
+
+def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from lexbridge.llm import linear, quality
+
+    docs, labels = _table(spark, sf_dir, "documents").select("doc_id", "text"), _table(spark, sf_dir, "labels")
+    model = quality.train(*linear.labelled_sample(docs, labels, "quality", linear.fold("_id", 4) != 2, most_rows=6000))
+    return _verdicts(quality.score_quality(docs, *model), linear.fold("doc_id", 4) == 2)
+
+
+def _verdicts(scored: DataFrame, held_out) -> DataFrame:
+    return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+
+
+def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from lexbridge.llm.simhash import near_duplicates
+
+    found = near_duplicates(_table(spark, sf_dir, "documents"), shingle=3, radius=2)
+    return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from lexbridge.llm.decontam import contamination
+
+    found = contamination(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"), width=10)
+    digest = F.sha2(F.array_join("items", ",").cast("binary"), 256)
+    return found.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), digest.alias("items_sha256"), "contaminated")
+
+
 _LOWER = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
 OP2_SQL = f"""
@@ -95,5 +130,23 @@ UNION ALL
 SELECT source, lang, 'word-2', CAST(sum(CASE WHEN gone THEN 0 ELSE 1 END) AS BIGINT), CAST(sum(CASE WHEN gone THEN 0 ELSE v2 END) AS BIGINT),
   CAST(sum(CASE WHEN gone THEN 0 ELSE chars END) AS BIGINT) FROM j GROUP BY source, lang"""
 
-QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_line_dedup, op3_token_counts, op4_html_text, op9_token_binary)}
-ORACLES: dict[str, str] = {"op2_line_dedup": OP2_SQL, "op3_token_counts": OP3_SQL}
+_WORDS = "regexp_extract_all(" + _LOWER.format("coalesce(text, '')") + r", '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
+
+OP10_SQL = f"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, {_WORDS} AS w FROM documents),
+i AS (SELECT CAST(item_id AS VARCHAR) AS item, {_WORDS} AS w FROM benchmark),
+win AS (
+  SELECT DISTINCT item, least(len(w), 10) AS k, array_to_string(w[s : s + least(len(w), 10) - 1], ' ') AS phrase
+  FROM (SELECT item, w, unnest(range(1, len(w) - least(len(w), 10) + 2)) AS s FROM i WHERE len(w) > 0)),
+ks AS (SELECT DISTINCT k FROM win),
+dw AS (SELECT r, p, k, array_to_string(w[p : p + k - 1], ' ') AS phrase
+  FROM (SELECT r, w, k, unnest(range(1, len(w) - k + 2)) AS p FROM d, ks WHERE len(w) >= k)),
+hit AS (SELECT dw.r, dw.p, dw.k, win.item FROM dw JOIN win ON dw.k = win.k AND dw.phrase = win.phrase),
+cover AS (SELECT r, count(DISTINCT q) AS n_hit FROM (SELECT r, unnest(range(p, p + k)) AS q FROM hit) GROUP BY r),
+named AS (SELECT r, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS items FROM (SELECT DISTINCT r, item FROM hit) GROUP BY r)
+SELECT d.doc_id, CAST(len(d.w) AS BIGINT) AS n_words, coalesce(c.n_hit, 0) AS n_hit, coalesce(n.n_items, 0) AS n_items,
+  sha256(coalesce(n.items, '')) AS items_sha256, c.r IS NOT NULL AS contaminated
+FROM d LEFT JOIN cover c ON d.r = c.r LEFT JOIN named n ON d.r = n.r"""
+
+QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_line_dedup, op3_token_counts, op4_html_text, op5_toxicity, op7_quality, op8_simhash, op9_token_binary, op10_decontamination)}
+ORACLES: dict[str, str] = {"op2_line_dedup": OP2_SQL, "op3_token_counts": OP3_SQL, "op10_decontamination": OP10_SQL}
