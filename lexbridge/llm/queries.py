@@ -89,6 +89,12 @@ def _verdicts(scored: DataFrame, held_out) -> DataFrame:
     return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
 
 
+def op6_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from lexbridge.llm.embeddings import near_vectors
+
+    return near_vectors(_table(spark, sf_dir, "embeddings"), threshold=0.93)
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from lexbridge.llm.simhash import near_duplicates
 
@@ -148,5 +154,5 @@ SELECT d.doc_id, CAST(len(d.w) AS BIGINT) AS n_words, coalesce(c.n_hit, 0) AS n_
   sha256(coalesce(n.items, '')) AS items_sha256, c.r IS NOT NULL AS contaminated
 FROM d LEFT JOIN cover c ON d.r = c.r LEFT JOIN named n ON d.r = n.r"""
 
-QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_line_dedup, op3_token_counts, op4_html_text, op5_toxicity, op7_quality, op8_simhash, op9_token_binary, op10_decontamination)}
+QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_line_dedup, op3_token_counts, op4_html_text, op5_toxicity, op6_embedding_near_dedup, op7_quality, op8_simhash, op9_token_binary, op10_decontamination)}
 ORACLES: dict[str, str] = {"op2_line_dedup": OP2_SQL, "op3_token_counts": OP3_SQL, "op10_decontamination": OP10_SQL}

@@ -36,13 +36,36 @@ def fingerprint(text: str | None, shingle: int = 3) -> int:
     lens = np.fromiter(map(len, words), np.int64, len(words))
     start = np.cumsum(lens + 1) - lens - 1
     k = min(shingle, len(words))
-    digest = xxhash.xxh64_intdigest
-    hashes = [digest(line[a:b], 42) for a, b in zip(start[: len(words) - k + 1].tolist(), (start + lens)[k - 1 :].tolist(), strict=True)]
-    count = np.zeros(64, np.int64)
-    for i in range(0, len(hashes), 4096):
-        part = np.array(hashes[i : i + 4096], ">u8")
-        count += np.unpackbits(part.view(np.uint8)).reshape(-1, 64).sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * count > len(hashes)).tobytes(), "big")
+    digest = xxhash.xxh64_digest
+    raw = b"".join([digest(line[a:b], 42) for a, b in zip(start[: len(words) - k + 1].tolist(), (start + lens)[k - 1 :].tolist(), strict=True)])
+    return int.from_bytes(_majority(np.frombuffer(raw, np.uint8).reshape(-1, 8)), "big")
+
+
+def wide_fingerprint(text: str | None, shingle: int = 5) -> bytes:
+    """256 bits instead of 64, from two seeds of a 128-bit hash; zero bytes for a text without words."""
+    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    if not words:
+        return bytes(32)
+    line = b" ".join(words)
+    lens = np.fromiter(map(len, words), np.int64, len(words))
+    start = np.cumsum(lens + 1) - lens - 1
+    k = min(shingle, len(words))
+    digest = xxhash.xxh3_128_digest
+    spans = [line[a:b] for a, b in zip(start[: len(words) - k + 1].tolist(), (start + lens)[k - 1 :].tolist(), strict=True)]
+    halves = [np.frombuffer(b"".join([digest(s, seed) for s in spans]), np.uint8).reshape(-1, 16) for seed in (42, 43)]
+    return _majority(np.concatenate(halves, axis=1))
+
+
+_BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1).astype(np.int64)
+
+
+def _majority(rows: np.ndarray) -> bytes:
+    """Bits set in more than half of the rows."""
+    if len(rows) < 256:
+        count = np.unpackbits(rows, axis=1).sum(axis=0, dtype=np.int64)
+    else:
+        count = np.concatenate([np.bincount(rows[:, c], minlength=256) @ _BITS for c in range(rows.shape[1])])
+    return np.packbits(2 * count > len(rows)).tobytes()
 
 
 def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
@@ -68,11 +91,15 @@ def _mask(bits: list[int]) -> int:
 
 
 def near(fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """All pairs (i, j), i < j, of distinct fingerprints within ``radius`` bits, by bit planes and carry-save counters."""
+    """All pairs (i, j), i < j, of fingerprints within ``radius`` bits, by bit planes and carry-save counters.
+
+    ``fps`` holds 64-bit numbers, or rows of single bits for fingerprints of another length.
+    """
     n = len(fps)
     words = -(-n // 64)
-    bits = np.unpackbits(np.ascontiguousarray(fps, ">u8").view(np.uint8)).reshape(n, 64)
-    padded = np.zeros((64, words * 64), np.uint8)
+    bits = fps if fps.ndim == 2 else np.unpackbits(np.ascontiguousarray(fps, ">u8").view(np.uint8)).reshape(n, 64)
+    depth = bits.shape[1]
+    padded = np.zeros((depth, words * 64), np.uint8)
     padded[:, :n] = bits.T
     planes = np.packbits(padded, axis=1, bitorder="little").view("<u8").astype(np.uint64)  # plane, word
     levels = int(radius + 1).bit_length()
@@ -80,7 +107,7 @@ def near(fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
     row, word = np.nonzero(np.arange(words)[None, :] >= (np.arange(n)[:, None] + 1) // 64)  # lanes of 64 comparisons each
     count, gone = np.zeros((levels, len(row)), np.uint64), np.zeros(len(row), np.uint64)
     flip = bits.astype(np.uint64) * full
-    for plane in range(64):
+    for plane in range(depth):
         carry = planes[plane, word] ^ flip[row, plane]
         for level in range(levels):
             count[level], carry = count[level] ^ carry, count[level] & carry
@@ -193,6 +220,88 @@ def links(fps: DataFrame, radius: int = 2) -> DataFrame:
     return dealt.mapInArrow(compare, "a long, b long")
 
 
+def similarity_radius(similarity: float, bits: int = 256, spread: float = 1.0) -> int:
+    """Differing bits expected at a Jaccard similarity of shingle sets, and ``spread`` standard deviations more."""
+    share = np.arccos(2 * similarity / (1 + similarity)) / np.pi
+    return int(bits * share + spread * np.sqrt(bits * share * (1 - share)))
+
+
+def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, tables: int = 40, bits: int = 18, most: int = 8192) -> DataFrame:
+    """(doc_id, component_id) of every row, for texts of shingle similarity of about ``similarity`` or more.
+
+    Fingerprints have 256 bits here: at a similarity of 0.8 about 39 bits differ, far above what blocking on exact ranges
+    can bear.  Blocks agree on ``bits`` sampled bits instead, in ``tables`` samples (a pair at 0.8 shares a block with
+    probability 0.93, at 0.9 with 0.99), and are compared bit-sliced like the others.  A block above ``most`` different
+    fingerprints is cut again by three further samples of 8 bits.
+    """
+    scratch = Scratch(docs.sparkSession, "simhash")
+    radius = similarity_radius(similarity)
+    picks = np.random.default_rng(11).permuted(np.tile(np.arange(256), (tables + 3, 1)), axis=1)
+
+    def read(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([wide_fingerprint(t.as_py(), shingle) for t in batch.column(1)], pa.binary())], ["doc_id", "fp"])
+
+    small_batches(docs.sparkSession)
+    some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    table = scratch.table(some.mapInArrow(read, "doc_id long, fp binary"), "wide")
+    classes = scratch.table(table.where("doc_id is not null").groupBy("fp").agg(F.min("doc_id").alias("cid")), "classes")
+
+    def deal(batches):
+        power = 1 << np.arange(bits, dtype=np.int64)
+        for batch in batches:
+            raw = np.unpackbits(np.frombuffer(b"".join(batch.column(0).to_pylist()), np.uint8).reshape(-1, 32), axis=1)
+            for t in range(tables):
+                key = raw[:, picks[t, :bits]].astype(np.int64) @ power
+                yield pa.RecordBatch.from_arrays([pa.array(key << 8 | t), batch.column(1), batch.column(0)], ["key", "cid", "fp"])
+
+    def split(at: np.ndarray, raw: np.ndarray) -> list[np.ndarray]:
+        if len(at) <= most:
+            return [at]
+        out = []
+        for t in range(tables, tables + 3):
+            key = np.packbits(raw[at][:, picks[t, :8]], axis=1)[:, 0]
+            order = np.argsort(key, kind="stable")
+            out += [at[x] for x in np.split(order, np.flatnonzero(np.diff(key[order])) + 1)]
+        return out
+
+    def compare(batches):
+        held: tuple | None = None
+
+        def close():
+            cid = np.concatenate([x[0] for x in held[1]])
+            if len(cid) < 2:
+                return None
+            raw = np.unpackbits(np.frombuffer(b"".join(y for x in held[1] for y in x[1].to_pylist()), np.uint8).reshape(-1, 32), axis=1)
+            forest = Forest(len(cid))
+            for at in split(np.arange(len(cid)), raw):
+                for i, j in zip(*near(raw[at], radius), strict=True):
+                    forest.join(int(at[i]), int(at[j]))
+            root = np.array([forest.find(i) for i in range(len(cid))])
+            own = root != np.arange(len(cid))
+            return pa.RecordBatch.from_arrays([pa.array(cid[own]), pa.array(cid[root[own]])], ["a", "b"])
+
+        for batch in batches:
+            key, cid = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+            if not len(key):
+                continue
+            cut = np.flatnonzero(np.diff(key)) + 1
+            for a, b in zip(np.concatenate([[0], cut]).tolist(), np.concatenate([cut, [len(key)]]).tolist(), strict=True):
+                if held and held[0] == key[a]:
+                    held[1].append((cid[a:b], batch.column(2).slice(a, b - a)))
+                    continue
+                if held and (made := close()) is not None:
+                    yield made
+                held = (key[a], [(cid[a:b], batch.column(2).slice(a, b - a))])
+        if held and (made := close()) is not None:
+            yield made
+
+    dealt = classes.select("fp", "cid").mapInArrow(deal, "key long, cid long, fp binary").repartition("key").sortWithinPartitions("key", "cid")
+    linked = components(dealt.mapInArrow(compare, "a long, b long"), scratch).withColumnRenamed("node", "cid")
+    named = classes.join(linked, "cid", "left").select("fp", F.coalesce("component", "cid").alias("component_id"))
+    return table.join(named, "fp", "left").select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+
+
 def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 2) -> DataFrame:
     """(doc_id, fp, component_id) of every row; a component is named by its smallest doc_id."""
     scratch = Scratch(docs.sparkSession, "simhash")
