@@ -18,6 +18,8 @@ from __future__ import annotations
 
 import json
 import os
+import re
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -35,7 +37,7 @@ def encoder(path: str) -> "ChunkEncoder":
     return _OPEN[path]
 
 
-def slices(batch: pa.Array, most_bytes: int = 4 << 20):
+def slices(batch: pa.Array, most_bytes: int = 8 << 20):
     """Parts of a string array of about ``most_bytes`` each; a longer text is a part of its own."""
     size = np.cumsum(pc.fill_null(pc.binary_length(batch), 0).to_numpy(zero_copy_only=False))
     start = 0
@@ -56,6 +58,11 @@ class ChunkEncoder:
         self.kind, self.lowers = self._kind(conf), '"Lowercase"' in json.dumps(conf.get("normalizer"))
         self.added = [t["content"] for t in conf.get("added_tokens", [])]
         self.most_cached = most_cached
+        # Chunks go to the library many at a time, with a joint between them that is one token wherever it stands.
+        self.joint, odd = {"spaced": ("\n", r"\A\s*\Z|\S\s|\A[^\S ]"), "apart": (" \x01 ", r"\A\Z|\x01")}.get(self.kind, ("", r""))
+        self.odd = re.compile(odd).search
+        end = self.lib.encode(self.joint.strip(" "), add_special_tokens=False).ids
+        self.mark = end[0] if len(end) == 1 else -2
         self._reset()
 
     @staticmethod
@@ -80,20 +87,34 @@ class ChunkEncoder:
             out += [e.ids for e in self.lib.encode_batch_fast(texts[i : i + 256], add_special_tokens=False)]
         return out
 
+    def _joined(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids and lengths of chunks that hold nothing like the joint."""
+        rows = [e.ids for e in self.lib.encode_batch_fast([self.joint.join(chunks[i : i + 512]) for i in range(0, len(chunks), 512)], add_special_tokens=False)]
+        ids = np.fromiter(chain.from_iterable(chain(row, (-1,)) for row in rows), np.int32, sum(map(len, rows)) + len(rows))
+        cut = np.flatnonzero((ids == self.mark) | (ids < 0))
+        lens = np.diff(cut, prepend=-1) - 1
+        if len(lens) != len(chunks):
+            return self._join(self._library(chunks))
+        return ids[(ids != self.mark) & (ids >= 0)], lens
+
     def _numbers(self, chunks: list[str]) -> np.ndarray:
-        """The place of each chunk in the cache; new ones are encoded."""
+        """The place of each of some different chunks in the cache; new ones are encoded."""
         if len(self.known) + len(chunks) > self.most_cached:
             self._reset()
-        new = [c for c in dict.fromkeys(chunks) if c not in self.known]
+        known = self.known
+        new = [c for c in chunks if c not in known]
         if new:
-            ids = self._library(new)
-            lens = np.fromiter(map(len, ids), np.int64, len(ids))
-            first = len(self.flat) + np.concatenate([[0], np.cumsum(lens)[:-1]])
-            base = len(self.known)
-            self.known.update((c, base + i) for i, c in enumerate(new))
+            odd = [c for c in new if self.odd(c)]
+            if odd:
+                new = [c for c in new if not self.odd(c)] + odd
+            even = len(new) - len(odd)
+            parts = [self._joined(new[:even]), self._join(self._library(odd))]
+            ids, lens = (np.concatenate([x[k] for x in parts]) for k in (0, 1))
+            first = len(self.flat) + np.cumsum(lens) - lens
+            known.update(zip(new, range(len(known), len(known) + len(new)), strict=True))
             self.starts, self.lens = np.concatenate([self.starts, first]), np.concatenate([self.lens, lens])
-            self.flat = np.concatenate([self.flat, np.fromiter((x for row in ids for x in row), np.int32, int(lens.sum()))])
-        return np.fromiter(map(self.known.__getitem__, chunks), np.int64, len(chunks))
+            self.flat = np.concatenate([self.flat, ids])
+        return np.fromiter(map(known.__getitem__, chunks), np.int64, len(chunks))
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of an array of texts, end to end, and the number of ids of each."""
@@ -109,7 +130,7 @@ class ChunkEncoder:
     @staticmethod
     def _join(rows: list[list[int]]) -> tuple[np.ndarray, np.ndarray]:
         lens = np.fromiter(map(len, rows), np.int64, len(rows))
-        return np.fromiter((x for row in rows for x in row), np.int32, int(lens.sum())), lens
+        return np.fromiter(chain.from_iterable(rows), np.int32, int(lens.sum())), lens
 
     def _mixed(self, texts: pa.Array, unsafe: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         parts = (self._chunked(texts.filter(pa.array(~unsafe))), self._join(self._library(texts.filter(pa.array(unsafe)).to_pylist())))
