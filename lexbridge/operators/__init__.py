@@ -1 +1 @@
-"""See the README for what lives in this subpackage."""
+"""Methods as functions from DataFrames to DataFrames; see the README's inventory."""

@@ -1,4 +1,12 @@
-"""All registered queries outside the llm subpackage."""
+"""All registered queries outside the llm subpackage, with their SQL."""
+
+from __future__ import annotations
+
+from lexbridge.plans import lexicon_queries
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
+
+for _module in (lexicon_queries,):
+    QUERIES.update(_module.QUERIES)
+    ORACLES.update(_module.ORACLES)
