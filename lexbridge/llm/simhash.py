@@ -96,6 +96,11 @@ def near(fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
     ``fps`` holds 64-bit numbers, or rows of single bits for fingerprints of another length.
     """
     n = len(fps)
+    if n < 64:  # fewer than the lanes of one machine word
+        packed = fps[:, None] if fps.ndim == 1 else np.packbits(fps, axis=1).view(np.uint64)
+        i, j = np.triu_indices(n, 1)
+        close = np.bitwise_count(packed[i] ^ packed[j]).sum(axis=1) <= radius
+        return i[close], j[close]
     words = -(-n // 64)
     bits = fps if fps.ndim == 2 else np.unpackbits(np.ascontiguousarray(fps, ">u8").view(np.uint8)).reshape(n, 64)
     depth = bits.shape[1]
@@ -265,36 +270,45 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, t
             out += [at[x] for x in np.split(order, np.flatnonzero(np.diff(key[order])) + 1)]
         return out
 
-    def compare(batches):
-        held: tuple | None = None
-
-        def close():
-            cid = np.concatenate([x[0] for x in held[1]])
-            if len(cid) < 2:
-                return None
-            raw = np.unpackbits(np.frombuffer(b"".join(y for x in held[1] for y in x[1].to_pylist()), np.uint8).reshape(-1, 32), axis=1)
-            forest = Forest(len(cid))
-            for at in split(np.arange(len(cid)), raw):
-                for i, j in zip(*near(raw[at], radius), strict=True):
-                    forest.join(int(at[i]), int(at[j]))
-            root = np.array([forest.find(i) for i in range(len(cid))])
-            own = root != np.arange(len(cid))
-            return pa.RecordBatch.from_arrays([pa.array(cid[own]), pa.array(cid[root[own]])], ["a", "b"])
+    def linked_rows(start: np.ndarray, size: np.ndarray, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Rows within the radius of each other in the blocks at ``start``; small blocks of a size are compared together."""
+        found, packed = [], raw.view(np.uint64)
+        for n in np.unique(size[(size > 1) & (size < 64)]).tolist():
+            i, j = np.triu_indices(n, 1)
+            at = start[size == n][:, None]
+            for k in range(0, len(at), max(1, 200_000 // len(i))):
+                x, y = (at[k : k + max(1, 200_000 // len(i))] + i).ravel(), (at[k : k + max(1, 200_000 // len(i))] + j).ravel()
+                close = np.bitwise_count(packed[x] ^ packed[y]).sum(axis=1) <= radius
+                found.append((x[close], y[close]))
+        for a, n in zip(start[size >= 64].tolist(), size[size >= 64].tolist(), strict=True):
+            bits_of = np.unpackbits(raw[a : a + n], axis=1)
+            for at in split(np.arange(n), bits_of):
+                i, j = near(bits_of[at], radius)
+                found.append((a + at[i], a + at[j]))
+        return tuple(np.concatenate([f[k] for f in found]) if found else np.zeros(0, np.int64) for k in (0, 1))
 
+    def compare(batches):
+        def edges(key, cid, raw):
+            start = np.concatenate([[0], np.flatnonzero(np.diff(key)) + 1])
+            x, y = linked_rows(start, np.diff(start, append=len(key)), raw)
+            rows, place = np.unique(np.concatenate([x, y]), return_inverse=True)
+            forest = Forest(len(rows))
+            for i, j in zip(place[: len(x)].tolist(), place[len(x) :].tolist(), strict=True):
+                forest.join(i, j)
+            root = np.array([forest.find(i) for i in range(len(rows))], np.int64)
+            own = root != np.arange(len(rows))
+            return pa.RecordBatch.from_arrays([pa.array(cid[rows[own]], pa.int64()), pa.array(cid[rows[root[own]]], pa.int64())], ["a", "b"])
+
+        key, cid, raw = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, 32), np.uint8)
         for batch in batches:
-            key, cid = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            if not len(key):
-                continue
-            cut = np.flatnonzero(np.diff(key)) + 1
-            for a, b in zip(np.concatenate([[0], cut]).tolist(), np.concatenate([cut, [len(key)]]).tolist(), strict=True):
-                if held and held[0] == key[a]:
-                    held[1].append((cid[a:b], batch.column(2).slice(a, b - a)))
-                    continue
-                if held and (made := close()) is not None:
-                    yield made
-                held = (key[a], [(cid[a:b], batch.column(2).slice(a, b - a))])
-        if held and (made := close()) is not None:
-            yield made
+            key, cid = np.concatenate([key, batch.column(0).to_numpy()]), np.concatenate([cid, batch.column(1).to_numpy()])
+            raw = np.concatenate([raw, np.frombuffer(b"".join(batch.column(2).to_pylist()), np.uint8).reshape(-1, 32)])
+            if len(key) > 50_000 and key[0] != key[-1]:
+                last = int(np.flatnonzero(key != key[-1])[-1]) + 1  # the last block may go on in the next batch
+                yield edges(key[:last], cid[:last], raw[:last])
+                key, cid, raw = key[last:], cid[last:], raw[last:]
+        if len(key):
+            yield edges(key, cid, raw)
 
     dealt = classes.select("fp", "cid").mapInArrow(deal, "key long, cid long, fp binary").repartition("key").sortWithinPartitions("key", "cid")
     linked = components(dealt.mapInArrow(compare, "a long, b long"), scratch).withColumnRenamed("node", "cid")
