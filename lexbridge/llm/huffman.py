@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lexbridge.llm.tokens import encoder, slices
+from lexbridge.llm.tokens import encoder, release, slices
 from lexbridge.storage import Scratch, small_batches
 
 STRIDE = 128
@@ -131,12 +131,18 @@ def read_block(book: CodeBook, data: bytes) -> tuple[list[int | None], np.ndarra
 
 
 def _sorted_ids(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
+    """Documents' ids in order; the last row of a task has width 0 and holds the counts of its ids instead."""
+    names, kinds = ["part", "doc_id", "before", "n", "ids", "width"], [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.int32()]
+
     def encode(batches):
-        before = 0
+        before, part_id, total = 0, None, np.zeros(1 << 16, np.int64)
         for batch in batches:
             done = 0
             for part in slices(batch.column(2)):
                 ids, lens = encoder(tokenizer).encode(part)
+                seen = np.bincount(ids, minlength=len(total))
+                seen[end_id] += len(part)
+                total = seen + np.pad(total, (0, len(seen) - len(total)))
                 rows, at = [], 0
                 for n in lens.tolist():
                     own = np.append(ids[at : at + n], end_id).astype("<u4")
@@ -144,26 +150,29 @@ def _sorted_ids(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
                     rows.append((before, n + 1, own.astype("<u2").tobytes() if own.max() < 1 << 16 else own.tobytes(), 2 if own.max() < 1 << 16 else 4))
                     before += n + 1
                 cols = [pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int64(), pa.binary(), pa.int32()), strict=True)]
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(done, len(part)), batch.column(1).slice(done, len(part)), *cols], ["part", "doc_id", "before", "n", "ids", "width"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(done, len(part)), batch.column(1).slice(done, len(part)), *cols], names)
                 done += len(part)
+            part_id = batch.column(0)[0].as_py() if len(batch) else part_id
+        if part_id is not None:
+            held = np.flatnonzero(total)
+            counts = np.stack([held, total[held]], axis=1).astype("<i8").tobytes()
+            yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip((part_id, None, -1, 0, counts, 0), kinds, strict=True)], names)
+        release()
 
     dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange("doc_id").sortWithinPartitions("doc_id")
     return dealt.select(F.spark_partition_id().alias("part"), "doc_id", "text").mapInArrow(encode, "part int, doc_id long, before long, n long, ids binary, width int")
 
 
 def _count(table: DataFrame) -> DataFrame:
-    def tally(batches):
-        total = np.zeros(1 << 16, np.int64)
+    """(id, n) over the whole corpus, from the count rows."""
+
+    def spread(batches):
         for batch in batches:
-            for raw, width in zip(batch.column(0), batch.column(1).to_pylist(), strict=True):
-                own = np.bincount(np.frombuffer(raw.as_py(), f"<u{width}").astype(np.int64))
-                if len(own) > len(total):
-                    total = np.concatenate([total, np.zeros(len(own) - len(total), np.int64)])
-                total[: len(own)] += own
-        seen = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(seen), pa.array(total[seen])], ["id", "n"])
+            for raw in batch.column(0):
+                both = np.frombuffer(raw.as_py(), "<i8").reshape(-1, 2)
+                yield pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1])], ["id", "n"])
 
-    return table.select("ids", "width").mapInArrow(tally, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
+    return table.where("width = 0").select("ids").mapInArrow(spread, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
 
 
 def write_ids(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2) -> None:
@@ -202,7 +211,7 @@ def write_ids(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2) -> No
         if held["docs"]:
             yield flush()
 
-    table.mapInArrow(blocks, "part int, before long, data binary").write.mode("overwrite").option("compression", "none").parquet(f"{path}/blocks")
+    table.where("width > 0").mapInArrow(blocks, "part int, before long, data binary").write.mode("overwrite").option("compression", "none").parquet(f"{path}/blocks")
     scratch.drop("ids")
 
 

@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lexbridge.llm.components import components
+from lexbridge.llm.tokens import release
 from lexbridge.storage import Scratch, small_batches
 
 
@@ -309,6 +310,8 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, t
                 key, cid, raw = key[last:], cid[last:], raw[last:]
         if len(key):
             yield edges(key, cid, raw)
+        del key, cid, raw
+        release()
 
     dealt = classes.select("fp", "cid").mapInArrow(deal, "key long, cid long, fp binary").repartition("key").sortWithinPartitions("key", "cid")
     linked = components(dealt.mapInArrow(compare, "a long, b long"), scratch).withColumnRenamed("node", "cid")

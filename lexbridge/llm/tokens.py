@@ -16,6 +16,7 @@ Null texts count as empty.  Nothing is cut off: a text of any length is encoded
 
 from __future__ import annotations
 
+import ctypes
 import json
 import os
 import re
@@ -37,6 +38,13 @@ def encoder(path: str) -> "ChunkEncoder":
     return _OPEN[path]
 
 
+def release() -> None:
+    """Give freed memory back at the end of a task: a Python worker lives on, beside those of later stages."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+        libc.malloc_trim(0)
+
+
 def slices(batch: pa.Array, most_bytes: int = 8 << 20):
     """Parts of a string array of about ``most_bytes`` each; a longer text is a part of its own."""
     size = np.cumsum(pc.fill_null(pc.binary_length(batch), 0).to_numpy(zero_copy_only=False))
@@ -49,7 +57,7 @@ def slices(batch: pa.Array, most_bytes: int = 8 << 20):
 
 
 class ChunkEncoder:
-    def __init__(self, path: str, most_cached: int = 1_200_000):
+    def __init__(self, path: str, most_cached: int = 700_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
