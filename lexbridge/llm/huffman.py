@@ -70,8 +70,8 @@ class CodeBook:
         width = 1 << (self.limit - b)
         top = np.cumsum(width) - width
         size = int(s.max(initial=0)) + 1
-        self.code, self.bits = np.zeros(size, np.uint64), np.zeros(size, np.int64)
-        self.code[s], self.bits[s] = (top >> (self.limit - b)).astype(np.uint64), b
+        self.packed = np.zeros(size, np.uint32)
+        self.packed[s] = top >> (self.limit - b) << 5 | b
         self.table = np.zeros(1 << self.limit, np.int64)
         filled = np.repeat(s << 5 | b, width)
         self.table[: len(filled)] = filled
@@ -80,13 +80,16 @@ class CodeBook:
         """Bits, their number, and the bit offset of every STRIDE-th id."""
         if not len(ids):
             return b"", 0, np.zeros(0, np.uint64)
-        size = self.bits[ids]
+        both = self.packed[ids]
+        size = (both & 31).astype(np.int64)
+        code = (both >> 5).astype(np.uint64)
         end = np.cumsum(size)
         at = end - size
         word, shift = at >> 6, 64 - (at & 63) - size
-        code, over = self.code[ids], shift < 0
         out = np.zeros(int(end[-1] - 1 >> 6) + 2, np.uint64)
-        whole = np.where(over, code >> np.where(over, -shift, 0).astype(np.uint64), code << np.where(over, 0, shift).astype(np.uint64))
+        whole = code << np.maximum(shift, 0).astype(np.uint64)
+        over = np.flatnonzero(shift < 0)
+        whole[over] = code[over] >> (-shift[over]).astype(np.uint64)
         first = np.flatnonzero(np.diff(word, prepend=-1))
         out[word[first]] = np.bitwise_or.reduceat(whole, first)
         out[word[over] + 1] |= code[over] << (64 + shift[over]).astype(np.uint64)
@@ -139,16 +142,19 @@ def _sorted_ids(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
         for batch in batches:
             done = 0
             for part in slices(batch.column(2)):
-                ids, lens = encoder(tokenizer).encode(part)
+                ids, lens = encoder(tokenizer, 1_300_000).encode(part)
                 seen = np.bincount(ids, minlength=len(total))
                 seen[end_id] += len(part)
                 total = seen + np.pad(total, (0, len(seen) - len(total)))
-                rows, at = [], 0
-                for n in lens.tolist():
-                    own = np.append(ids[at : at + n], end_id).astype("<u4")
-                    at += n
-                    rows.append((before, n + 1, own.astype("<u2").tobytes() if own.max() < 1 << 16 else own.tobytes(), 2 if own.max() < 1 << 16 else 4))
-                    before += n + 1
+                ends = np.cumsum(lens + 1)
+                whole = np.full(int(ends[-1]), end_id, np.int32)
+                inner = np.ones(len(whole), bool)
+                inner[ends - 1] = False
+                whole[inner] = ids
+                width = 2 if whole.max() < 1 << 16 else 4
+                raw = whole.astype(f"<u{width}").tobytes()
+                rows = [(before + e - n - 1, n + 1, raw[(e - n - 1) * width : e * width], width) for e, n in zip(ends.tolist(), lens.tolist(), strict=True)]
+                before += int(ends[-1])
                 cols = [pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int64(), pa.binary(), pa.int32()), strict=True)]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(done, len(part)), batch.column(1).slice(done, len(part)), *cols], names)
                 done += len(part)
@@ -206,7 +212,7 @@ def write_ids(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2) -> No
                     held["part"], held["before"] = part, before
                 held["docs"].append(doc)
                 held["lens"].append(n)
-                held["ids"].append(np.frombuffer(raw.as_py(), f"<u{width}").astype(np.int64))
+                held["ids"].append(np.frombuffer(raw.as_py(), f"<u{width}"))
                 size += n
         if held["docs"]:
             yield flush()

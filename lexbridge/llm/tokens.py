@@ -31,10 +31,10 @@ _UNSAFE = rf"{_WS}{_WS}|^{_WS}|{_WS}$|\x00"
 _OPEN: dict[str, "ChunkEncoder"] = {}
 
 
-def encoder(path: str) -> "ChunkEncoder":
+def encoder(path: str, most_cached: int = 700_000) -> "ChunkEncoder":
     """One encoder per file and Python worker, so that its cache serves all of the worker's tasks."""
     if path not in _OPEN:
-        _OPEN[path] = ChunkEncoder(path)
+        _OPEN[path] = ChunkEncoder(path, most_cached)
     return _OPEN[path]
 
 
