@@ -35,3 +35,8 @@ def romanize(word: Column) -> Column:
 def edit_norm(a: Column, b: Column) -> Column:
     """Edit distance over the mean of the two lengths."""
     return F.levenshtein(a, b) / ((F.length(a) + F.length(b)) / 2.0)
+
+
+def is_capital(word: Column) -> Column:
+    first = F.substring(word, 1, 1)
+    return (first == F.upper(first)) & (first != F.lower(first))
