@@ -251,14 +251,15 @@ def _rewrite(docs: DataFrame, hits: DataFrame | None, dropped, min_chars: int) -
     small_batches(docs.sparkSession)
     names = docs.columns
     found = docs.withColumn("_doc", F.col("doc_id").cast("long"))
-    if hits is not None:
+    joined = hits is not None
+    if joined:
         found = found.join(hits, F.col("_doc") == F.col("_hit"), "left").drop("_hit")
     schema = ", ".join(f"`{n}` {t}" for n, t in docs.dtypes) + ", n_lines long, n_dropped long"
     text_at, doc_at = names.index("text"), len(names)
 
     def rewrite(batches):
         for batch in batches:
-            gone = batch.column(doc_at + 1).to_pylist() if hits is not None else [None] * len(batch)
+            gone = batch.column(doc_at + 1).to_pylist() if joined else [None] * len(batch)
             texts, n_lines, n_gone = [], [], []
             for doc, text, own in zip(batch.column(doc_at).to_pylist(), batch.column(text_at), gone, strict=True):
                 text = text.as_py()

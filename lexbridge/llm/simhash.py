@@ -91,17 +91,18 @@ def _mask(bits: list[int]) -> int:
     return sum(1 << b for b in bits)
 
 
-def near(fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+def near(fps: np.ndarray, radius: int, clusters: bool = False):
     """All pairs (i, j), i < j, of fingerprints within ``radius`` bits, by bit planes and carry-save counters.
 
-    ``fps`` holds 64-bit numbers, or rows of single bits for fingerprints of another length.
+    ``fps`` holds 64-bit numbers, or rows of single bits for fingerprints of another length.  ``clusters`` asks for the
+    smallest connected row of each instead of pairs: a block of near copies has a pair for nearly every two of them.
     """
     n = len(fps)
     if n < 64:  # fewer than the lanes of one machine word
         packed = fps[:, None] if fps.ndim == 1 else np.packbits(fps, axis=1).view(np.uint64)
         i, j = np.triu_indices(n, 1)
         close = np.bitwise_count(packed[i] ^ packed[j]).sum(axis=1) <= radius
-        return i[close], j[close]
+        return _smallest(n, i[close], j[close]) if clusters else (i[close], j[close])
     words = -(-n // 64)
     bits = fps if fps.ndim == 2 else np.unpackbits(np.ascontiguousarray(fps, ">u8").view(np.uint8)).reshape(n, 64)
     depth = bits.shape[1]
@@ -124,12 +125,44 @@ def near(fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
             if not keep.all():
                 row, word, count, gone = row[keep], word[keep], count[:, keep], gone[keep]
     close = np.unpackbits((~gone).astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+    if clusters:
+        return _clusters(n, words, row, word, close)
     lane, bit = np.nonzero(close)
     i, j = row[lane], word[lane] * 64 + bit
     inside = (i < j) & (j < n)
     return i[inside], j[inside]
 
 
+def _clusters(n: int, words: int, row: np.ndarray, word: np.ndarray, close: np.ndarray) -> np.ndarray:
+    """The smallest row connected with each row, from a byte per comparison and none per pair."""
+    linked = np.zeros((n, words, 64), np.uint8)
+    linked[row, word] = close
+    linked = np.triu(linked.reshape(n, -1)[:, :n], 1)
+    linked |= linked.T
+    root = np.full(n, -1, np.int64)
+    for first in range(n):
+        if root[first] < 0:
+            front = np.array([first])
+            while len(front):
+                root[front] = first
+                front = np.flatnonzero((linked[front].max(axis=0) > 0) & (root < 0))
+    return root
+
+
+def _smallest(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """The smallest row connected with each of ``n`` rows by links (i, j)."""
+    label = np.arange(n)
+    while True:
+        low = np.minimum(label[i], label[j])
+        new = label.copy()
+        np.minimum.at(new, i, low)
+        np.minimum.at(new, j, low)
+        new = new[new]
+        if (new == label).all():
+            return label
+        label = new
+
+
 def _above(count: np.ndarray, radius: int) -> np.ndarray:
     """Lanes whose counter exceeds ``radius``."""
     more, equal = np.zeros_like(count[0]), np.full_like(count[0], ~np.uint64(0))
@@ -170,7 +203,7 @@ def link_block(fps: np.ndarray, free: list[int], radius: int, most: int = 512) -
                 for k in at[1:].tolist():
                     forest.join(int(at[0]), k)
                 return
-            for i, j in zip(*near(fps[at], radius), strict=True):
+            for i, j in enumerate(near(fps[at], radius, clusters=True).tolist()):
                 forest.join(int(at[i]), int(at[j]))
             return
         for part in ranges(free, radius + 1):
@@ -232,7 +265,7 @@ def similarity_radius(similarity: float, bits: int = 256, spread: float = 1.0) -
     return int(bits * share + spread * np.sqrt(bits * share * (1 - share)))
 
 
-def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, tables: int = 40, bits: int = 18, most: int = 8192) -> DataFrame:
+def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, tables: int = 40, bits: int = 18, most: int = 4096) -> DataFrame:
     """(doc_id, component_id) of every row, for texts of shingle similarity of about ``similarity`` or more.
 
     Fingerprints have 256 bits here: at a similarity of 0.8 about 39 bits differ, far above what blocking on exact ranges
@@ -271,34 +304,34 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, t
             out += [at[x] for x in np.split(order, np.flatnonzero(np.diff(key[order])) + 1)]
         return out
 
-    def linked_rows(start: np.ndarray, size: np.ndarray, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Rows within the radius of each other in the blocks at ``start``; small blocks of a size are compared together."""
-        found, packed = [], raw.view(np.uint64)
+    def clusters(start: np.ndarray, size: np.ndarray, raw: np.ndarray) -> np.ndarray:
+        """The first row that each row is connected with in its block; small blocks of a size are compared together."""
+        root, packed = np.arange(len(raw)), raw.view(np.uint64)
         for n in np.unique(size[(size > 1) & (size < 64)]).tolist():
             i, j = np.triu_indices(n, 1)
-            at = start[size == n][:, None]
-            for k in range(0, len(at), max(1, 200_000 // len(i))):
-                x, y = (at[k : k + max(1, 200_000 // len(i))] + i).ravel(), (at[k : k + max(1, 200_000 // len(i))] + j).ravel()
-                close = np.bitwise_count(packed[x] ^ packed[y]).sum(axis=1) <= radius
-                found.append((x[close], y[close]))
+            at = start[size == n]
+            step = max(1, 200_000 // len(i))
+            for k in range(0, len(at), step):
+                some = at[k : k + step]
+                place = np.arange(len(some))[:, None] * n
+                rows = (some[:, None] + np.arange(n)).ravel()
+                x, y = (place + i).ravel(), (place + j).ravel()
+                close = np.bitwise_count(packed[rows[x]] ^ packed[rows[y]]).sum(axis=1) <= radius
+                root[rows] = rows[_smallest(len(rows), x[close], y[close])]
         for a, n in zip(start[size >= 64].tolist(), size[size >= 64].tolist(), strict=True):
-            bits_of = np.unpackbits(raw[a : a + n], axis=1)
+            bits_of, forest = np.unpackbits(raw[a : a + n], axis=1), Forest(n)
             for at in split(np.arange(n), bits_of):
-                i, j = near(bits_of[at], radius)
-                found.append((a + at[i], a + at[j]))
-        return tuple(np.concatenate([f[k] for f in found]) if found else np.zeros(0, np.int64) for k in (0, 1))
+                for i, j in enumerate(near(bits_of[at], radius, clusters=True).tolist()):
+                    forest.join(int(at[i]), int(at[j]))
+            root[a : a + n] = a + np.array([forest.find(i) for i in range(n)])
+        return root
 
     def compare(batches):
         def edges(key, cid, raw):
             start = np.concatenate([[0], np.flatnonzero(np.diff(key)) + 1])
-            x, y = linked_rows(start, np.diff(start, append=len(key)), raw)
-            rows, place = np.unique(np.concatenate([x, y]), return_inverse=True)
-            forest = Forest(len(rows))
-            for i, j in zip(place[: len(x)].tolist(), place[len(x) :].tolist(), strict=True):
-                forest.join(i, j)
-            root = np.array([forest.find(i) for i in range(len(rows))], np.int64)
-            own = root != np.arange(len(rows))
-            return pa.RecordBatch.from_arrays([pa.array(cid[rows[own]], pa.int64()), pa.array(cid[rows[root[own]]], pa.int64())], ["a", "b"])
+            root = clusters(start, np.diff(start, append=len(key)), raw)
+            own = root != np.arange(len(root))
+            return pa.RecordBatch.from_arrays([pa.array(cid[own], pa.int64()), pa.array(cid[root[own]], pa.int64())], ["a", "b"])
 
         key, cid, raw = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, 32), np.uint8)
         for batch in batches:
