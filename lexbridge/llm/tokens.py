@@ -87,7 +87,7 @@ class ChunkEncoder:
 
     def _reset(self) -> None:
         self.known: dict[str, int] = {}
-        self.starts, self.lens, self.flat = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int32)
+        self.starts, self.lens, self.flat = np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, np.int32)
 
     def _library(self, texts: list[str]) -> list[list[int]]:
         out: list[list[int]] = []
@@ -114,15 +114,17 @@ class ChunkEncoder:
         if new:
             odd = [c for c in new if self.odd(c)]
             if odd:
-                new = [c for c in new if not self.odd(c)] + odd
+                aside = set(odd)
+                new = [c for c in new if c not in aside] + odd
             even = len(new) - len(odd)
             parts = [self._joined(new[:even]), self._join(self._library(odd))]
             ids, lens = (np.concatenate([x[k] for x in parts]) for k in (0, 1))
-            first = len(self.flat) + np.cumsum(lens) - lens
+            lens = lens.astype(np.int32)
+            first = (len(self.flat) + np.cumsum(lens) - lens).astype(np.int32)
             known.update(zip(new, range(len(known), len(known) + len(new)), strict=True))
             self.starts, self.lens = np.concatenate([self.starts, first]), np.concatenate([self.lens, lens])
             self.flat = np.concatenate([self.flat, ids])
-        return np.fromiter(map(known.__getitem__, chunks), np.int64, len(chunks))
+        return np.fromiter(map(known.__getitem__, chunks), np.int32, len(chunks))
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of an array of texts, end to end, and the number of ids of each."""
@@ -169,10 +171,11 @@ class ChunkEncoder:
         offsets = lists.offsets.to_numpy().astype(np.int64)
         offsets -= offsets[0]
         coded = lists.flatten().dictionary_encode()
-        chunks, codes = coded.dictionary.to_pylist(), coded.indices.to_numpy().astype(np.int64)
-        at = self._numbers(chunks)[codes]
-        lens, ends = self.lens[at], np.cumsum(self.lens[at])
-        total = int(ends[-1])
-        ids = self.flat[np.repeat(self.starts[at] - (ends - lens), lens) + np.arange(total)]
-        before = np.concatenate([[0], ends])
+        at = self._numbers(coded.dictionary.to_pylist())[coded.indices.to_numpy()]
+        lens = self.lens[at]
+        ends = np.cumsum(lens, dtype=np.int32)
+        ids = np.arange(ends[-1], dtype=np.int32)
+        ids += np.repeat(self.starts[at] - (ends - lens), lens)
+        ids = self.flat[ids]
+        before = np.concatenate([[0], ends]).astype(np.int64)
         return ids, before[offsets[1:]] - before[offsets[:-1]]
