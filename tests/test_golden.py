@@ -182,3 +182,13 @@ def test_composition_and_rotation(spark):
     x = np.random.default_rng(0).normal(size=(30, 2))
     pairs = spark.createDataFrame([(a.tolist(), (a @ turn).tolist()) for a in x], "x array<double>, y array<double>")
     assert np.allclose(V.orthogonal_map(pairs, 2), turn)
+
+
+def test_additivity_of_gains(spark):
+    from lexbridge.operators import measures
+
+    rows_of = [("a", "base", 0, 10.0), ("a", "features", 0, 10.5), ("a", "words", 1, 10.25), ("a", "both", 1, 10.7), ("b", "base", 0, 12.0), ("b", "features", 0, 11.5), ("b", "words", 1, 13.0), ("b", "both", 1, 12.75)]
+    grid = spark.createDataFrame(rows_of, "pair_id string, system string, k int, bleu double")
+    out = {r["pair_id"]: (r["apart"], r["together"]) for r in measures.additivity(grid, "base", "features", "words", "both").collect()}
+    assert out == {"a": (0.75, 0.7), "b": (0.5, 0.75)}
+    assert measures.summary(spark.createDataFrame([("a", 0.2, 0.3), ("b", 0.4, 0.6)], "pair_id string, x double, y double"), "x", "y").first()["gain"] == pytest.approx(0.5)

@@ -50,6 +50,6 @@ def test_plans_stay_in_the_jvm_and_prune(spark):
     assert "Python" not in plan and "NestedLoop" not in plan
 
 
-def test_supervised_beats_fusion_where_the_paper_says(spark):
+def test_supervised_ranking_beats_fusion_on_average(spark):
     found = {r["pair_id"]: r for r in registry.QUERIES["w_lexicon_top10"](spark, SF).collect()}
     assert found["mean"]["supervised"] > found["mean"]["fusion"]
