@@ -61,11 +61,15 @@ def signal_scores(w: World, words: DataFrame, names: tuple[str, ...] = tuple(S.S
     return {name: out[name] for name in names}
 
 
-def ranked_lists(scores: dict[str, DataFrame], n: int = 1000) -> DataFrame:
-    """(pair_id, f, e, signal, score, rank): each signal's list of the first n; their union is the pruned candidate set."""
+def ranked_lists(scores: dict[str, DataFrame], n: int = 1000, sides: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
+    """(pair_id, f, e, signal, score, rank): each signal's list of the first n; their union is the pruned candidate set.
+
+    With ``sides`` (source words and candidates with their frequencies), the frequency list needs no comparison of words.
+    """
     out = None
     for name, scored in scores.items():
-        rows = S.top_lists(scored, S.SIGNALS[name], n).withColumn("signal", F.lit(name))
+        rows = S.top_freq(*sides, n) if name == "freq" and sides else S.top_lists(scored, S.SIGNALS[name], n)
+        rows = rows.withColumn("signal", F.lit(name))
         out = rows if out is None else out.unionByName(rows)
     return out
 

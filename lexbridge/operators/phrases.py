@@ -103,7 +103,7 @@ def lexical_scores(pairs: DataFrame, word_scores: DataFrame, metrics: list[str])
     rows = pairs.select("pair_id", "f", "e", F.split("f", " ").alias("fw"), F.split("e", " ").alias("ew"), F.explode_outer(link).alias("l"))
     rows = rows.select("pair_id", "f", "e", F.get("fw", F.split("l", "-")[0].cast("int")).alias("wf"), F.get("ew", F.split("l", "-")[1].cast("int")).alias("we"))
     scored = rows.join(word_scores.select("pair_id", F.col("f").alias("wf"), F.col("e").alias("we"), *metrics), ["pair_id", "wf", "we"], "left")
-    mean = lambda m: F.round(F.avg(F.when(F.col("wf").isNotNull(), F.coalesce(m, F.lit(0.0)))), 6).alias(f"lex_{m}")
+    mean = lambda m: F.round(F.avg(F.when(F.col("wf").isNotNull(), F.coalesce(m, F.lit(0.0)))), 7).alias(f"lex_{m}")
     return scored.groupBy("pair_id", "f", "e").agg(F.count("wf").alias("n_links"), *[mean(m) for m in metrics])
 
 

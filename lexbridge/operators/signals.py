@@ -114,3 +114,20 @@ def top_lists(scored: DataFrame, direction: int, n: int = 1000) -> DataFrame:
     """(pair_id, f, e, score, rank): places 1 to n of each source word's list; equal scores share a place."""
     order = F.col("score").desc() if direction > 0 else F.col("score").asc()
     return scored.withColumn("rank", F.rank().over(Window.partitionBy("pair_id", "f").orderBy(order))).where(F.col("rank") <= n)
+
+
+def top_freq(source: DataFrame, english: DataFrame, n: int = 1000) -> DataFrame:
+    """The lists of the frequency signal, as ``top_lists`` gives them, without comparing words with words.
+
+    The gap depends on two frequencies only, and words of one count share theirs.  So distinct frequencies are ranked,
+    a place counting the candidates that are strictly nearer, and only frequencies within the first n become words.
+    """
+    f = source.select("pair_id", F.col("rel").alias("rf")).distinct()
+    e = english.groupBy("pair_id", F.col("rel").alias("re")).agg(F.count("*").alias("m"))
+    gap = F.round(F.abs(F.ln("rf") - F.ln("re")), 6)
+    near = f.join(e, "pair_id").select("pair_id", "rf", "re", "m", gap.alias("score"))
+    upto = F.sum("m").over(Window.partitionBy("pair_id", "rf").orderBy("score").rangeBetween(Window.unboundedPreceding, 0))
+    here = F.sum("m").over(Window.partitionBy("pair_id", "rf", "score"))
+    kept = near.withColumn("rank", (upto - here + 1).cast("int")).where(F.col("rank") <= n)
+    words = kept.join(english.select("pair_id", "e", F.col("rel").alias("re")), ["pair_id", "re"])
+    return words.join(source.select("pair_id", "f", F.col("rel").alias("rf")), ["pair_id", "rf"]).select("pair_id", "f", "e", "score", "rank")

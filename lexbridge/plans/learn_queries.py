@@ -47,7 +47,7 @@ def _tables(spark: SparkSession, sf: str, pairs: tuple[str, ...], parts: tuple[s
     listed = {}
     for part in parts:
         words = w.words.where(F.col("part") == part)
-        listed[part] = scratch.table(L.features(L.ranked_lists(L.signal_scores(w, words)), w, words), part)
+        listed[part] = scratch.table(L.features(L.ranked_lists(L.signal_scores(w, words), sides=(words, w.targets)), w, words), part)
     rows = scratch.table(learn.training_rows(listed["train"], w, w.words.where("part = 'train'"), ratio), "rows") if "train" in parts else None
     return w, listed, rows
 
@@ -74,7 +74,7 @@ _VALUE = " + ".join(f"{w!r}::DOUBLE" + (f" * {k}" if k != "_constant" else "") f
 def l_score_fixed(spark: SparkSession, sf: str) -> DataFrame:
     w = L.world(spark, sf, P1)
     words = w.words.where("part = 'test'")
-    feats = L.features(L.ranked_lists(L.signal_scores(w, words)), w, words)
+    feats = L.features(L.ranked_lists(L.signal_scores(w, words), sides=(words, w.targets)), w, words)
     return learn.score(feats, {p: FIXED for p in P1}).where("position <= 10")
 
 

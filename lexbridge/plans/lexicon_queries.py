@@ -168,7 +168,7 @@ _ALL = (Q.base(P1), Q.signatures("test"), Q.scores("test"), Q.lists())
 def _test(spark: SparkSession, sf: str, pairs: tuple[str, ...] = P1, names: tuple[str, ...] = tuple(S.SIGNALS), n: int = 1000) -> tuple[L.World, DataFrame, DataFrame]:
     w = L.world(spark, sf, pairs)
     words = w.words.where("part = 'test'")
-    return w, words, L.ranked_lists(L.signal_scores(w, words, names), n)
+    return w, words, L.ranked_lists(L.signal_scores(w, words, names), n, (words, w.targets))
 
 
 @_book.add("o_all_pairs", _sql("SELECT pair_id, count(*) AS n FROM words JOIN targets USING (pair_id) WHERE part = 'test' GROUP BY pair_id", Q.base(P3)))

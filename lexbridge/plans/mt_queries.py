@@ -194,7 +194,7 @@ held AS (SELECT c.*, s.edit FROM cells c JOIN ws1 s ON c.pair_id = s.pair_id AND
 one AS (SELECT * FROM held QUALIFY row_number() OVER (PARTITION BY pair_id, f, e, i ORDER BY edit DESC, j) = 1)"""
 
 
-@_book.add("p_lexical", _sql("SELECT s.pair_id, s.f, s.e, count(o.i) AS n_links, round(avg(o.edit), 6) AS lex_edit FROM two s LEFT JOIN one o USING (pair_id, f, e) GROUP BY ALL", *_PHRASES, _CASCADE, _WORDS, _LINKS))
+@_book.add("p_lexical", _sql("SELECT s.pair_id, s.f, s.e, count(o.i) AS n_links, round(avg(o.edit), 7) AS lex_edit FROM two s LEFT JOIN one o USING (pair_id, f, e) GROUP BY ALL", *_PHRASES, _CASCADE, _WORDS, _LINKS))
 def p_lexical(spark: SparkSession, sf: str) -> DataFrame:
     """Mean spelling distance over the best links of the filtered phrase pairs."""
     _, _, f, e, lexicon = _phrases(spark, sf)
@@ -275,7 +275,7 @@ def _lexicons(spark: SparkSession, sf: str, s: Setting, rare: bool = False) -> t
     vocab = S.vocabulary(w.source).withColumnRenamed("word", "f")
     words = s.scratch.table(vocab.join(wanted, ["pair_id", "f"], "left_semi").select("pair_id", "f", "n", "rel", F.lit("test").alias("part")), "wanted")
     train = w.words.where("part = 'train'").join(s.seen.select("pair_id", "f"), ["pair_id", "f"], "left_semi")
-    listed = {n: s.scratch.table(L.features(L.ranked_lists(L.signal_scores(w, x), 200), w, x), f"feats_{n}") for n, x in (("train", train), ("test", words))}
+    listed = {n: s.scratch.table(L.features(L.ranked_lists(L.signal_scores(w, x), 200, (x, w.targets)), w, x), f"feats_{n}") for n, x in (("train", train), ("test", words))}
     models = learn.weights_of(learn.fit(learn.training_rows(listed["train"], w, train), update="closed"))
     rr = sum((F.col(f"rr_{n}") for n in S.SIGNALS), F.lit(0.0))
     fused = L.positions(listed["test"].select("pair_id", "f", "e", F.round(rr / 6, 6).alias("score"))).where("position <= 10")
