@@ -107,7 +107,7 @@ def fit(rows: DataFrame, features: list[str] = FEATURES, loss: str = "squared",
         return pd.DataFrame([(name, loss, update, len(y), features, w.tolist(), float(lost))], columns=["pair_id", "loss", "update", "train_rows", "features", "w", "final_loss"])
 
     ordered = rows.withColumn("_order", F.md5(F.concat("f", F.lit("|"), "e")))
-    return (ordered.groupBy("pair_id") if per == "pair" else ordered.groupBy(F.lit(1))).applyInPandas(run, WEIGHTS)
+    return (ordered.groupBy("pair_id") if per == "pair" else ordered.withColumn("_all", F.lit(1)).groupBy("_all")).applyInPandas(run, WEIGHTS)
 
 
 def weights_of(models: DataFrame) -> dict[str, dict[str, float]]:
