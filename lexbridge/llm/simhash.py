@@ -163,6 +163,27 @@ def _smallest(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
         label = new
 
 
+def reached(packed: np.ndarray, radius: int, cells: int = 1 << 20) -> np.ndarray:
+    """As ``near`` with ``clusters``, for rows of 64-bit words, with at most about ``cells`` comparisons held at once.
+
+    What is within the radius of a cluster's newest rows leaves the rows still to be compared, so near copies cost one
+    pass and only rows that are far apart are all compared with each other.
+    """
+    root, left = np.full(len(packed), -1, np.int64), np.arange(len(packed))
+    while len(left):
+        first, left = left[0], left[1:]
+        root[first], front = first, np.array([first])
+        while len(front) and len(left):
+            hit, step = np.zeros(len(left), bool), max(1, cells // len(left))
+            for k in range(0, len(front), step):
+                still = np.flatnonzero(~hit)
+                far = np.bitwise_count(packed[front[k : k + step], None] ^ packed[None, left[still]]).sum(axis=2)
+                hit[still] = (far <= radius).any(axis=0)
+            front, left = left[hit], left[~hit]
+            root[front] = first
+    return root
+
+
 def _above(count: np.ndarray, radius: int) -> np.ndarray:
     """Lanes whose counter exceeds ``radius``."""
     more, equal = np.zeros_like(count[0]), np.full_like(count[0], ~np.uint64(0))
@@ -271,11 +292,11 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, t
     Fingerprints have 256 bits here: at a similarity of 0.8 about 39 bits differ, far above what blocking on exact ranges
     can bear.  Blocks agree on ``bits`` sampled bits instead, in ``tables`` samples (a pair at 0.8 shares a block with
     probability 0.93, at 0.9 with 0.99), and are compared bit-sliced like the others.  A block above ``most`` different
-    fingerprints is cut again by three further samples of 8 bits.
+    fingerprints is compared from cluster to cluster instead, in bounded memory and with the same result.
     """
     scratch = Scratch(docs.sparkSession, "simhash")
     radius = similarity_radius(similarity)
-    picks = np.random.default_rng(11).permuted(np.tile(np.arange(256), (tables + 3, 1)), axis=1)
+    picks = np.random.default_rng(11).permuted(np.tile(np.arange(256), (tables, 1)), axis=1)
 
     def read(batches):
         for batch in batches:
@@ -294,16 +315,6 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, t
                 key = raw[:, picks[t, :bits]].astype(np.int64) @ power
                 yield pa.RecordBatch.from_arrays([pa.array(key << 8 | t), batch.column(1), batch.column(0)], ["key", "cid", "fp"])
 
-    def split(at: np.ndarray, raw: np.ndarray) -> list[np.ndarray]:
-        if len(at) <= most:
-            return [at]
-        out = []
-        for t in range(tables, tables + 3):
-            key = np.packbits(raw[at][:, picks[t, :8]], axis=1)[:, 0]
-            order = np.argsort(key, kind="stable")
-            out += [at[x] for x in np.split(order, np.flatnonzero(np.diff(key[order])) + 1)]
-        return out
-
     def clusters(start: np.ndarray, size: np.ndarray, raw: np.ndarray) -> np.ndarray:
         """The first row that each row is connected with in its block; small blocks of a size are compared together."""
         root, packed = np.arange(len(raw)), raw.view(np.uint64)
@@ -319,11 +330,8 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, t
                 close = np.bitwise_count(packed[rows[x]] ^ packed[rows[y]]).sum(axis=1) <= radius
                 root[rows] = rows[_smallest(len(rows), x[close], y[close])]
         for a, n in zip(start[size >= 64].tolist(), size[size >= 64].tolist(), strict=True):
-            bits_of, forest = np.unpackbits(raw[a : a + n], axis=1), Forest(n)
-            for at in split(np.arange(n), bits_of):
-                for i, j in enumerate(near(bits_of[at], radius, clusters=True).tolist()):
-                    forest.join(int(at[i]), int(at[j]))
-            root[a : a + n] = a + np.array([forest.find(i) for i in range(n)])
+            whole = n > most
+            root[a : a + n] = a + (reached(packed[a : a + n], radius) if whole else near(np.unpackbits(raw[a : a + n], axis=1), radius, clusters=True))
         return root
 
     def compare(batches):

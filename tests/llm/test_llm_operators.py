@@ -263,6 +263,30 @@ def test_wide_groups_find_similar_texts(spark):
     assert got == {i: i for i in range(8)} | {50 + i: i for i in range(5)} | {90: 7, 91: 91, 92: 91}
 
 
+def test_large_blocks_lose_no_pair():
+    rng = np.random.default_rng(5)
+    lone = rng.integers(0, 2, (2300, 256), dtype=np.uint8)
+    flips = rng.random(lone.shape) < 0.13  # about 33 of 256 bits, as an edited copy has
+    bits = np.concatenate([lone, lone ^ flips])
+    packed, radius = np.packbits(bits, axis=1).view(np.uint64), simhash.similarity_radius(0.8)
+    apart = np.concatenate([np.bitwise_count(packed[k : k + 100, None] ^ packed[None]).sum(axis=2) for k in range(0, len(packed), 100)])
+    want = groups(np.argwhere(apart <= radius).tolist(), range(len(packed)))
+    assert sum(k != v for k, v in want.items()) > 2000
+    assert simhash.reached(packed, radius).tolist() == [want[k] for k in range(len(packed))]
+
+
+def test_block_size_changes_no_group(spark):
+    rng, docs = random.Random(9), []
+    for i in range(150):
+        words = [rng.choice(WORDS) + str(rng.randint(0, 99)) for _ in range(120)]
+        other = list(words)
+        other[40] = other[80] = "changed"
+        docs += [(i, " ".join(words), "en", "x", "y"), (1000 + i, " ".join(other), "en", "x", "y")]
+    table = spark.createDataFrame(docs, SCHEMA)
+    got = [{r["doc_id"]: r["component_id"] for r in simhash.similar_groups(table, tables=1, bits=1, most=most).collect()} for most in (64, 4096)]
+    assert got[0] == got[1] and sum(k != v for k, v in got[1].items()) > 50
+
+
 def test_components_of_chains_and_stars(spark):
     edges = [(i, i + 1) for i in range(30)] + [(100, i) for i in range(101, 140)] + [(5, 5)]
     got = {r["node"]: r["component"] for r in components(spark.createDataFrame(edges, "a long, b long"), Scratch(spark, "test")).collect()}
