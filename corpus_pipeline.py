@@ -5,12 +5,12 @@ stage's docs.  All but the last return the columns of documents; a stage that ch
 
 * quality: documents that the classifier scores under 0.5 go.  It learns from ``labels`` (at most 6,000 rows) only.
 * line_dedup: lines of 40 code points or more that 5 documents or more hold stay only in the largest doc_id.
-* near_dedup: texts of 5-word-shingle similarity of about 0.8 or more (256-bit SimHash) form groups; the smallest
+* near_dedup: texts of 5-word-shingle Jaccard similarity of 0.8 or more (compared exactly) form groups; the smallest
   doc_id of a group stays.
 * decontaminate: documents with any 10-word window of a ``benchmark`` item go.
 * pack: pieces of at most 4,096 ids with their places in sequences.
 
-No SQL expresses the classifier, SimHash groups or packing, so ORACLE_SQL is None; tests hold stages against brute force.
+No SQL expresses the classifier, similarity groups or packing, so ORACLE_SQL is None; tests hold stages against brute force.
 """
 
 from __future__ import annotations

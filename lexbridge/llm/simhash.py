@@ -42,21 +42,6 @@ def fingerprint(text: str | None, shingle: int = 3) -> int:
     return int.from_bytes(_majority(np.frombuffer(raw, np.uint8).reshape(-1, 8)), "big")
 
 
-def wide_fingerprint(text: str | None, shingle: int = 5) -> bytes:
-    """256 bits instead of 64, from two seeds of a 128-bit hash; zero bytes for a text without words."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if not words:
-        return bytes(32)
-    line = b" ".join(words)
-    lens = np.fromiter(map(len, words), np.int64, len(words))
-    start = np.cumsum(lens + 1) - lens - 1
-    k = min(shingle, len(words))
-    digest = xxhash.xxh3_128_digest
-    spans = [line[a:b] for a, b in zip(start[: len(words) - k + 1].tolist(), (start + lens)[k - 1 :].tolist(), strict=True)]
-    halves = [np.frombuffer(b"".join([digest(s, seed) for s in spans]), np.uint8).reshape(-1, 16) for seed in (42, 43)]
-    return _majority(np.concatenate(halves, axis=1))
-
-
 _BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1).astype(np.int64)
 
 
@@ -163,27 +148,6 @@ def _smallest(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
         label = new
 
 
-def reached(packed: np.ndarray, radius: int, cells: int = 1 << 20) -> np.ndarray:
-    """As ``near`` with ``clusters``, for rows of 64-bit words, with at most about ``cells`` comparisons held at once.
-
-    What is within the radius of a cluster's newest rows leaves the rows still to be compared, so near copies cost one
-    pass and only rows that are far apart are all compared with each other.
-    """
-    root, left = np.full(len(packed), -1, np.int64), np.arange(len(packed))
-    while len(left):
-        first, left = left[0], left[1:]
-        root[first], front = first, np.array([first])
-        while len(front) and len(left):
-            hit, step = np.zeros(len(left), bool), max(1, cells // len(left))
-            for k in range(0, len(front), step):
-                still = np.flatnonzero(~hit)
-                far = np.bitwise_count(packed[front[k : k + step], None] ^ packed[None, left[still]]).sum(axis=2)
-                hit[still] = (far <= radius).any(axis=0)
-            front, left = left[hit], left[~hit]
-            root[front] = first
-    return root
-
-
 def _above(count: np.ndarray, radius: int) -> np.ndarray:
     """Lanes whose counter exceeds ``radius``."""
     more, equal = np.zeros_like(count[0]), np.full_like(count[0], ~np.uint64(0))
@@ -280,84 +244,185 @@ def links(fps: DataFrame, radius: int = 2) -> DataFrame:
     return dealt.mapInArrow(compare, "a long, b long")
 
 
-def similarity_radius(similarity: float, bits: int = 256, spread: float = 1.0) -> int:
-    """Differing bits expected at a Jaccard similarity of shingle sets, and ``spread`` standard deviations more."""
-    share = np.arccos(2 * similarity / (1 + similarity)) / np.pi
-    return int(bits * share + spread * np.sqrt(bits * share * (1 - share)))
+def shingle_hashes(text: str | None, shingle: int = 5) -> np.ndarray:
+    """Distinct 64-bit hashes of a text's word shingles, sorted; none for a text without words."""
+    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    if not words:
+        return np.zeros(0, np.uint64)
+    line = b" ".join(words)
+    lens = np.fromiter(map(len, words), np.int64, len(words))
+    start = np.cumsum(lens + 1) - lens - 1
+    k = min(shingle, len(words))
+    digest = xxhash.xxh3_64_digest
+    raw = b"".join([digest(line[a:b]) for a, b in zip(start[: len(words) - k + 1].tolist(), (start + lens)[k - 1 :].tolist(), strict=True)])
+    return np.unique(np.frombuffer(raw, ">u8").astype(np.uint64))
+
+
+def _signed(hashes: np.ndarray) -> pa.Array:
+    return pa.array(hashes.view(np.int64), pa.int64())
+
+
+def _node(hashes: np.ndarray) -> int:
+    """Names a set of shingles: texts with the same set are one node."""
+    return int(np.array(xxhash.xxh3_64_intdigest(hashes.tobytes()), np.uint64).view(np.int64))
 
 
-def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, tables: int = 40, bits: int = 18, most: int = 4096) -> DataFrame:
-    """(doc_id, component_id) of every row, for texts of shingle similarity of about ``similarity`` or more.
+SKETCH = [f"s{i}" for i in range(8)]
 
-    Fingerprints have 256 bits here: at a similarity of 0.8 about 39 bits differ, far above what blocking on exact ranges
-    can bear.  Blocks agree on ``bits`` sampled bits instead, in ``tables`` samples (a pair at 0.8 shares a block with
-    probability 0.93, at 0.9 with 0.99), and are compared bit-sliced like the others.  A block above ``most`` different
-    fingerprints is compared from cluster to cluster instead, in bounded memory and with the same result.
+
+def _sketch(hashes: np.ndarray) -> np.ndarray:
+    """Parities of 512 buckets: two sets' sketches differ in no more bits than the sets have different shingles."""
+    return np.packbits((np.bincount((hashes & np.uint64(511)).astype(np.int64), minlength=512) & 1).astype(np.uint8)).view(np.int64)
+
+
+def _whole_blocks(batches, least: int = 50_000):
+    """Columns of whole runs of the first column's values, as numpy arrays."""
+    held = None
+    for batch in batches:
+        now = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(batch.num_columns)]
+        held = now if held is None else [np.concatenate(x) for x in zip(held, now, strict=True)]
+        if len(held[0]) > least and held[0][0] != held[0][-1]:
+            last = int(np.flatnonzero(held[0] != held[0][-1])[-1]) + 1  # the last block may go on in the next batch
+            yield [x[:last] for x in held]
+            held = [x[last:] for x in held]
+    if held is not None and len(held[0]):
+        yield held
+
+
+def _pairs_in(size: np.ndarray, cells: int = 1 << 18):
+    """Row numbers (i, j), i < j, of all pairs within blocks of ``size`` rows one after another, about ``cells`` at a time."""
+    start = np.cumsum(size) - size
+    for n in np.unique(size[size > 1]).tolist():
+        at = start[size == n]
+        if n * (n - 1) // 2 <= cells:
+            i, j = np.triu_indices(n, 1)
+            step = max(1, cells // len(i))
+            for k in range(0, len(at), step):
+                yield (at[k : k + step, None] + i).ravel(), (at[k : k + step, None] + j).ravel()
+            continue
+        step = max(1, cells // n)
+        for first in at.tolist():
+            for k in range(0, n, step):
+                i, j = np.nonzero(np.arange(k, min(k + step, n))[:, None] < np.arange(n)[None])
+                yield first + k + i, first + j
+
+
+def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """(doc_id, component_id) of every row: components of all links between texts whose sets of word shingles have a
+    Jaccard similarity of ``similarity`` or more.  No link is missed and none is made below it.
+
+    Shingles have one order for all texts, rare ones first.  Of two similar texts of n and m shingles, the first n -
+    ceil(similarity * n) + 1 and the first m - ceil(similarity * m) + 1 have one in common, so these are the blocking
+    keys.  A pair stays a candidate while the lengths, the places of the common shingle and 512-bit parity sketches
+    leave room for enough common shingles; all three only rule out pairs that cannot be similar.  Candidates are then
+    compared by their shingles.  The first candidates are each member and the first of its block with about its length;
+    they connect large families, whose other pairs are then not compared.  The order comes from counts in a sample of
+    the texts, which bears on speed only.  Any order gives the same groups.
     """
-    scratch = Scratch(docs.sparkSession, "simhash")
-    radius = similarity_radius(similarity)
-    picks = np.random.default_rng(11).permuted(np.tile(np.arange(256), (tables, 1)), axis=1)
+    scratch = Scratch(docs.sparkSession, "similar")
+    need = similarity / (1 + similarity)
+    spark = docs.sparkSession
+    small_batches(spark)
+    some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
-    def read(batches):
+    def sampled(batches):
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([wide_fingerprint(t.as_py(), shingle) for t in batch.column(1)], pa.binary())], ["doc_id", "fp"])
+            sets = [shingle_hashes(t.as_py(), shingle) for t in batch.column(0)]
+            yield pa.RecordBatch.from_arrays([_signed(np.concatenate([np.zeros(0, np.uint64), *sets]))], ["h"])
 
-    small_batches(docs.sparkSession)
-    some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    table = scratch.table(some.mapInArrow(read, "doc_id long, fp binary"), "wide")
-    classes = scratch.table(table.where("doc_id is not null").groupBy("fp").agg(F.min("doc_id").alias("cid")), "classes")
+    counts = some.where("pmod(xxhash64(doc_id), 16) = 0").select("text").mapInArrow(sampled, "h long").groupBy("h").count().where("count >= 3")
+    common = np.array([tuple(r) for r in counts.orderBy(F.desc("count"), "h").limit(100_000).collect()], np.int64).reshape(-1, 2)
+    common = common[np.argsort(common[:, 0].view(np.uint64))] if len(common) else common
+    known, often = common[:, 0].copy().view(np.uint64), common[:, 1].copy()
 
-    def deal(batches):
-        power = 1 << np.arange(bits, dtype=np.int64)
+    def read(batches):
         for batch in batches:
-            raw = np.unpackbits(np.frombuffer(b"".join(batch.column(0).to_pylist()), np.uint8).reshape(-1, 32), axis=1)
-            for t in range(tables):
-                key = raw[:, picks[t, :bits]].astype(np.int64) @ power
-                yield pa.RecordBatch.from_arrays([pa.array(key << 8 | t), batch.column(1), batch.column(0)], ["key", "cid", "fp"])
-
-    def clusters(start: np.ndarray, size: np.ndarray, raw: np.ndarray) -> np.ndarray:
-        """The first row that each row is connected with in its block; small blocks of a size are compared together."""
-        root, packed = np.arange(len(raw)), raw.view(np.uint64)
-        for n in np.unique(size[(size > 1) & (size < 64)]).tolist():
-            i, j = np.triu_indices(n, 1)
-            at = start[size == n]
-            step = max(1, 200_000 // len(i))
-            for k in range(0, len(at), step):
-                some = at[k : k + step]
-                place = np.arange(len(some))[:, None] * n
-                rows = (some[:, None] + np.arange(n)).ravel()
-                x, y = (place + i).ravel(), (place + j).ravel()
-                close = np.bitwise_count(packed[rows[x]] ^ packed[rows[y]]).sum(axis=1) <= radius
-                root[rows] = rows[_smallest(len(rows), x[close], y[close])]
-        for a, n in zip(start[size >= 64].tolist(), size[size >= 64].tolist(), strict=True):
-            whole = n > most
-            root[a : a + n] = a + (reached(packed[a : a + n], radius) if whole else near(np.unpackbits(raw[a : a + n], axis=1), radius, clusters=True))
-        return root
+            rows = []
+            for t in batch.column(1):
+                h = shingle_hashes(t.as_py(), shingle)
+                order = h
+                if len(known) and len(h):
+                    at = np.minimum(np.searchsorted(known, h), len(known) - 1)
+                    order = h[np.lexsort((h, np.where(known[at] == h, often[at], 0)))]
+                keys = order[: len(h) - int(np.ceil(similarity * len(h) - 1e-9)) + 1] if len(h) else h
+                rows.append((_node(h), len(h), keys, _sketch(h)))
+            size = np.cumsum([0] + [len(r[2]) for r in rows])
+            keys = pa.ListArray.from_arrays(pa.array(size, pa.int32()), _signed(np.concatenate([np.zeros(0, np.uint64), *[r[2] for r in rows]])))
+            sketch = np.array([r[3] for r in rows], np.int64).reshape(-1, 8)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), keys, *[pa.array(sketch[:, k].copy()) for k in range(8)]], ["doc_id", "node", "n", "keys", *SKETCH])
+        release()
 
-    def compare(batches):
-        def edges(key, cid, raw):
-            start = np.concatenate([[0], np.flatnonzero(np.diff(key)) + 1])
-            root = clusters(start, np.diff(start, append=len(key)), raw)
-            own = root != np.arange(len(root))
-            return pa.RecordBatch.from_arrays([pa.array(cid[own], pa.int64()), pa.array(cid[root[own]], pa.int64())], ["a", "b"])
+    sketch_type = ", ".join(f"{c} long" for c in SKETCH)
+    table = scratch.table(some.mapInArrow(read, f"doc_id long, node long, n long, keys array<long>, {sketch_type}"), "texts")
+    named = table.where("doc_id is not null")
+    nodes = scratch.table(named.groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), F.first("keys").alias("keys"), *[F.first(c).alias(c) for c in SKETCH]), "nodes")
+
+    def members(batches):
+        """Blocks of two nodes or more; ``star`` is the first of about a member's length."""
+        for key, n, pos, node in _whole_blocks(batches):
+            start = np.flatnonzero(np.diff(key, prepend=key[0] - 1 if key[0] > 0 else key[0] + 1))
+            size = np.repeat(np.diff(start, append=len(key)), np.diff(start, append=len(key)))
+            kind = np.floor(np.log(n) / np.log(1.1)).astype(np.int64)
+            new = np.concatenate([[True], (key[1:] != key[:-1]) | (kind[1:] != kind[:-1])])
+            star = node[np.flatnonzero(new)[np.cumsum(new) - 1]]
+            own = size > 1
+            if own.any():
+                yield pa.RecordBatch.from_arrays([pa.array(x[own], pa.int64()) for x in (key, n, pos, node, star)], ["key", "n", "pos", "node", "star"])
+        release()
+
+    dealt = nodes.select("node", "n", F.posexplode("keys").alias("pos", "key")).select("key", "n", F.col("pos").cast("long").alias("pos"), "node").repartition("key").sortWithinPartitions("key", "n", "node")
+    blocks = scratch.table(dealt.mapInArrow(members, "key long, n long, pos long, node long, star long"), "blocks")
 
-        key, cid, raw = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, 32), np.uint8)
+    def hashes(batches):
         for batch in batches:
-            key, cid = np.concatenate([key, batch.column(0).to_numpy()]), np.concatenate([cid, batch.column(1).to_numpy()])
-            raw = np.concatenate([raw, np.frombuffer(b"".join(batch.column(2).to_pylist()), np.uint8).reshape(-1, 32)])
-            if len(key) > 50_000 and key[0] != key[-1]:
-                last = int(np.flatnonzero(key != key[-1])[-1]) + 1  # the last block may go on in the next batch
-                yield edges(key[:last], cid[:last], raw[:last])
-                key, cid, raw = key[last:], cid[last:], raw[last:]
-        if len(key):
-            yield edges(key, cid, raw)
-        del key, cid, raw
+            sets = [shingle_hashes(t.as_py(), shingle) for t in batch.column(1)]
+            size = np.cumsum([0] + [len(h) for h in sets])
+            held = pa.ListArray.from_arrays(pa.array(size, pa.int32()), _signed(np.concatenate([np.zeros(0, np.uint64), *sets])))
+            own = pa.array([_node(h) == x for h, x in zip(sets, batch.column(0).to_pylist(), strict=True)], pa.bool_())  # a doc_id may have several texts
+            yield pa.RecordBatch.from_arrays([batch.column(0), held], ["node", "h"]).filter(own)
+        release()
+
+    def similar(pairs: DataFrame, turn: int) -> DataFrame:
+        """The candidates (a, b) that are similar, by all their shingles."""
+        side = lambda x: nodes.select(F.col("node").alias(x), F.col("n").alias(f"n{x}"), *[F.col(c).alias(f"{c}{x}") for c in SKETCH])
+        apart = sum((F.bit_count(F.col(f"{c}a").bitwiseXOR(F.col(f"{c}b"))) for c in SKETCH), F.lit(0))
+        room = (F.col("na") + F.col("nb") - apart) / 2 >= need * (F.col("na") + F.col("nb")) - 1e-6
+        left = scratch.table(pairs.distinct().join(side("a"), "a").join(side("b"), "b").where(room).select("a", "b", "na", "nb"), f"pairs{turn}")
+        wanted = left.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "doc_id"), "node")
+        sets = scratch.table(some.join(wanted, "doc_id").select("node", "text").mapInArrow(hashes, "node long, h array<long>").dropDuplicates(["node"]), f"sets{turn}")
+        both = left.join(sets.select(F.col("node").alias("a"), F.col("h").alias("x")), "a").join(sets.select(F.col("node").alias("b"), F.col("h").alias("y")), "b")
+        same = F.size(F.array_intersect("x", "y"))
+        found = scratch.table(both.select("a", "b", "na", "nb", same.alias("c")).where(F.col("c") / (F.col("na") + F.col("nb") - F.col("c")) >= similarity).select("a", "b"), f"links{turn}")
+        scratch.drop(f"sets{turn}", f"pairs{turn}")
+        return found
+
+    ordered = lambda x, y: (F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
+    first = similar(blocks.where("node <> star").select(*ordered("node", "star")), 1)
+    grouped = scratch.table(components(first, Scratch(spark, "stars")), "stars")
+
+    def rest(batches):
+        """Candidates of a block that no link connects yet and that the filters leave."""
+        for key, n, pos, node, star, comp, *sketch in _whole_blocks(batches):
+            start = np.flatnonzero(np.diff(key, prepend=key[0] - 1 if key[0] > 0 else key[0] + 1))
+            bits = np.stack(sketch, axis=1).view(np.uint64)
+            for i, j in _pairs_in(np.diff(start, append=len(key))):
+                total = need * (n[i] + n[j]) - 1e-6
+                keep = (comp[i] != comp[j]) & (node[i] != star[j]) & (node[j] != star[i]) & (np.minimum(n[i] - pos[i], n[j] - pos[j]) >= total)
+                i, j, total = i[keep], j[keep], total[keep]
+                keep = (n[i] + n[j] - np.bitwise_count(bits[i] ^ bits[j]).sum(axis=1, dtype=np.int64)) / 2 >= total
+                if keep.any():
+                    pair = np.unique(np.sort(np.stack([node[i[keep]], node[j[keep]]], axis=1), axis=1), axis=0)
+                    yield pa.RecordBatch.from_arrays([pa.array(pair[:, 0].copy()), pa.array(pair[:, 1].copy())], ["a", "b"])
         release()
 
-    dealt = classes.select("fp", "cid").mapInArrow(deal, "key long, cid long, fp binary").repartition("key").sortWithinPartitions("key", "cid")
-    linked = components(dealt.mapInArrow(compare, "a long, b long"), scratch).withColumnRenamed("node", "cid")
-    named = classes.join(linked, "cid", "left").select("fp", F.coalesce("component", "cid").alias("component_id"))
-    return table.join(named, "fp", "left").select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+    placed = blocks.join(grouped, "node", "left").withColumn("comp", F.coalesce("component", "node"))
+    mixed = placed.groupBy("key").agg(F.min("comp").alias("_a"), F.max("comp").alias("_b")).where("_a <> _b").select("key")
+    open_ = placed.join(mixed, "key", "left_semi").join(nodes.select("node", *SKETCH), "node").select("key", "n", "pos", "node", "star", "comp", *SKETCH)
+    second = similar(open_.repartition("key").sortWithinPartitions("key").mapInArrow(rest, "a long, b long"), 2)
+    linked = components(first.unionByName(second), scratch).withColumnRenamed("component", "_c")
+    inside = nodes.select("node", "doc_id").join(linked, "node", "left").withColumn("_c", F.coalesce("_c", "node"))
+    names = inside.join(inside.groupBy("_c").agg(F.min("doc_id").alias("component_id")), "_c").select("node", "component_id")
+    return table.select("doc_id", "node").join(names, "node", "left").select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 2) -> DataFrame:

@@ -263,28 +263,44 @@ def test_wide_groups_find_similar_texts(spark):
     assert got == {i: i for i in range(8)} | {50 + i: i for i in range(5)} | {90: 7, 91: 91, 92: 91}
 
 
-def test_large_blocks_lose_no_pair():
-    rng = np.random.default_rng(5)
-    lone = rng.integers(0, 2, (2300, 256), dtype=np.uint8)
-    flips = rng.random(lone.shape) < 0.13  # about 33 of 256 bits, as an edited copy has
-    bits = np.concatenate([lone, lone ^ flips])
-    packed, radius = np.packbits(bits, axis=1).view(np.uint64), simhash.similarity_radius(0.8)
-    apart = np.concatenate([np.bitwise_count(packed[k : k + 100, None] ^ packed[None]).sum(axis=2) for k in range(0, len(packed), 100)])
-    want = groups(np.argwhere(apart <= radius).tolist(), range(len(packed)))
-    assert sum(k != v for k, v in want.items()) > 2000
-    assert simhash.reached(packed, radius).tolist() == [want[k] for k in range(len(packed))]
-
-
-def test_block_size_changes_no_group(spark):
+def jaccard_groups(docs):
+    sets = {}
+    for d, t, *_ in docs:
+        w = t.split()
+        sets[d] = {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+    holds, common = defaultdict(list), Counter()
+    for d, s in sets.items():
+        for x in s:
+            common.update((other, d) for other in holds[x])
+            holds[x].append(d)
+    links = {(a, b) for (a, b), c in common.items() if c / (len(sets[a]) + len(sets[b]) - c) >= 0.8}
+    return links, groups(links, sets)
+
+
+def test_lone_pairs_are_found_and_verified(spark):
     rng, docs = random.Random(9), []
-    for i in range(150):
-        words = [rng.choice(WORDS) + str(rng.randint(0, 99)) for _ in range(120)]
+    for i in range(300):
+        words = [rng.choice(WORDS) + str(rng.randint(0, 99)) for _ in range(rng.randint(80, 160))]
         other = list(words)
-        other[40] = other[80] = "changed"
+        for k in rng.sample(range(len(words)), rng.choice([2, 2, 3, 4])):
+            other[k] = f"changed{k}"
         docs += [(i, " ".join(words), "en", "x", "y"), (1000 + i, " ".join(other), "en", "x", "y")]
-    table = spark.createDataFrame(docs, SCHEMA)
-    got = [{r["doc_id"]: r["component_id"] for r in simhash.similar_groups(table, tables=1, bits=1, most=most).collect()} for most in (64, 4096)]
-    assert got[0] == got[1] and sum(k != v for k, v in got[1].items()) > 50
+    links, want = jaccard_groups(docs)
+    assert 100 < len(links) < 250
+    assert {r["doc_id"]: r["component_id"] for r in simhash.similar_groups(spark.createDataFrame(docs, SCHEMA)).collect()} == want
+
+
+def test_large_blocks_lose_no_pair(spark):
+    """A passage of 4,400 texts puts them in common blocks; few of them are similar."""
+    rng, docs = random.Random(4), []
+    passage = " ".join(rng.choice(WORDS) + str(rng.randint(0, 99)) for _ in range(12))
+    for i in range(2200):
+        words = [rng.choice(WORDS) + str(rng.randint(0, 99)) for _ in range(6)]
+        docs += [(i, f"{passage} {' '.join(words)}", "en", "x", "y"), (5000 + i, f"{passage} {' '.join(words[:-1])} other{i}", "en", "x", "y")]
+    sets = {d: {tuple(w[k : k + 5]) for k in range(len(w) - 4)} for d, w in ((d, t.split()) for d, t, *_ in docs)}
+    want = {i: i for i in range(2200)} | {5000 + i: i if len(sets[i] & sets[5000 + i]) / len(sets[i] | sets[5000 + i]) >= 0.8 else 5000 + i for i in range(2200)}
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_groups(spark.createDataFrame(docs, SCHEMA)).collect()}
+    assert len(set(want.values())) == 2200 and got == want
 
 
 def test_components_of_chains_and_stars(spark):
