@@ -20,6 +20,7 @@ from lexbridge.storage import Scratch
 
 _book = Book()
 QUERIES, ORACLES = _book.queries, _book.oracles
+LONGEST = 7  # words of a phrase
 MONO = ["phr_topic", "phr_time", "phr_ctx_crawl", "phr_ctx_ency"]
 
 # --- bitext, alignment --------------------------------------------------------------------------------------------
@@ -275,21 +276,26 @@ def _lexicons(spark: SparkSession, sf: str, s: Setting, rare: bool = False) -> t
     vocab = S.vocabulary(w.source).withColumnRenamed("word", "f")
     words = s.scratch.table(vocab.join(wanted, ["pair_id", "f"], "left_semi").select("pair_id", "f", "n", "rel", F.lit("test").alias("part")), "wanted")
     train = w.words.where("part = 'train'").join(s.seen.select("pair_id", "f"), ["pair_id", "f"], "left_semi")
-    listed = {n: s.scratch.table(L.features(L.ranked_lists(L.signal_scores(w, x), 200, (x, w.targets)), w, x), f"feats_{n}") for n, x in (("train", train), ("test", words))}
+    listed = {n: s.scratch.table(L.features(L.ranked_lists(L.signal_scores(w, x), 1000, (x, w.targets)), w, x), f"feats_{n}") for n, x in (("train", train), ("test", words))}
     models = learn.weights_of(learn.fit(learn.training_rows(listed["train"], w, train), update="closed"))
     rr = sum((F.col(f"rr_{n}") for n in S.SIGNALS), F.lit(0.0))
     fused = L.positions(listed["test"].select("pair_id", "f", "e", F.round(rr / 6, 6).alias("score"))).where("position <= 10")
     return s.scratch.table(fused, "fused"), s.scratch.table(learn.score(listed["test"], models).where("position <= 10"), "supervised"), w
 
 
+def source_grams(part: DataFrame, most: int = LONGEST) -> DataFrame:
+    """(pair_id, f): the phrases of up to ``most`` words of source sides."""
+    return part.select("pair_id", F.explode(F.flatten(F.transform(F.sequence(F.lit(1), F.lit(most)), lambda n: F.transform(F.sequence(F.lit(1), F.size("f")), lambda i: F.array_join(F.slice("f", i, n), " "))))).alias("f"))
+
+
 def _mono(s: Setting, w: L.World, table: DataFrame) -> DataFrame:
     """``table`` with phrasal similarities, for the entries that the dev and test sentences can use."""
     grams = None
     for part in (s.dev, s.test):
-        rows = part.select("pair_id", F.explode(F.flatten(F.transform(F.sequence(F.lit(1), F.lit(3)), lambda n: F.transform(F.sequence(F.lit(1), F.size("f")), lambda i: F.array_join(F.slice("f", i, n), " "))))).alias("f"))
+        rows = source_grams(part)
         grams = rows if grams is None else grams.unionByName(rows)
     used = s.scratch.table(table.join(grams.distinct(), ["pair_id", "f"], "left_semi"), f"used{id(table)}")
-    scores = P.phrasal_scores(used.select("pair_id", "f", "e"), w.source, w.english, w.days, L.seed_dictionary(w), 3)
+    scores = P.phrasal_scores(used.select("pair_id", "f", "e"), w.source, w.english, w.days, L.seed_dictionary(w), LONGEST)
     return mt.add_mono_features(used, s.scratch.table(scores, f"scores{id(table)}"), MONO)
 
 
