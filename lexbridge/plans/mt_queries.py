@@ -163,10 +163,10 @@ def p_inventory(spark: SparkSession, sf: str) -> DataFrame:
     return P.inventory(C.comparable(C.english_lines(spark, sf), P1)[1], 2)
 
 
-def _phrases(spark: SparkSession, sf: str) -> tuple[Scratch, L.World, DataFrame, DataFrame, DataFrame]:
+def _phrases(spark: SparkSession, sf: str, most: int = 2) -> tuple[Scratch, L.World, DataFrame, DataFrame, DataFrame]:
     scratch = Scratch(spark, "phrases")
     w = L.world(spark, sf, P1)
-    f, e = scratch.table(P.inventory(w.source, 2), "f"), scratch.table(P.inventory(w.english, 2), "e")
+    f, e = scratch.table(P.inventory(w.source, most), "f"), scratch.table(P.inventory(w.english, most), "e")
     return scratch, w, f, e, scratch.table(w.dictionary.join(w.targets.select("pair_id", "e"), ["pair_id", "e"]).select("pair_id", "f", "e"), "lexicon")
 
 
@@ -208,9 +208,9 @@ def p_lexical(spark: SparkSession, sf: str) -> DataFrame:
 @_book.add("w_phrase_scores")
 def w_phrase_scores(spark: SparkSession, sf: str) -> DataFrame:
     """Phrasal and lexical similarities of the filtered phrase pairs."""
-    scratch, w, f, e, lexicon = _phrases(spark, sf)
+    scratch, w, f, e, lexicon = _phrases(spark, sf, LONGEST)
     pairs = scratch.table(_cascade(f, e, lexicon).where("stage = 3").select("pair_id", "f", "e"), "pairs")
-    phrasal = P.phrasal_scores(pairs, w.source, w.english, w.days, L.seed_dictionary(w), 2)
+    phrasal = P.phrasal_scores(pairs, w.source, w.english, w.days, L.seed_dictionary(w), LONGEST)
     scored = lexicon.withColumn("edit", F.round(S.edit_norm(S.romanize(F.col("f")), F.col("e")), 6))
     lexical = P.lexical_scores(P.induce_links(pairs, scored.withColumnRenamed("edit", "score")), scored, ["edit"])
     return phrasal.join(lexical, ["pair_id", "f", "e"])
@@ -218,7 +218,7 @@ def w_phrase_scores(spark: SparkSession, sf: str) -> DataFrame:
 
 @_book.add("p_composition")
 def p_composition(spark: SparkSession, sf: str) -> DataFrame:
-    _, _, f, e, lexicon = _phrases(spark, sf)
+    _, _, f, e, lexicon = _phrases(spark, sf, LONGEST)
     one = lexicon.groupBy("pair_id", "f").agg(F.min("e").alias("e"))
     total = f.where("n_words = 1").agg(F.sum("n")).first()[0] or 1
     return P.composition_features(f, e, one, total)

@@ -11,3 +11,19 @@ def test_feature_rows_keep_phrases_of_seven_words(spark):
     part = spark.createDataFrame([("p", "a b c d e f g h".split())], "pair_id string, f array<string>")
     grams = {r["f"] for r in mt_queries.source_grams(part).collect()}
     assert {"a", "a b c d", "a b c d e f g", "b c d e f g h"} <= grams and "a b c d e f g h" not in grams
+
+
+def test_phrases_of_seven_words_are_listed(spark, monkeypatch):
+    asked = []
+
+    def stop(spark, sf, most=2):
+        asked.append(most)
+        raise StopIteration
+
+    monkeypatch.setattr(mt_queries, "_phrases", stop)
+    for query in (mt_queries.w_phrase_scores, mt_queries.p_composition):
+        try:
+            query(spark, "")
+        except StopIteration:
+            pass
+    assert asked == [7, 7]
