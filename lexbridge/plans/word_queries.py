@@ -48,7 +48,7 @@ def _spelled(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame, DataFr
     train = pairs.where(~held_out).orderBy(F.md5("e")).limit(1500)  # a bounded training sample
     model, _ = T.fit_char_model(train, 4)
     vocab = scratch.table(S.vocabulary(w.english), "vocab")
-    test = scratch.table(pairs.where(held_out).select("f", "e").orderBy(F.md5("e")).limit(300), "test")
+    test = scratch.table(pairs.where(held_out).select("f", "e"), "test")
     return scratch.table(T.transliterate(test.select("f").distinct(), model, T.char_lm(vocab), 5), "hyps"), vocab, test
 
 

@@ -27,3 +27,15 @@ def test_phrases_of_seven_words_are_listed(spark, monkeypatch):
         except StopIteration:
             pass
     assert asked == [7, 7]
+
+
+def test_every_held_out_name_is_spelled(spark, monkeypatch):
+    pairs = spark.range(3000).select(F.concat(F.lit("f"), "id").alias("f"), F.concat(F.lit("e"), "id").alias("e"), F.lit(1).alias("n"))
+    monkeypatch.setattr(word_queries, "_names", lambda spark, sf: (SimpleNamespace(english=None), pairs))
+    monkeypatch.setattr(word_queries.S, "vocabulary", lambda side: pairs)
+    monkeypatch.setattr(word_queries.T, "fit_char_model", lambda train, iters: ({}, []))
+    monkeypatch.setattr(word_queries.T, "char_lm", lambda vocab: None)
+    monkeypatch.setattr(word_queries.T, "transliterate", lambda words, *_: words)
+    hyps, _, test = word_queries._spelled(spark, "")
+    held_out = pairs.where(F.substring(F.md5("f"), 1, 1) < "4").count()
+    assert hyps.count() == test.count() == held_out > 300
