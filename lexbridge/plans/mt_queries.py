@@ -230,10 +230,10 @@ def p_composition(spark: SparkSession, sf: str) -> DataFrame:
 class Setting:
     """Bitext parts, tables and lexicons of one language pair for the translation experiments.
 
-    ``n_dev`` and ``n_test`` bound the tuned and judged sentences; these sets are part of the experiment's design.
+    ``n_dev`` bounds the sentences for tuning; the whole devtest part is judged.
     """
 
-    def __init__(self, spark: SparkSession, sf: str, pair: str, last_digit: str = "2", n_dev: int = 40, n_test: int = 80, noisy: bool = False):
+    def __init__(self, spark: SparkSession, sf: str, pair: str, last_digit: str = "2", n_dev: int = 40, noisy: bool = False):
         self.spark, self.pair = spark, pair
         self.scratch = Scratch(spark, "grid")
         sents = C.bitext(spark, sf, (pair,))
@@ -244,7 +244,7 @@ class Setting:
             train = train.withColumn("e", F.when(hash_digit("noise", F.col("sent_id")) < "4", other).otherwise(F.col("e")))
         self.train = self.scratch.table(train.select("pair_id", "sent_id", "f", "e"), "train")
         self.dev = self.scratch.table(few("dev", n_dev), "dev")
-        self.test = self.scratch.table(few("devtest", n_test), "test")
+        self.test = self.scratch.table(sents.where("part = 'devtest'"), "test")
         self.table, _ = mt.phrase_table(self.train, iters=4)
         self.lm = {pair: {r["gram"]: r["n"] for r in mt.ngram_counts(self.train).collect()}}  # the bitext's English side only
         self.seen = self.train.select("pair_id", F.explode("f").alias("f")).groupBy("pair_id", "f").agg(F.count("*").alias("n"))
@@ -257,7 +257,7 @@ class Setting:
     def run(self, table: DataFrame, tuned: bool = True) -> float:
         table = self.scratch.table(table, f"t{id(table)}")
         weights = mt.tune(self.dev, table, self.lm, [self.pair], iters=2, kbest=20, beam=12) if tuned else {self.pair: dict(mt.START)}
-        out = mt.decode(self.test, table, self.lm, weights, beam=12).where("rank = 0")
+        out = mt.decode(self.test, table, self.lm, weights).where("rank = 0")
         judged = out.join(self.test.select("pair_id", "sent_id", "e"), ["pair_id", "sent_id"]).select("pair_id", "sent_id", F.split("hyp", " ").alias("hyp"), F.col("e").alias("ref"))
         found = mt.bleu(judged).first()
         return float(found["bleu"]) if found else 0.0
@@ -341,8 +341,8 @@ def w_noisy_bitext(spark: SparkSession, sf: str) -> DataFrame:
 
 @_book.add("m_decode")
 def m_decode(spark: SparkSession, sf: str) -> DataFrame:
-    s = Setting(spark, sf, "px_cognate", n_test=30)
-    return mt.decode(s.test, s.table, s.lm, {s.pair: dict(mt.START)}, kbest=5, beam=12).select("pair_id", "sent_id", "rank", "score", "hyp")
+    s = Setting(spark, sf, "px_cognate")
+    return mt.decode(s.test, s.table, s.lm, {s.pair: dict(mt.START)}, kbest=5).select("pair_id", "sent_id", "rank", "score", "hyp")
 
 
 @_book.add("w_conversation_pairs", f"SELECT conv_id, turn, len({Q.words('f')}) AS nf, len({Q.words('e')}) AS ne FROM (SELECT conv_id, turn, role, text AS f, lead(text) OVER w AS e, lead(role) OVER w AS r FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn, role, text)) WHERE role = 'user' AND r = 'assistant'")

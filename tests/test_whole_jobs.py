@@ -39,3 +39,10 @@ def test_every_held_out_name_is_spelled(spark, monkeypatch):
     hyps, _, test = word_queries._spelled(spark, "")
     held_out = pairs.where(F.substring(F.md5("f"), 1, 1) < "4").count()
     assert hyps.count() == test.count() == held_out > 300
+
+
+def test_the_whole_devtest_part_is_judged(spark, monkeypatch):
+    sents = spark.range(200).select(F.lit("p").alias("pair_id"), F.col("id").cast("string").alias("sent_id"), F.array_repeat(F.lit("a"), (F.col("id") % 60 + 1).cast("int")).alias("f"), F.array(F.lit("b")).alias("e"), F.when(F.col("id") < 150, "devtest").otherwise("train").alias("part"), F.lit("1").alias("digit"))
+    monkeypatch.setattr(mt_queries.C, "bitext", lambda *_: sents)
+    monkeypatch.setattr(mt_queries.mt, "phrase_table", lambda *_, **__: (None, None))
+    assert mt_queries.Setting(spark, "", "p").test.count() == 150
