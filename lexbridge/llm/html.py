@@ -23,7 +23,8 @@ from pyspark.sql import functions as F
 from lexbridge.storage import small_batches
 
 WINDOW, SURGE = 3, 86
-_RAW = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(script|style|noscript|template|svg|iframe|object|textarea|select|head|title)\b[^>]*>.*?(?:</\1\s*>|\Z)", re.S | re.I)
+_RAW = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(script|style|textarea|title)\b[^>]*(?<!/)>.*?(?:</\1\s*>|\Z)", re.S | re.I)
+_UNREAD = re.compile(r"<(noscript|template|svg|iframe|object|select)\b[^>]*(?<!/)>", re.I)
 _TAG = re.compile(r"<(/?)([a-zA-Z][\w:-]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*(?:>|\Z)|<(?=[a-zA-Z])[^<>]*\Z")
 _ATTR = re.compile(r"\b(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 _WORD = re.compile(r"[a-z]+")
@@ -39,9 +40,32 @@ def _marked(attributes: str) -> bool:
     return any(w in _MARKED for m in _ATTR.finditer(attributes) for w in _WORD.findall((m[2] or m[3] or m[4] or "").lower()))
 
 
+def _without_unread(page: str) -> str:
+    """``page`` without embedded elements; one that has no end tag ends where its parent ends."""
+    out, at = [], 0
+    while m := _UNREAD.search(page, at):
+        opened: list[str] = []
+        end = len(page)
+        for t in _TAG.finditer(page, m.end()):
+            name = (t[2] or "").lower()
+            if name and not t[1]:
+                opened.append(name)
+            elif name == m[1].lower():
+                end = t.end()
+                break
+            elif name and name not in opened:
+                end = t.start()
+                break
+            elif name:
+                del opened[len(opened) - 1 - opened[::-1].index(name) :]
+        out += [page[at : m.start()], " "]
+        at = end
+    return "".join(out) + page[at:]
+
+
 def lines_of(page: str) -> list[tuple[str, int, bool]]:
     """(text, characters of link text, whether inside a main element) of each block; boilerplate is blank lines."""
-    page = _RAW.sub(" ", page)
+    page = _without_unread(_RAW.sub(" ", page))
     out: list[tuple[str, int, bool]] = []
     stack: list[str] = []
     hidden = main = link = 0  # stack heights where boilerplate and the main element began; characters of links

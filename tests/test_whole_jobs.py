@@ -4,6 +4,7 @@ from types import SimpleNamespace
 
 from pyspark.sql import functions as F
 
+from lexbridge.llm.html import main_text
 from lexbridge.plans import mt_queries, word_queries
 
 
@@ -46,3 +47,10 @@ def test_the_whole_devtest_part_is_judged(spark, monkeypatch):
     monkeypatch.setattr(mt_queries.C, "bitext", lambda *_: sents)
     monkeypatch.setattr(mt_queries.mt, "phrase_table", lambda *_, **__: (None, None))
     assert mt_queries.Setting(spark, "", "p").test.count() == 150
+
+
+def test_pages_without_end_tags_keep_their_article():
+    article = "<article><p>one</p><p>two</p></article>"
+    for before in ("<head><title>t</title><body>", "<body><svg viewBox='0 0 1 1'/>", "<body><object data=x />", "<body><div><svg><path d=x></div>", "<body><p><select><option>a</p>"):
+        assert main_text(f"<html>{before}{article}") == "one\n\ntwo"
+    assert main_text(f"<body><svg/>{article}<svg><text>icon</text></svg>") == "one\n\ntwo"
