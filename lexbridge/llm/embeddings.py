@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lexbridge.llm.components import components
-from lexbridge.llm.simhash import Forest
+from lexbridge.llm.simhash import Roots
 from lexbridge.storage import Scratch
 
 

@@ -3,10 +3,10 @@
 Fingerprints: the majority of the bits of the XXH64 hashes of a text's word shingles.  Links: fingerprints with at most
 ``radius`` differing bits.  Distinct fingerprints are cut into ``radius + 2`` bit ranges; two fingerprints within the
 radius agree on at least two ranges, so every pair of ranges is a blocking key, and a pair of fingerprints is found in
-some block.  Within a block, fingerprints are transposed to 64 bit planes; for each fingerprint, the planes where others
-differ are summed by carry-save counters, 64 neighbours a machine word, and words whose neighbours have all exceeded the
-radius are abandoned.  A block gives a spanning forest of its links, never all pairs.  Blocks above ``most`` are cut
-again by ranges of their free bits, by the same argument, so no block is compared whole at quadratic cost.
+some block.  Blocks of all sizes lie side by side in bit planes, 64 fingerprints a machine word.  Planes are compared with
+themselves some places on, the distances of 64 pairs are summed by carry-save counters, and words whose pairs have all
+exceeded the radius are abandoned.  A block gives a spanning forest of its links, never all pairs.  Blocks above ``most``
+are cut again by ranges of their free bits, by the same argument, so no block is compared whole at quadratic cost.
 
 Equal texts share one fingerprint and are compared once.  Defined results: null text is an empty one; texts without
 words have fingerprint 0 and are linked like any other; rows with a null doc_id get a fingerprint and no component (and
@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lexbridge.llm.components import components
+from lexbridge.llm.skew import join_names
 from lexbridge.llm.tokens import release
 from lexbridge.storage import Scratch, small_batches
 
@@ -76,131 +77,127 @@ def _mask(bits: list[int]) -> int:
     return sum(1 << b for b in bits)
 
 
-def near(fps: np.ndarray, radius: int, clusters: bool = False):
-    """All pairs (i, j), i < j, of fingerprints within ``radius`` bits, by bit planes and carry-save counters.
+def bit_rows(fps: np.ndarray) -> np.ndarray:
+    """64-bit numbers as rows of single bits."""
+    return np.unpackbits(np.ascontiguousarray(fps, ">u8").view(np.uint8)).reshape(-1, 64)
 
-    ``fps`` holds 64-bit numbers, or rows of single bits for fingerprints of another length.  ``clusters`` asks for the
-    smallest connected row of each instead of pairs: a block of near copies has a pair for nearly every two of them.
+
+def near(bits: np.ndarray, size: np.ndarray, radius: float | np.ndarray, lanes: int = 1 << 14):
+    """Pairs (i, j), i < j, of the same block within the radius, some arrays at a time.
+
+    ``bits`` has a row of bits per fingerprint; ``size`` the lengths of blocks that lie one after another.  ``radius`` is
+    one number, or a number for each row: two rows' limit is then the mean of theirs, and pairs somewhat beyond it may
+    come too.  Bits are stored as planes, 64 fingerprints a machine word, blocks side by side whatever their sizes.  A
+    lane compares 64 fingerprints with those ``d`` places on; its distances are summed by carry-save counters, plane by
+    plane, and the lane is left as soon as all its pairs of one block exceed the radius.
     """
-    n = len(fps)
-    if n < 64:  # fewer than the lanes of one machine word
-        packed = fps[:, None] if fps.ndim == 1 else np.packbits(fps, axis=1).view(np.uint64)
-        i, j = np.triu_indices(n, 1)
-        close = np.bitwise_count(packed[i] ^ packed[j]).sum(axis=1) <= radius
-        return _smallest(n, i[close], j[close]) if clusters else (i[close], j[close])
+    n, depth = bits.shape
+    if n < 2:
+        return
     words = -(-n // 64)
-    bits = fps if fps.ndim == 2 else np.unpackbits(np.ascontiguousarray(fps, ">u8").view(np.uint8)).reshape(n, 64)
-    depth = bits.shape[1]
-    padded = np.zeros((depth, words * 64), np.uint8)
+    left = np.zeros(words * 64, np.int64)  # places that follow in the same block
+    left[:n] = np.repeat(np.cumsum(size), size) - np.arange(n) - 1
+    reach = left.reshape(words, 64).max(axis=1)
+    held = words + int(left.max()) // 64 + 2
+    half = np.zeros(held * 64)
+    half[:n] = np.asarray(radius) / 2
+    half = half.reshape(held, 64).max(axis=1)
+    padded = np.zeros((depth, held * 64), np.uint8)
     padded[:, :n] = bits.T
-    planes = np.packbits(padded, axis=1, bitorder="little").view("<u8").astype(np.uint64)  # plane, word
-    levels = int(radius + 1).bit_length()
-    full = ~np.uint64(0)
-    row, word = np.nonzero(np.arange(words)[None, :] >= (np.arange(n)[:, None] + 1) // 64)  # lanes of 64 comparisons each
-    count, gone = np.zeros((levels, len(row)), np.uint64), np.zeros(len(row), np.uint64)
-    flip = bits.astype(np.uint64) * full
-    for plane in range(depth):
-        carry = planes[plane, word] ^ flip[row, plane]
-        for level in range(levels):
-            count[level], carry = count[level] ^ carry, count[level] & carry
-        gone |= carry
-        if plane % 8 == 7:
-            gone |= _above(count, radius)
-            keep = gone != full
-            if not keep.all():
-                row, word, count, gone = row[keep], word[keep], count[:, keep], gone[keep]
-    close = np.unpackbits((~gone).astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-    if clusters:
-        return _clusters(n, words, row, word, close)
-    lane, bit = np.nonzero(close)
-    i, j = row[lane], word[lane] * 64 + bit
-    inside = (i < j) & (j < n)
-    return i[inside], j[inside]
-
-
-def _clusters(n: int, words: int, row: np.ndarray, word: np.ndarray, close: np.ndarray) -> np.ndarray:
-    """The smallest row connected with each row, from a byte per comparison and none per pair."""
-    linked = np.zeros((n, words, 64), np.uint8)
-    linked[row, word] = close
-    linked = np.triu(linked.reshape(n, -1)[:, :n], 1)
-    linked |= linked.T
-    root = np.full(n, -1, np.int64)
-    for first in range(n):
-        if root[first] < 0:
-            front = np.array([first])
-            while len(front):
-                root[front] = first
-                front = np.flatnonzero((linked[front].max(axis=0) > 0) & (root < 0))
-    return root
-
-
-def _smallest(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
-    """The smallest row connected with each of ``n`` rows by links (i, j)."""
-    label = np.arange(n)
-    while True:
-        low = np.minimum(label[i], label[j])
-        new = label.copy()
-        np.minimum.at(new, i, low)
-        np.minimum.at(new, j, low)
-        new = new[new]
-        if (new == label).all():
-            return label
-        label = new
-
-
-def _above(count: np.ndarray, radius: int) -> np.ndarray:
-    """Lanes whose counter exceeds ``radius``."""
+    planes = np.packbits(padded, axis=1, bitorder="little").view("<u8").astype(np.uint64)
+    levels, full = int(2 * half.max() + 1).bit_length(), ~np.uint64(0)
+    ends = np.cumsum(reach)
+    for first in range(0, int(ends[-1]), lanes):
+        number = np.arange(first, min(first + lanes, int(ends[-1])))
+        word = np.searchsorted(ends, number, "right")
+        shift = number - (ends - reach)[word] + 1
+        gone = ~_packed(left.reshape(words, 64)[word] >= shift[:, None])
+        far, low = word + shift // 64, (shift % 64).astype(np.uint64)
+        high, count = np.uint64(63) - low, np.zeros((levels, len(word)), np.uint64)
+        most = (half[word] + np.maximum(half[far], half[far + 1]) + 1e-9).astype(np.int64)
+        for plane in range(depth):
+            row = planes[plane]
+            carry = row[word] ^ (row[far] >> low | row[far + 1] << high << np.uint64(1))
+            for level in range(levels):
+                count[level], carry = count[level] ^ carry, count[level] & carry
+            gone |= carry
+            if plane % 8 == 7 or plane == depth - 1:
+                gone |= _above(count, most)
+                keep = gone != full
+                if not keep.all():
+                    word, shift, far, low, high, most, gone, count = (x[..., keep] for x in (word, shift, far, low, high, most, gone, count))
+                    if not len(word):
+                        break
+        if len(word):
+            lane, bit = np.nonzero(np.unpackbits((~gone).astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little"))
+            i = word[lane] * 64 + bit
+            yield i, i + shift[lane]
+
+
+def _packed(rows: np.ndarray) -> np.ndarray:
+    """Rows of 64 booleans as machine words."""
+    return np.packbits(rows, axis=1, bitorder="little").view("<u8").astype(np.uint64).ravel()
+
+
+class Roots:
+    """Connected rows by the smallest of each component, updated by arrays of links."""
+
+    def __init__(self, n: int):
+        self.of = np.arange(n)
+
+    def join(self, i: np.ndarray, j: np.ndarray) -> None:
+        while True:
+            a, b = self.of[i], self.of[j]
+            open_ = a != b
+            if not open_.any():
+                return
+            i, j, a, b = i[open_], j[open_], a[open_], b[open_]
+            np.minimum.at(self.of, np.maximum(a, b), np.minimum(a, b))
+            while not np.array_equal(deeper := self.of[self.of], self.of):
+                self.of = deeper
+
+
+def _above(count: np.ndarray, radius: np.ndarray) -> np.ndarray:
+    """Lanes whose counters exceed their ``radius``."""
     more, equal = np.zeros_like(count[0]), np.full_like(count[0], ~np.uint64(0))
     for level in range(len(count) - 1, -1, -1):
-        if radius >> level & 1:
-            equal &= count[level]
-        else:
-            more |= equal & count[level]
-            equal &= ~count[level]
+        one = -(radius >> level & 1).astype(np.int64)
+        one = one.view(np.uint64)  # all bits where the radius has this one
+        more |= equal & count[level] & ~one
+        equal &= ~(count[level] ^ one)
     return more
 
 
-class Forest:
-    def __init__(self, n: int):
-        self.up = list(range(n))
-
-    def find(self, i: int) -> int:
-        while self.up[i] != i:
-            self.up[i] = self.up[self.up[i]]
-            i = self.up[i]
-        return i
-
-    def join(self, i: int, j: int) -> None:
-        i, j = self.find(i), self.find(j)
-        if i != j:
-            self.up[max(i, j)] = min(i, j)
-
-
-def link_block(fps: np.ndarray, free: list[int], radius: int, most: int = 512) -> np.ndarray:
-    """For distinct fingerprints that may differ only in ``free`` bits: the first fingerprint's number of each one's cluster."""
-    forest = Forest(len(fps))
-
-    def go(at: np.ndarray, free: list[int]) -> None:
-        if len(at) < 2:
-            return
-        if len(at) <= most or len(free) <= radius + 1:
-            if len(free) <= radius:
-                for k in at[1:].tolist():
-                    forest.join(int(at[0]), k)
-                return
-            for i, j in enumerate(near(fps[at], radius, clusters=True).tolist()):
-                forest.join(int(at[i]), int(at[j]))
-            return
-        for part in ranges(free, radius + 1):
-            key = fps[at] & np.uint64(_mask(part))
-            order = np.argsort(key, kind="stable")
-            edge = np.flatnonzero(np.diff(key[order]))
-            for own in np.split(order, edge + 1):
-                if len(own) > 1:
-                    go(at[own], [b for b in free if b not in part])
-
-    go(np.arange(len(fps)), free)
-    return np.array([forest.find(i) for i in range(len(fps))], np.int64)
+def link_blocks(fps: np.ndarray, size: np.ndarray, free: list[list[int]], radius: int, most: int = 512) -> np.ndarray:
+    """For blocks of distinct fingerprints, one after another, that may differ only in their ``free`` bits: the number of
+    the first fingerprint of each one's cluster.  Blocks above ``most`` are cut by ranges of their free bits until all
+    are small, and blocks are compared side by side."""
+    roots = Roots(len(fps))
+    todo = [(np.arange(e - n, e), f) for e, n, f in zip(np.cumsum(size).tolist(), size.tolist(), free, strict=True) if n > 1]
+    small: list[np.ndarray] = []
+    while todo:
+        at, bits = todo.pop()
+        if len(bits) <= radius:
+            roots.join(np.repeat(at[0], len(at) - 1), at[1:])
+        elif len(at) <= most or len(bits) <= radius + 1:
+            small.append(at)
+        else:
+            for part in ranges(bits, radius + 1):
+                key = fps[at] & np.uint64(_mask(part))
+                order = np.argsort(key, kind="stable")
+                for own in np.split(order, np.flatnonzero(np.diff(key[order])) + 1):
+                    if len(own) > 1:
+                        todo.append((at[own], [b for b in bits if b not in part]))
+    some, held = [], 0
+    for k, at in enumerate(small):
+        some.append(at)
+        held += len(at)
+        if held >= 1 << 16 or k == len(small) - 1:
+            rows = np.concatenate(some)
+            for i, j in near(bit_rows(fps[rows]), np.array([len(x) for x in some]), radius):
+                roots.join(rows[i], rows[j])
+            some, held = [], 0
+    return roots.of
 
 
 def links(fps: DataFrame, radius: int = 2) -> DataFrame:
@@ -209,37 +206,21 @@ def links(fps: DataFrame, radius: int = 2) -> DataFrame:
     keys = [_mask(a + b) for a, b in combinations(parts, 2)]
     signed = lambda m: m - (1 << 64) if m >> 63 else m
     blocks = F.explode(F.array(*[F.struct(F.lit(i).alias("t"), F.col("fp").bitwiseAND(F.lit(signed(m)).cast("long")).alias("key")) for i, m in enumerate(keys)]))
-    dealt = fps.select("fp").distinct().select("fp", blocks.alias("_b")).select("fp", "_b.t", "_b.key").repartition("t", "key").sortWithinPartitions("t", "key", "fp")
-    every = set(range(64))
+    dealt = fps.select("fp").distinct().select("fp", blocks.alias("_b")).select("_b.t", "_b.key", "fp").repartition("t", "key").sortWithinPartitions("t", "key", "fp")
+    free = [[b for b in range(64) if not m >> b & 1] for m in keys]
 
     def compare(batches):
-        def close(held):
-            t, fp = held[0], np.unique(np.concatenate(held[2]))
-            if len(fp) < 2:
-                return None
-            free = sorted(b for b in every if not keys[t] >> b & 1)
-            unsigned = fp.view(np.uint64)
-            root = link_block(unsigned, free, radius)
-            return fp[root != np.arange(len(fp))], fp[root[root != np.arange(len(fp))]]
-
-        held = None
-        for batch in batches:
-            fp, t, key = (batch.column(k).to_numpy(zero_copy_only=False) for k in range(3))
-            if not len(fp):
+        for t, key, fp in _whole_blocks(batches, 2):
+            start = np.flatnonzero(np.concatenate([[True], (t[1:] != t[:-1]) | (key[1:] != key[:-1])]))
+            size = np.diff(start, append=len(fp))
+            many = np.repeat(size, size) > 1
+            if not many.any():
                 continue
-            cut = np.flatnonzero((np.diff(t) != 0) | (np.diff(key) != 0)) + 1
-            out = []
-            for a, b in zip(np.concatenate([[0], cut]).tolist(), np.concatenate([cut, [len(fp)]]).tolist(), strict=True):
-                if held and (held[0], held[1]) == (t[a], key[a]):
-                    held[2].append(fp[a:b])
-                    continue
-                if held and (made := close(held)) is not None:
-                    out.append(made)
-                held = (t[a], key[a], [fp[a:b]])
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([x[k] for x in out])) for k in (0, 1)], ["a", "b"])
-        if held and (made := close(held)) is not None:
-            yield pa.RecordBatch.from_arrays([pa.array(made[0]), pa.array(made[1])], ["a", "b"])
+            own, start, size = fp[many], start[size > 1], size[size > 1]
+            root = link_blocks(own.view(np.uint64), size, [free[x] for x in t[start].tolist()], radius)
+            linked = np.flatnonzero(root != np.arange(len(own)))
+            if len(linked):
+                yield pa.RecordBatch.from_arrays([pa.array(own[linked]), pa.array(own[root[linked]])], ["a", "b"])
 
     return dealt.mapInArrow(compare, "a long, b long")
 
@@ -275,49 +256,46 @@ def _sketch(hashes: np.ndarray) -> np.ndarray:
     return np.packbits((np.bincount((hashes & np.uint64(511)).astype(np.int64), minlength=512) & 1).astype(np.uint8)).view(np.int64)
 
 
-def _whole_blocks(batches, least: int = 50_000):
-    """Columns of whole runs of the first column's values, as numpy arrays."""
+def _simhash(hashes: np.ndarray) -> int:
+    """The majority of the bits of a set of hashes, as a signed number; 0 for an empty set."""
+    return int.from_bytes(_majority(hashes.astype(">u8").view(np.uint8).reshape(-1, 8)), "big", signed=True) if len(hashes) else 0
+
+
+def _whole_blocks(batches, keys: int = 1, least: int = 50_000):
+    """Columns of whole runs of the first ``keys`` columns' values, as numpy arrays."""
     held = None
     for batch in batches:
         now = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(batch.num_columns)]
         held = now if held is None else [np.concatenate(x) for x in zip(held, now, strict=True)]
-        if len(held[0]) > least and held[0][0] != held[0][-1]:
-            last = int(np.flatnonzero(held[0] != held[0][-1])[-1]) + 1  # the last block may go on in the next batch
-            yield [x[:last] for x in held]
-            held = [x[last:] for x in held]
+        if len(held[0]) > least:
+            other = np.zeros(len(held[0]), bool)
+            for column in held[:keys]:
+                other |= column != column[-1]
+            if other.any():
+                last = int(np.flatnonzero(other)[-1]) + 1  # the last block may go on in the next batch
+                yield [x[:last] for x in held]
+                held = [x[last:] for x in held]
     if held is not None and len(held[0]):
         yield held
 
 
-def _pairs_in(size: np.ndarray, cells: int = 1 << 18):
-    """Row numbers (i, j), i < j, of all pairs within blocks of ``size`` rows one after another, about ``cells`` at a time."""
-    start = np.cumsum(size) - size
-    for n in np.unique(size[size > 1]).tolist():
-        at = start[size == n]
-        if n * (n - 1) // 2 <= cells:
-            i, j = np.triu_indices(n, 1)
-            step = max(1, cells // len(i))
-            for k in range(0, len(at), step):
-                yield (at[k : k + step, None] + i).ravel(), (at[k : k + step, None] + j).ravel()
-            continue
-        step = max(1, cells // n)
-        for first in at.tolist():
-            for k in range(0, n, step):
-                i, j = np.nonzero(np.arange(k, min(k + step, n))[:, None] < np.arange(n)[None])
-                yield first + k + i, first + j
-
-
-def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, radius: int = 3) -> DataFrame:
     """(doc_id, component_id) of every row: components of all links between texts whose sets of word shingles have a
     Jaccard similarity of ``similarity`` or more.  No link is missed and none is made below it.
 
-    Shingles have one order for all texts, rare ones first.  Of two similar texts of n and m shingles, the first n -
-    ceil(similarity * n) + 1 and the first m - ceil(similarity * m) + 1 have one in common, so these are the blocking
-    keys.  A pair stays a candidate while the lengths, the places of the common shingle and 512-bit parity sketches
-    leave room for enough common shingles; all three only rule out pairs that cannot be similar.  Candidates are then
-    compared by their shingles.  The first candidates are each member and the first of its block with about its length;
-    they connect large families, whose other pairs are then not compared.  The order comes from counts in a sample of
-    the texts, which bears on speed only.  Any order gives the same groups.
+    Candidates come in three rounds, and every candidate is compared by all its shingles before it is a link.
+
+    1. SimHash: texts of one fingerprint over their shingles, and fingerprints within ``radius`` bits, found as in
+       ``links``.  This connects the near copies.
+    2. SimHash at any useful radius misses some texts that are 0.8 alike, so blocks follow that miss none.  Shingles
+       have one order for all texts, rare ones first.  Of two similar texts of n and m shingles, the first n -
+       ceil(similarity * n) + 1 and the first m - ceil(similarity * m) + 1 have one in common; these are the keys.  Each
+       member of a block that still holds several components is a candidate with the first of about its length.
+    3. In blocks that even then hold several components, members of different ones are compared bit-sliced on 512-bit
+       parity sketches, whose distance is at most the number of different shingles.  A pair stays a candidate while
+       distance, lengths and the places of the common shingle leave room for enough common shingles.
+
+    The order comes from counts in a sample of the texts, which bears on speed only.  Any order gives the same groups.
     """
     scratch = Scratch(docs.sparkSession, "similar")
     need = similarity / (1 + similarity)
@@ -345,33 +323,18 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
                     at = np.minimum(np.searchsorted(known, h), len(known) - 1)
                     order = h[np.lexsort((h, np.where(known[at] == h, often[at], 0)))]
                 keys = order[: len(h) - int(np.ceil(similarity * len(h) - 1e-9)) + 1] if len(h) else h
-                rows.append((_node(h), len(h), keys, _sketch(h)))
+                rows.append((_node(h), len(h), keys, _sketch(h), _simhash(h)))
             size = np.cumsum([0] + [len(r[2]) for r in rows])
             keys = pa.ListArray.from_arrays(pa.array(size, pa.int32()), _signed(np.concatenate([np.zeros(0, np.uint64), *[r[2] for r in rows]])))
             sketch = np.array([r[3] for r in rows], np.int64).reshape(-1, 8)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), keys, *[pa.array(sketch[:, k].copy()) for k in range(8)]], ["doc_id", "node", "n", "keys", *SKETCH])
+            node, n, fp = (pa.array([r[k] for r in rows], pa.int64()) for k in (0, 1, 4))
+            yield pa.RecordBatch.from_arrays([batch.column(0), node, n, fp, keys, *[pa.array(sketch[:, k].copy()) for k in range(8)]], ["doc_id", "node", "n", "fp", "keys", *SKETCH])
         release()
 
     sketch_type = ", ".join(f"{c} long" for c in SKETCH)
-    table = scratch.table(some.mapInArrow(read, f"doc_id long, node long, n long, keys array<long>, {sketch_type}"), "texts")
+    table = scratch.table(some.mapInArrow(read, f"doc_id long, node long, n long, fp long, keys array<long>, {sketch_type}"), "texts")
     named = table.where("doc_id is not null")
-    nodes = scratch.table(named.groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), F.first("keys").alias("keys"), *[F.first(c).alias(c) for c in SKETCH]), "nodes")
-
-    def members(batches):
-        """Blocks of two nodes or more; ``star`` is the first of about a member's length."""
-        for key, n, pos, node in _whole_blocks(batches):
-            start = np.flatnonzero(np.diff(key, prepend=key[0] - 1 if key[0] > 0 else key[0] + 1))
-            size = np.repeat(np.diff(start, append=len(key)), np.diff(start, append=len(key)))
-            kind = np.floor(np.log(n) / np.log(1.1)).astype(np.int64)
-            new = np.concatenate([[True], (key[1:] != key[:-1]) | (kind[1:] != kind[:-1])])
-            star = node[np.flatnonzero(new)[np.cumsum(new) - 1]]
-            own = size > 1
-            if own.any():
-                yield pa.RecordBatch.from_arrays([pa.array(x[own], pa.int64()) for x in (key, n, pos, node, star)], ["key", "n", "pos", "node", "star"])
-        release()
-
-    dealt = nodes.select("node", "n", F.posexplode("keys").alias("pos", "key")).select("key", "n", F.col("pos").cast("long").alias("pos"), "node").repartition("key").sortWithinPartitions("key", "n", "node")
-    blocks = scratch.table(dealt.mapInArrow(members, "key long, n long, pos long, node long, star long"), "blocks")
+    nodes = scratch.table(named.groupBy("node").agg(F.min("doc_id").alias("doc_id"), *[F.first(c).alias(c) for c in ("n", "fp", "keys", *SKETCH)]), "nodes")
 
     def hashes(batches):
         for batch in batches:
@@ -387,7 +350,8 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
         side = lambda x: nodes.select(F.col("node").alias(x), F.col("n").alias(f"n{x}"), *[F.col(c).alias(f"{c}{x}") for c in SKETCH])
         apart = sum((F.bit_count(F.col(f"{c}a").bitwiseXOR(F.col(f"{c}b"))) for c in SKETCH), F.lit(0))
         room = (F.col("na") + F.col("nb") - apart) / 2 >= need * (F.col("na") + F.col("nb")) - 1e-6
-        left = scratch.table(pairs.distinct().join(side("a"), "a").join(side("b"), "b").where(room).select("a", "b", "na", "nb"), f"pairs{turn}")
+        ordered = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        left = scratch.table(ordered.join(side("a"), "a").join(side("b"), "b").where(room).select("a", "b", "na", "nb"), f"pairs{turn}")
         wanted = left.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "doc_id"), "node")
         sets = scratch.table(some.join(wanted, "doc_id").select("node", "text").mapInArrow(hashes, "node long, h array<long>").dropDuplicates(["node"]), f"sets{turn}")
         both = left.join(sets.select(F.col("node").alias("a"), F.col("h").alias("x")), "a").join(sets.select(F.col("node").alias("b"), F.col("h").alias("y")), "b")
@@ -396,16 +360,40 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
         scratch.drop(f"sets{turn}", f"pairs{turn}")
         return found
 
-    ordered = lambda x, y: (F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
-    first = similar(blocks.where("node <> star").select(*ordered("node", "star")), 1)
+    heads = scratch.table(nodes.groupBy("fp").agg(F.min("node").alias("head")), "heads")
+    alike = join_names(nodes.select("fp", "node"), heads, ["fp"]).where("node <> head").select(F.col("node").alias("a"), F.col("head").alias("b"))
+    close = scratch.table(links(heads, radius), "close")
+    side = lambda x: heads.select(F.col("fp").alias(x), F.col("head").alias(f"h{x}"))
+    close = close.join(side("a"), "a").join(side("b"), "b").select(F.col("ha").alias("a"), F.col("hb").alias("b"))
+    copies = similar(alike.unionByName(close), 0)
+    grouped = scratch.table(components(copies, Scratch(spark, "copies")), "copies")
+    keyed = nodes.select("node", "n", "keys").join(grouped, "node", "left").select("node", "n", F.coalesce("component", "node").alias("comp"), F.posexplode("keys").alias("pos", "key"))
+    dealt = keyed.select("key", "n", F.col("pos").cast("long").alias("pos"), "node", "comp").repartition("key").sortWithinPartitions("key", "n", "node")
+
+    def members(batches):
+        """Blocks of several components; ``star`` is the first member of about a member's length."""
+        for key, n, pos, node, comp in _whole_blocks(batches):
+            start = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+            mixed = np.repeat(np.minimum.reduceat(comp, start) != np.maximum.reduceat(comp, start), np.diff(start, append=len(key)))
+            kind = np.floor(np.log(n) / np.log(1.1)).astype(np.int64)
+            new = np.concatenate([[True], (key[1:] != key[:-1]) | (kind[1:] != kind[:-1])])
+            star = np.flatnonzero(new)[np.cumsum(new) - 1]
+            star = np.where(comp[star] == comp, node, node[star])  # a member of its star's component is no candidate
+            if mixed.any():
+                yield pa.RecordBatch.from_arrays([pa.array(x[mixed], pa.int64()) for x in (key, n, pos, node, star)], ["key", "n", "pos", "node", "star"])
+        release()
+
+    blocks = scratch.table(dealt.mapInArrow(members, "key long, n long, pos long, node long, star long"), "blocks")
+    first = copies.unionByName(similar(blocks.where("node <> star").select(F.col("node").alias("a"), F.col("star").alias("b")), 1))
     grouped = scratch.table(components(first, Scratch(spark, "stars")), "stars")
 
     def rest(batches):
         """Candidates of a block that no link connects yet and that the filters leave."""
         for key, n, pos, node, star, comp, *sketch in _whole_blocks(batches):
-            start = np.flatnonzero(np.diff(key, prepend=key[0] - 1 if key[0] > 0 else key[0] + 1))
-            bits = np.stack(sketch, axis=1).view(np.uint64)
-            for i, j in _pairs_in(np.diff(start, append=len(key))):
+            size = np.diff(np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])), append=len(key))
+            words = np.stack(sketch, axis=1)
+            bits = words.view(np.uint64)
+            for i, j in near(np.unpackbits(words.view(np.uint8), axis=1), size, (1 - 2 * need) * 2 * n + 1e-6):
                 total = need * (n[i] + n[j]) - 1e-6
                 keep = (comp[i] != comp[j]) & (node[i] != star[j]) & (node[j] != star[i]) & (np.minimum(n[i] - pos[i], n[j] - pos[j]) >= total)
                 i, j, total = i[keep], j[keep], total[keep]
@@ -418,19 +406,21 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
     placed = blocks.join(grouped, "node", "left").withColumn("comp", F.coalesce("component", "node"))
     mixed = placed.groupBy("key").agg(F.min("comp").alias("_a"), F.max("comp").alias("_b")).where("_a <> _b").select("key")
     open_ = placed.join(mixed, "key", "left_semi").join(nodes.select("node", *SKETCH), "node").select("key", "n", "pos", "node", "star", "comp", *SKETCH)
-    second = similar(open_.repartition("key").sortWithinPartitions("key").mapInArrow(rest, "a long, b long"), 2)
-    linked = components(first.unionByName(second), scratch).withColumnRenamed("component", "_c")
-    inside = nodes.select("node", "doc_id").join(linked, "node", "left").withColumn("_c", F.coalesce("_c", "node"))
-    names = inside.join(inside.groupBy("_c").agg(F.min("doc_id").alias("component_id")), "_c").select("node", "component_id")
-    return table.select("doc_id", "node").join(names, "node", "left").select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+    second = similar(open_.repartition("key").sortWithinPartitions("key", "n", "node").mapInArrow(rest, "a long, b long"), 2)
+    linked = scratch.table(components(first.unionByName(second), scratch).withColumnRenamed("component", "_c"), "linked")
+    lowest = linked.join(nodes.select("node", "doc_id"), "node").groupBy("_c").agg(F.min("doc_id").alias("lowest"))
+    lowest = scratch.table(join_names(linked, lowest, ["_c"]).select("node", "lowest"), "lowest")
+    names = nodes.select("node", "doc_id").join(lowest, "node", "left").select("node", F.coalesce("lowest", "doc_id").alias("component_id"))
+    return join_names(table.select("doc_id", "node"), names, ["node"]).select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 2) -> DataFrame:
     """(doc_id, fp, component_id) of every row; a component is named by its smallest doc_id."""
     scratch = Scratch(docs.sparkSession, "simhash")
     table = scratch.table(fingerprints(docs, shingle), "fps")
-    named = table.where("doc_id is not null")
-    linked = components(links(named, radius), scratch).select(F.col("node").alias("fp"), F.col("component").alias("_c"))
-    grouped = table.join(linked, "fp", "left").withColumn("_c", F.coalesce("_c", "fp"))
-    first = grouped.groupBy("_c").agg(F.min("doc_id").alias("component_id"))
-    return grouped.join(first, "_c").select("doc_id", "fp", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+    classes = scratch.table(table.where("doc_id is not null").groupBy("fp").agg(F.min("doc_id").alias("first")), "classes")
+    linked = scratch.table(components(links(classes, radius), scratch).withColumnRenamed("component", "_c"), "linked")
+    named = linked.withColumnRenamed("node", "fp").join(classes, "fp").groupBy("_c").agg(F.min("first").alias("lowest"))
+    lowest = scratch.table(join_names(linked, named, ["_c"]).select(F.col("node").alias("fp"), "lowest"), "lowest")
+    names = classes.join(lowest, "fp", "left").select("fp", F.coalesce("lowest", "first").alias("component_id"))
+    return join_names(table, names, ["fp"]).select("doc_id", "fp", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))

@@ -244,10 +244,41 @@ def test_bit_sliced_links_in_cut_blocks(most):
             fps.add(b)
     fps = np.array(sorted(fps), np.uint64)
     apart = np.bitwise_count(fps[:, None] ^ fps[None])
-    i, j = simhash.near(fps, 2)
-    assert set(zip(i.tolist(), j.tolist(), strict=True)) == {(a, b) for a, b in np.argwhere(apart <= 2).tolist() if a < b}
-    want = groups([(a, b) for a, b in np.argwhere(apart <= 2).tolist()], range(len(fps)))
-    assert simhash.link_block(fps, list(range(64)), 2, most).tolist() == [want[k] for k in range(len(fps))]
+    close = {(a, b) for a, b in np.argwhere(apart <= 2).tolist() if a < b}
+    for size in ([len(fps)], [1, 2, 3, 1, 70, 64, len(fps) - 141]):
+        block = np.repeat(np.arange(len(size)), size)
+        got = [x for i, j in simhash.near(simhash.bit_rows(fps), np.array(size), 2, 1000) for x in zip(i.tolist(), j.tolist(), strict=True)]
+        assert sorted(got) == sorted((a, b) for a, b in close if block[a] == block[b])
+    want = groups(close, range(len(fps)))
+    assert simhash.link_blocks(fps, np.array([len(fps)]), [list(range(64))], 2, most).tolist() == [want[k] for k in range(len(fps))]
+
+
+def test_bit_planes_with_a_radius_for_each_row():
+    rng = np.random.default_rng(8)
+    bits = rng.integers(0, 2, (150, 512)).astype(np.uint8)
+    bits[75:] = bits[:75] ^ (rng.random((75, 512)) < 0.05)
+    radius = rng.integers(10, 40, 150).astype(float)
+    got = {x for i, j in simhash.near(bits, np.array([150]), radius) for x in zip(i.tolist(), j.tolist(), strict=True)}
+    apart = (bits[:, None] != bits[None]).sum(axis=2)
+    assert got >= {(i, j) for i in range(150) for j in range(i + 1, 150) if apart[i, j] <= (radius[i] + radius[j]) / 2}
+    assert all(apart[i, j] <= 40 for i, j in got)
+
+
+def test_no_block_is_compared_without_bit_planes(spark, monkeypatch):
+    """Small blocks too go through the carry-save counters."""
+    calls, real = [], simhash.near
+    monkeypatch.setattr(simhash, "near", lambda *a, **k: calls.append(len(a[0])) or real(*a, **k))
+    fps = np.array([1, 3, 1 << 40, 1 << 41], np.uint64)
+    assert simhash.link_blocks(fps, np.array([2, 2]), [list(range(64))] * 2, 2).tolist() == [0, 0, 2, 2] and calls == [4]
+
+
+def test_hot_keys_are_joined_apart(spark):
+    from lexbridge.llm.skew import join_names
+
+    rows = spark.createDataFrame([(i, 0 if i % 3 else i) for i in range(9000)] + [(-1, None)], "id long, k long")
+    names = spark.createDataFrame([(i, str(i)) for i in range(0, 8000, 2)], "k long, name string")
+    want = {(r["id"], str(r["k"]) if r["k"] is not None and r["k"] % 2 == 0 and r["k"] < 8000 else None) for r in rows.collect()}
+    assert {tuple(r) for r in join_names(rows, names, ["k"]).select("id", "name").collect()} == want
 
 
 def test_wide_groups_find_similar_texts(spark):
