@@ -3,7 +3,8 @@
 A rotation is three rounds of random signs and a Walsh-Hadamard transform.  A hash is the largest coordinate of the
 rotated vector with its sign; a table combines ``hashes`` of them.  Every vector enters the buckets of all combinations
 of its ``probes`` largest coordinates, so two vectors meet if one of these agrees.  Pairs that meet in a bucket of equal
-label are compared by cosine in double precision; only pairs at or above the threshold are links.
+label are compared by cosine in double precision; only pairs at or above the threshold are links.  A bucket's unrelated
+pairs grow with the square of the collection: beyond some 10 million vectors a label take three hashes and more tables.
 
 Equal vectors of a label are one class with a weight, compared once.  A pair of classes may meet in many buckets and is
 counted in the first that both share, so links are counted without listing pairs; a bucket gives counts and a spanning
@@ -24,6 +25,8 @@ from pyspark.sql import functions as F
 
 from lexbridge.llm.components import components
 from lexbridge.llm.simhash import Roots
+from lexbridge.llm.skew import join_names
+from lexbridge.llm.tokens import release
 from lexbridge.storage import Scratch
 
 
@@ -44,36 +47,65 @@ class CrossPolytope:
         self.width = 1 << max(0, (dim - 1).bit_length())
         self.signs = np.random.default_rng(seed).choice([-1.0, 1.0], (tables, hashes, 3, self.width))
 
-    def codes(self, vectors: np.ndarray) -> np.ndarray:
-        """(n, tables * probes ** hashes) bucket numbers; those of a table are distinct from those of any other."""
+    def tops(self, vectors: np.ndarray) -> np.ndarray:
+        """(n, tables, hashes, probes): the largest coordinates of each rotation, with their signs, as numbers."""
         padded = np.zeros((len(vectors), self.width))
         padded[:, : self.dim] = vectors
-        out = []
+        out = np.empty((len(vectors), self.tables, self.hashes, self.probes), np.int32)
         for t in range(self.tables):
-            tops = []
             for h in range(self.hashes):
                 y = padded
                 for r in range(3):
                     y = hadamard(y * self.signs[t, h, r])
                 size = np.abs(y)
                 top = np.argpartition(-size, self.probes - 1, axis=1)[:, : self.probes] if self.probes < self.width else np.tile(np.arange(self.width), (len(y), 1))
-                tops.append(top * 2 + (np.take_along_axis(y, top, 1) < 0))
+                out[:, t, h] = top * 2 + (np.take_along_axis(y, top, 1) < 0)
+        return out
+
+    def codes(self, tops: np.ndarray) -> np.ndarray:
+        """(n, tables * probes ** hashes) bucket numbers; those of a table are distinct from those of any other."""
+        out = []
+        for t in range(self.tables):
             for pick in product(range(self.probes), repeat=self.hashes):
-                code = np.full(len(vectors), t, np.int64)
+                code = np.full(len(tops), t, np.int64)
                 for h, p in enumerate(pick):
-                    code = code * (2 * self.width) + tops[h][:, p]
+                    code = code * (2 * self.width) + tops[:, t, h, p]
                 out.append(code)
         return np.stack(out, axis=1)
 
 
+def first_meeting(a: np.ndarray, b: np.ndarray, code: np.ndarray, base: int) -> np.ndarray:
+    """Whether ``code`` is the smallest bucket number that rows of ``a`` and ``b`` (from ``tops``) share.
+
+    No earlier table may hold a value of every hash in common, and in the table of ``code`` no hash may have a smaller
+    common value: numbers of a table are ordered by its first hash, then the next.
+    """
+    hashes, out = a.shape[2], np.ones(len(a), bool)
+    own = code.copy()
+    value = np.empty((len(code), hashes), np.int64)
+    for h in range(hashes - 1, -1, -1):
+        own, value[:, h] = np.divmod(own, base)
+    for t in range(a.shape[1]):
+        same = a[:, t, :, :, None] == b[:, t, :, None, :]
+        here = own == t
+        out &= ~((own > t) & same.any(axis=(2, 3)).all(axis=1))
+        smaller = (same & (a[:, t, :, :, None] < value[:, :, None, None])).any(axis=(1, 2, 3))
+        out &= ~(here & smaller)
+    return out
+
+
 def _prepared(rows: DataFrame, id_column: str, vector: str, label: str) -> DataFrame:
-    """(id, label, dim, h1, h2, vec): usable vectors as float64 bytes with a 128-bit hash; others have a null vec."""
+    """(id, label, dim, h1, h2, vec): usable vectors as bytes with a 128-bit hash; others have a null vec.
+
+    Columns of floats stay float32, which is exact and half the size; all others are float64.
+    """
+    kind = np.float32 if dict(rows.dtypes)[vector] == "array<float>" else np.float64
 
     def read(batches):
         for batch in batches:
             one, two, dims, raw = [], [], [], []
             for v, y, i in zip(batch.column(2), batch.column(1), batch.column(0), strict=True):
-                v = v.values.to_numpy(zero_copy_only=False).astype(np.float64) + 0.0 if v.is_valid and v.values.null_count == 0 and y.is_valid and i.is_valid else None
+                v = v.values.to_numpy(zero_copy_only=False).astype(kind) + kind(0) if v.is_valid and v.values.null_count == 0 and y.is_valid and i.is_valid else None
                 ok = v is not None and len(v) > 0 and bool(np.isfinite(v).all()) and bool(v.any())
                 h = xxhash.xxh3_128_intdigest(v.tobytes()) if ok else 0
                 one.append(h >> 64)
@@ -83,12 +115,12 @@ def _prepared(rows: DataFrame, id_column: str, vector: str, label: str) -> DataF
             signed = [pa.array(np.array(x, np.uint64).view(np.int64)) for x in (one, two)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(dims, pa.int32()), *signed, pa.array(raw, pa.binary())], ["id", "label", "dim", "h1", "h2", "vec"])
 
-    some = rows.select(F.col(id_column).cast("long").alias("id"), F.col(label).cast("long").alias("label"), F.col(vector).cast("array<double>").alias("v"))
+    some = rows.select(F.col(id_column).cast("long").alias("id"), F.col(label).cast("long").alias("label"), F.col(vector).cast("array<float>" if kind is np.float32 else "array<double>").alias("v"))
     return some.mapInArrow(read, "id long, label long, dim int, h1 long, h2 long, vec binary")
 
 
 def _hashed(classes: DataFrame, tables: int, hashes: int, probes: int) -> DataFrame:
-    """A row (label, dim, code, cid, n, vec, codes) per class and bucket."""
+    """``classes`` (label, dim, cid, n, vec) with tops, as bytes, and the array of bucket numbers."""
 
     def read(batches):
         made: dict[int, CrossPolytope] = {}
@@ -97,93 +129,126 @@ def _hashed(classes: DataFrame, tables: int, hashes: int, probes: int) -> DataFr
             for dim in np.unique(dims).tolist():
                 own = np.flatnonzero(dims == dim)
                 part = batch.take(pa.array(own))
-                raw = np.frombuffer(b"".join(part.column(4).to_pylist()), np.float64).reshape(-1, dim)
+                raw = _matrix(part.column(4), dim)
                 unit = raw / np.linalg.norm(raw / np.abs(raw).max(axis=1, keepdims=True), axis=1, keepdims=True) / np.abs(raw).max(axis=1, keepdims=True)
                 lsh = made.setdefault(dim, CrossPolytope(dim, tables, hashes, probes))
                 for a in range(0, len(own), 2048):
-                    codes = lsh.codes(unit[a : a + 2048])
-                    some = part.slice(a, 2048)
-                    k = codes.shape[1]
-                    at = pa.array(np.repeat(np.arange(len(codes)), k))
-                    sets = pa.array([np.sort(c).astype("<i8").tobytes() for c in codes], pa.binary())
-                    yield pa.RecordBatch.from_arrays([some.column(0).take(at), some.column(1).take(at), pa.array(codes.reshape(-1)), some.column(2).take(at), some.column(3).take(at), some.column(4).take(at), sets.take(at)], ["label", "dim", "code", "cid", "n", "vec", "codes"])
-
-    return classes.select("label", "dim", "cid", "n", "vec").mapInArrow(read, "label long, dim int, code long, cid long, n long, vec binary, codes binary")
-
-
-def _first_common(a: np.ndarray, b: np.ndarray, code: int) -> np.ndarray:
-    """Whether ``code`` is the smallest number that both rows hold."""
-    out = np.ones(len(a), bool)
-    for k in range(a.shape[1]):
-        earlier = out & (a[:, k] < code)
-        if not earlier.any():
-            break
-        at = np.flatnonzero(earlier)
-        out[at] = ~(b[at] == a[at, k : k + 1]).any(axis=1)
-    return out
-
-
-def compare_bucket(code: int, cid: np.ndarray, weight: np.ndarray, vectors: np.ndarray, codes: np.ndarray, threshold: float, block: int = 512) -> tuple[np.ndarray, np.ndarray]:
-    """For each class of a bucket: its root in the bucket's forest, and the vectors first met here that it links with."""
-    norm = np.sqrt((vectors**2).sum(axis=1))
-    n, forest, found = len(cid), Forest(len(cid)), np.zeros(len(cid), np.int64)
-    for a in range(0, n, block):
-        for b in range(a, n, block):
-            dot = vectors[a : a + block] @ vectors[b : b + block].T
-            i, j = np.nonzero(dot / (norm[a : a + block, None] * norm[None, b : b + block]) >= threshold)
-            i, j = i + a, j + b
-            i, j = i[i < j], j[i < j]
-            own = _first_common(codes[i], codes[j], code)
-            np.add.at(found, i[own], weight[j[own]])
-            np.add.at(found, j[own], weight[i[own]])
-            for x, y in zip(i.tolist(), j.tolist(), strict=True):
-                forest.join(x, y)
-    return cid[[forest.find(k) for k in range(n)]], found
-
-
-def near_vectors(rows: DataFrame, threshold: float = 0.93, tables: int = 6, hashes: int = 2, probes: int = 2, id_column: str = "vec_id", vector: str = "embedding", label: str = "label") -> DataFrame:
-    """(vec_id, n_links, component_id, kept) of every row."""
+                    tops = lsh.tops(unit[a : a + 2048])
+                    codes = lsh.codes(tops)
+                    lists = pa.ListArray.from_arrays(pa.array(np.arange(len(codes) + 1) * codes.shape[1], pa.int32()), pa.array(codes.reshape(-1)))
+                    held = pa.array([t.astype("<i2").tobytes() if lsh.width < 1 << 14 else t.astype("<i4").tobytes() for t in tops], pa.binary())
+                    yield pa.RecordBatch.from_arrays([*part.slice(a, 2048).columns, held, lists], ["label", "dim", "cid", "n", "vec", "tops", "codes"])
+
+    return classes.select("label", "dim", "cid", "n", "vec").mapInArrow(read, "label long, dim int, cid long, n long, vec binary, tops binary, codes array<long>")
+
+
+def _matrix(raw: pa.Array, dim: int) -> np.ndarray:
+    """Vectors stored as float32 or float64 bytes, as rows of double precision."""
+    data = b"".join(raw.to_pylist())
+    return np.frombuffer(data, np.float32 if len(data) == 4 * dim * len(raw) else np.float64).reshape(-1, dim).astype(np.float64)
+
+
+def _near_in(vectors: np.ndarray, size: np.ndarray, second: np.ndarray, threshold: float, cells: int = 1 << 20):
+    """Row numbers (i, j), i < j, of pairs of a block at or above ``threshold``; blocks lie one after another.
+
+    ``second`` marks rows of a block's second side; a block with such rows compares the sides, not the rows of one.
+    """
+    unit = vectors / np.abs(vectors).max(axis=1, keepdims=True)
+    norm = np.sqrt((unit**2).sum(axis=1))
+    start = np.cumsum(size) - size
+    crossed = np.logical_or.reduceat(second, start)
+    for n in np.unique(size[size > 1]).tolist():
+        for cross in (False, True):
+            at = start[(size == n) & (crossed == cross)]
+            step = max(1, cells // (n * n))
+            for k in range(0, len(at), step):
+                some = at[k : k + step]
+                for r in range(0, n, max(1, cells // n)) if n * n > cells else (0,):
+                    end = min(n, r + max(1, cells // n)) if n * n > cells else n
+                    rows, cols = some[:, None] + np.arange(r, end), some[:, None] + np.arange(n)
+                    dot = np.matmul(unit[rows], unit[cols].transpose(0, 2, 1)) / (norm[rows][:, :, None] * norm[cols][:, None, :])
+                    block, i, j = np.nonzero(dot >= threshold)
+                    i, j = rows[block, i], cols[block, j]
+                    keep = i < j
+                    if cross:
+                        keep &= second[i] != second[j]
+                    yield i[keep], j[keep]
+
+
+def near_vectors(rows: DataFrame, threshold: float = 0.93, tables: int = 6, hashes: int = 2, probes: int = 2, id_column: str = "vec_id", vector: str = "embedding", label: str = "label", most: int = 4096) -> DataFrame:
+    """(vec_id, n_links, component_id, kept) of every row.
+
+    Buckets of more than ``most`` classes (or a millionth of all entries, so that at most a million are broadcast) are
+    cut into tiles, and every two tiles are a task's work, so that no bucket has to fit one task.
+    """
     scratch = Scratch(rows.sparkSession, "vectors")
     table = scratch.table(_prepared(rows, id_column, vector, label), "vectors")
     classes = table.where("vec is not null").groupBy("label", "dim", "h1", "h2").agg(F.min("id").alias("cid"), F.count("*").alias("n"), F.first("vec").alias("vec"))
     classes = scratch.table(classes, "classes")
-    dealt = _hashed(classes, tables, hashes, probes).repartition("label", "dim", "code").sortWithinPartitions("label", "dim", "code", "cid")
+    hashed = scratch.table(_hashed(classes, tables, hashes, probes), "hashed")
+    entries = hashed.select("label", "dim", F.explode("codes").alias("code"), "cid", "n", "vec", "tops")
+    sizes = scratch.table(entries.groupBy("label", "dim", "code").agg(F.count("*").alias("held")).where("held > 1"), "sizes")
+    total = sizes.agg(F.coalesce(F.sum("held"), F.lit(0))).first()[0]
+    limit = max(most, total // 1_000_000)
+    big = sizes.where(F.col("held") > limit).select("label", "dim", "code", F.ceil(F.col("held") / limit).cast("int").alias("m"))
+    wide = entries.join(F.broadcast(big), ["label", "dim", "code"], "left")
+    tile = F.pmod(F.xxhash64("cid"), F.col("m")).cast("int")
+    others = F.when(F.col("m").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("m") - 1))
+    wide = wide.withColumn("tile", F.coalesce(tile, F.lit(0))).withColumn("other", F.explode(others))
+    wide = wide.select("label", "dim", "code", F.least("tile", "other").alias("t1"), F.greatest("tile", "other").alias("t2"), "cid", "n", "vec", "tops", (F.col("tile") > F.col("other")).alias("second"))
+    keys = ["label", "dim", "code", "t1", "t2"]
+    dealt = wide.repartition(*keys).sortWithinPartitions(*keys, "cid")
 
     def compare(batches):
-        held: tuple | None = None
-
-        def close():
-            if sum(len(x.column(3)) for x in held[1]) < 2:
-                return None
-            whole = pa.Table.from_batches(held[1]).combine_chunks()
-            cid, weight = (whole.column(c).to_numpy() for c in ("cid", "n"))
-            vectors = np.frombuffer(b"".join(whole.column("vec").to_pylist()), np.float64).reshape(len(cid), -1)
-            codes = np.frombuffer(b"".join(whole.column("codes").to_pylist()), "<i8").reshape(len(cid), -1)
-            root, found = compare_bucket(held[0][2], cid, weight, vectors, codes, threshold)
-            own = (found > 0) | (root != cid)
-            return pa.RecordBatch.from_arrays([pa.array(cid[own]), pa.array(root[own]), pa.array(found[own])], ["node", "root", "n"])
-
-        for batch in batches:
-            keys = [batch.column(k).to_numpy() for k in range(3)]
-            if not len(keys[0]):
-                continue
-            cut = np.flatnonzero((np.diff(keys[0]) != 0) | (np.diff(keys[1]) != 0) | (np.diff(keys[2]) != 0)) + 1
-            for a, b in zip(np.concatenate([[0], cut]).tolist(), np.concatenate([cut, [len(keys[0])]]).tolist(), strict=True):
-                key = tuple(int(k[a]) for k in keys)
-                if held and held[0] == key:
-                    held[1].append(batch.slice(a, b - a))
-                    continue
-                if held and (made := close()) is not None:
-                    yield made
-                held = (key, [batch.slice(a, b - a)])
-        if held and (made := close()) is not None:
-            yield made
+        for whole in _whole_runs(batches, len(keys)):
+            cols = [whole.column(k).to_numpy() for k in range(len(keys))]
+            new = np.concatenate([[True], np.logical_or.reduce([c[1:] != c[:-1] for c in cols])])
+            start = np.flatnonzero(new)
+            size = np.diff(start, append=whole.num_rows)
+            for dim in np.unique(cols[1][start][size > 1]).tolist():
+                own = np.flatnonzero(np.repeat((cols[1][start] == dim) & (size > 1), size))
+                part = whole.take(pa.array(own))
+                cid, n, code = (part.column(c).to_numpy() for c in ("cid", "n", "code"))
+                raw = b"".join(part.column("tops").to_pylist())
+                tops = np.frombuffer(raw, "<i2" if len(raw) == 2 * len(own) * tables * hashes * min(probes, dim) else "<i4").reshape(len(own), tables, hashes, -1)
+                second = part.column("second").to_numpy(zero_copy_only=False)
+                roots, found, base = Roots(len(own)), np.zeros(len(own), np.int64), 2 << max(0, (dim - 1).bit_length())
+                for i, j in _near_in(_matrix(part.column("vec").combine_chunks(), dim), size[(cols[1][start] == dim) & (size > 1)], second, threshold):
+                    roots.join(i, j)
+                    for k in range(0, len(i), 1 << 18):
+                        a, b = i[k : k + (1 << 18)], j[k : k + (1 << 18)]
+                        met = first_meeting(tops[a], tops[b], code[a], base)
+                        found += np.bincount(a[met], n[b[met]], len(own)).astype(np.int64) + np.bincount(b[met], n[a[met]], len(own)).astype(np.int64)
+                some = (found > 0) | (roots.of != np.arange(len(own)))
+                if some.any():
+                    yield pa.RecordBatch.from_arrays([pa.array(cid[some]), pa.array(cid[roots.of[some]]), pa.array(found[some])], ["node", "root", "n"])
+        release()
 
     found = scratch.table(dealt.mapInArrow(compare, "node long, root long, n long"), "links")
     linked = components(found.select(F.col("node").alias("a"), F.col("root").alias("b")), scratch)
     counted = found.groupBy(F.col("node").alias("cid")).agg(F.sum("n").alias("linked"))
     named = classes.drop("vec").join(counted, "cid", "left").join(linked.withColumnRenamed("node", "cid"), "cid", "left")
     named = named.select("label", "dim", "h1", "h2", (F.col("n") - 1 + F.coalesce("linked", F.lit(0))).alias("n_links"), F.coalesce("component", "cid").alias("component_id"))
-    out = table.drop("vec").join(named, ["label", "dim", "h1", "h2"], "left")
+    out = join_names(table.drop("vec"), named, ["label", "dim", "h1", "h2"])
     component = F.coalesce("component_id", "id")
     return out.select(F.col("id").alias("vec_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), (F.col("id") == component).alias("kept"))
+
+
+def _whole_runs(batches, keys: int, least: int = 8192):
+    """Tables of whole runs of the first ``keys`` columns' values."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if batch.num_rows:
+            held.append(batch)
+        if sum(x.num_rows for x in held) > least:
+            whole = pa.Table.from_batches(held)
+            other = np.zeros(whole.num_rows, bool)
+            for k in range(keys):
+                column = whole.column(k).to_numpy()
+                other |= column != column[-1]
+            if other.any():
+                last = int(np.flatnonzero(other)[-1]) + 1
+                yield whole.slice(0, last)
+                held = whole.slice(last).combine_chunks().to_batches()
+    if held:
+        yield pa.Table.from_batches(held)

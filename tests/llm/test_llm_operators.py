@@ -351,8 +351,34 @@ def test_embeddings_against_all_pairs(spark):
     pairs = [(a, b) for a in ok for b in ok if a < b and ok[a][1] == ok[b][1] and unit[a] @ unit[b] >= 0.93]
     want, n = groups(pairs, [r[0] for r in rows]), Counter(x for p in pairs for x in p)
     df = spark.createDataFrame([(*r, "x") for r in rows], "vec_id long, embedding array<double>, label int, cid string")
-    for r in embeddings.near_vectors(df).collect():
-        assert (r["component_id"], r["n_links"], r["kept"]) == (want[r["vec_id"]], n[r["vec_id"]], want[r["vec_id"]] == r["vec_id"])
+    for most in (4096, 3):
+        for r in embeddings.near_vectors(df, most=most).collect():
+            assert (r["component_id"], r["n_links"], r["kept"]) == (want[r["vec_id"]], n[r["vec_id"]], want[r["vec_id"]] == r["vec_id"])
+    assert embeddings.near_vectors(df.limit(0)).count() == 0
+
+
+def test_a_dense_group_is_linked_across_tiles(spark):
+    rng = np.random.default_rng(6)
+    base = rng.normal(size=64)
+    rows = [(i, (base + 0.15 * rng.normal(size=64)).astype(np.float32).tolist(), 1) for i in range(600)]
+    unit = np.array([r[1] for r in rows], np.float32).astype(float)
+    unit /= np.linalg.norm(unit, axis=1, keepdims=True)
+    close = unit @ unit.T >= 0.93
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
+    got = {r["vec_id"]: r["n_links"] for r in embeddings.near_vectors(df, most=64).collect()}
+    assert [got[i] for i in range(600)] == (close.sum(axis=1) - 1).tolist()
+
+
+def test_recall_of_buckets_at_the_threshold():
+    rng = np.random.default_rng(7)
+    x, y = rng.normal(size=(2, 2000, 64))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    y -= (x * y).sum(axis=1, keepdims=True) * x
+    z = 0.93 * x + np.sqrt(1 - 0.93**2) * y / np.linalg.norm(y, axis=1, keepdims=True)
+    for tables, hashes in ((6, 2), (12, 3)):
+        lsh = embeddings.CrossPolytope(64, tables, hashes)
+        a, b = (lsh.codes(lsh.tops(v)) for v in (x, z))
+        assert np.mean([bool(set(p) & set(q)) for p, q in zip(a.tolist(), b.tolist(), strict=True)]) >= 0.99
 
 
 def test_token_files_round_trip(spark):
