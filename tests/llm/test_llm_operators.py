@@ -112,6 +112,47 @@ def test_bin_completion_finds_the_optimum():
     assert over == 0
 
 
+def test_branch_and_bound_beats_best_fit():
+    """Lists on which best-fit decreasing is a bin too many, so the search has to run."""
+    for items, capacity, bins in (([6, 5, 5, 4, 4, 3, 3], 10, 3), ([44, 44, 43, 43, 42, 42, 14, 14, 14, 100, 58, 58, 57, 57, 56, 56], 100, None), ([7, 6, 5, 5, 4, 3], 15, 2)):
+        made = packing.bin_completion(dict(Counter(items)), capacity)
+        assert Counter(x for f, t in made for _ in range(t) for x, k in f for _ in range(k)) == Counter(items)
+        greedy = packing.best_fit(Counter(items), capacity)
+        assert sum(t for _, t in made) <= (bins or len(greedy))
+    rng, better = random.Random(11), 0
+    for _ in range(60):
+        items = Counter(rng.choice([7, 9, 11, 13, 16, 19, 21, 26, 31, 33]) for _ in range(24))
+        made = sum(t for _, t in packing.bin_completion(dict(items), 50))
+        assert packing.lower_bound(items, 50) <= made <= len(packing.best_fit(items, 50))
+        better += made < len(packing.best_fit(items, 50))
+    assert better > 0
+
+
+def test_fillings_are_undominated_and_leave_out_no_optimum():
+    rng = random.Random(12)
+    for _ in range(50):
+        items = [rng.randint(2, 20) for _ in range(9)]
+        count, room = np.bincount(items, minlength=41), rng.randint(5, 40)
+        found = [f for f in packing.fillings(count, room, 10_000) if f]
+        ways = {tuple(sorted((x for i, x in enumerate(items) if m >> i & 1), reverse=True)) for m in range(1 << 9)}
+        fits = {w for w in ways if 0 < sum(w) <= room}
+        assert set(found) <= fits and len(found) == len(set(found))
+        assert max(map(sum, found), default=0) == max(map(sum, fits), default=0)
+        for f in found:  # no unused length fits beside it, or in place of one of its own
+            left = count - np.bincount(f, minlength=41)
+            waste = room - sum(f)
+            assert not left[1 : waste + 1].any() and not any(left[x + 1 : x + waste + 1].any() for x in f)
+
+
+def test_hot_lengths_are_dealt_into_buckets(spark):
+    rows = [(i, 0, 64 if i % 3 else 30 + i % 7) for i in range(500)]
+    placed = packing.place(spark.createDataFrame(rows, "doc_id long, piece int, length long"), 64, per_task=20).collect()
+    held = defaultdict(list)
+    for r in placed:
+        held[r["sequence_id"]].append((r["offset"], r["length"]))
+    assert len(placed) == 500 and all(sum(n for _, n in v) <= 64 and [o for o, _ in sorted(v)] == [sum(n for _, n in sorted(v)[:k]) for k in range(len(v))] for v in held.values())
+
+
 def brute_lines(docs, min_chars, min_docs):
     key = lambda line: line.strip(" \t\n\x0b\x0c\r").translate({c: c + 32 for c in range(65, 91)})
     held = defaultdict(set)
