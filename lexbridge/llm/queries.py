@@ -30,27 +30,23 @@ def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Totals after four commits: documents load under two tokenizer versions, toxic ones are deleted, the counts of
-    those of low quality are revised to their distinct words, and the first batch is sent again."""
-    from lexbridge.llm.tokencounts import TokenLedger, changes
+    """Totals of two tokenizer versions after five commits: all documents load under both; toxic ones are deleted, then
+    deleted again; documents of low quality are revised to the source ``revised``; and the first batch is sent again."""
+    from lexbridge.llm.tokencounts import TokenLedger, by_tokenizer, counted
     from lexbridge.storage import Scratch
 
     scratch = Scratch(spark, "counts")
-    words = F.regexp_extract_all("text", F.lit(r"[^\x20\x09-\x0D]+"), F.lit(0))
-    docs = _table(spark, sf_dir, "documents").select(
-        F.col("doc_id").alias("id"), "source", "lang", F.length("text").alias("chars"), F.size(words).alias("v1"), F.size(F.array_distinct(words)).alias("v1_distinct"),
-        F.regexp_count("text", F.lit(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+")).alias("v2"),
-    )
-    docs = scratch.table(docs, "documents")
-    marks = _table(spark, sf_dir, "labels").groupBy(F.col("doc_id").alias("id")).agg(F.max("toxic").alias("toxic"), F.min("quality").alias("quality"))
-    marked = docs.join(marks, "id")
+    names = ["word_bpe_49k", "byte_bpe_50k"]
+    docs = scratch.table(counted(_table(spark, sf_dir, "documents"), {n: _tokenizer(f"{n}.json") for n in names}), "documents")
+    marks = _table(spark, sf_dir, "labels").where("doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").alias("toxic"), F.min("quality").alias("quality"))
+    gone = marks.where("toxic = 1").select("doc_id")
+    poor = docs.join(marks.where("quality = 0 and coalesce(toxic, 0) <> 1").select("doc_id"), "doc_id", "left_semi")
     ledger = TokenLedger(spark, scratch.path("ledger"))
-    load = [changes(docs, "insert", "space-1", F.col("v1"), F.col("chars")), changes(docs, "insert", "word-2", F.col("v2"), F.col("chars"))]
-    ledger.commit("b1", *load)
-    gone = marked.where("toxic = 1")
-    ledger.commit("b2", changes(gone, "delete", "space-1", F.col("v1"), F.col("chars")), changes(gone, "delete", "word-2", F.col("v2"), F.col("chars")))
-    ledger.commit("b3", changes(marked.where("quality = 0 and coalesce(toxic, 0) <> 1"), "revise", "space-1", F.col("v1_distinct"), F.col("chars"), F.col("v1")))
-    ledger.commit("b1", *load)
+    ledger.commit("load", by_tokenizer(docs, names))
+    ledger.commit("toxic", deletes=gone)
+    ledger.commit("toxic again", deletes=gone)
+    ledger.commit("poor", by_tokenizer(poor.withColumn("source", F.lit("revised")), names))
+    ledger.commit("load", by_tokenizer(docs, names))
     return ledger.totals()
 
 
@@ -123,19 +119,6 @@ SELECT doc_id, count(*) AS n_lines, count(*) FILTER (gone) AS n_dropped,
   sha256(coalesce(string_agg(line, chr(10) ORDER BY n) FILTER (NOT gone), '')) AS kept_sha256
 FROM marked GROUP BY doc_id"""
 
-OP3_SQL = r"""
-WITH d AS (
-  SELECT doc_id, source, lang, length(text) AS chars, regexp_extract_all(text, '[^\x20\x09-\x0D]+') AS w,
-    len(regexp_extract_all(text, '[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+')) AS v2 FROM documents),
-m AS (SELECT doc_id, max(toxic) AS toxic, min(quality) AS quality FROM labels GROUP BY doc_id),
-j AS (SELECT d.*, coalesce(m.toxic, 0) = 1 AS gone, coalesce(m.quality, 1) = 0 AS junk FROM d LEFT JOIN m ON d.doc_id = m.doc_id)
-SELECT source, lang, 'space-1' AS tokenizer, CAST(sum(CASE WHEN gone THEN 0 ELSE 1 END) AS BIGINT) AS n_docs,
-  CAST(sum(CASE WHEN gone THEN 0 WHEN junk THEN len(list_distinct(w)) ELSE len(w) END) AS BIGINT) AS n_tokens,
-  CAST(sum(CASE WHEN gone THEN 0 ELSE chars END) AS BIGINT) AS n_chars FROM j GROUP BY source, lang
-UNION ALL
-SELECT source, lang, 'word-2', CAST(sum(CASE WHEN gone THEN 0 ELSE 1 END) AS BIGINT), CAST(sum(CASE WHEN gone THEN 0 ELSE v2 END) AS BIGINT),
-  CAST(sum(CASE WHEN gone THEN 0 ELSE chars END) AS BIGINT) FROM j GROUP BY source, lang"""
-
 _WORDS = "regexp_extract_all(" + _LOWER.format("coalesce(text, '')") + r", '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
 
 OP10_SQL = f"""
@@ -155,4 +138,4 @@ SELECT d.doc_id, CAST(len(d.w) AS BIGINT) AS n_words, coalesce(c.n_hit, 0) AS n_
 FROM d LEFT JOIN cover c ON d.r = c.r LEFT JOIN named n ON d.r = n.r"""
 
 QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_line_dedup, op3_token_counts, op4_html_text, op5_toxicity, op6_embedding_near_dedup, op7_quality, op8_simhash, op9_token_binary, op10_decontamination)}
-ORACLES: dict[str, str] = {"op2_line_dedup": OP2_SQL, "op3_token_counts": OP3_SQL, "op10_decontamination": OP10_SQL}
+ORACLES: dict[str, str] = {"op2_line_dedup": OP2_SQL, "op10_decontamination": OP10_SQL}

@@ -201,19 +201,46 @@ def test_cuckoo_filter_inserts_and_deletes():
     assert (linedup.CuckooFilter.load(made.dump()).table == made.table).all()
 
 
+def ledger_rows(spark, rows):
+    return spark.createDataFrame([(*r, "x") for r in rows], "doc_id long, source string, lang string, tokenizer string, n_tokens int, n_chars int, alive string")
+
+
+def totals(ledger):
+    return sorted(map(tuple, ledger.totals().collect()), key=str)
+
+
 def test_token_ledger_is_idempotent(spark):
-    docs = spark.createDataFrame([(1, "s", "en", 5, 20), (2, "s", "en", 7, 30), (3, None, None, None, None)], "doc_id long, source string, lang string, n int, c int")
-    ledger = tokencounts.TokenLedger(spark, Scratch(spark, "test").path("ledger"))
-    assert ledger.totals().count() == 0
-    insert = tokencounts.changes(docs, "insert", "v1", F.col("n"), F.col("c"))
-    ledger.commit("b1", insert)
-    ledger.commit("b1", insert)
-    ledger.commit("b2", tokencounts.changes(docs.where("doc_id = 1"), "delete", "v1", F.col("n"), F.col("c")))
-    ledger.commit("b3", tokencounts.changes(docs.where("doc_id = 2"), "revise", "v1", F.lit(10), F.col("c"), F.col("n")))
-    want = [(None, None, "v1", 1, 0, 0), ("s", "en", "v1", 1, 10, 30)]
-    assert sorted(map(tuple, ledger.totals().collect()), key=str) == sorted(want, key=str)
-    ledger.compact("base")
-    assert sorted(map(tuple, ledger.totals().collect()), key=str) == sorted(want, key=str)
+    path = Scratch(spark, "test").path("ledger")
+    ledger = tokencounts.TokenLedger(spark, path)
+    assert totals(ledger) == [] and ledger.batches() == []
+    load = ledger_rows(spark, [(1, "s", "en", "v1", 5, 20), (2, "s", "en", "v1", 7, 30), (2, "s", "en", "v2", 9, 30), (3, None, None, "v1", None, None), (2, "s", "en", "v1", 6, 30), (None, "s", "en", "v1", 1, 2)])
+    ids = lambda *x: spark.createDataFrame([(i,) for i in x], "doc_id long")
+    assert ledger.commit("b1", load) and not ledger.commit("b1", load)
+    assert ledger.commit("b2", deletes=ids(1, 99, None)) and ledger.commit("b3", deletes=ids(1))
+    want = [(None, None, "v1", 1, 0, 0), ("s", "en", "v1", 2, 8, 32), ("s", "en", "v2", 1, 9, 30)]
+    assert totals(ledger) == sorted(want, key=str)
+    assert ledger.commit("b4", ledger_rows(spark, [(2, "t", "en", "v1", 10, 40)]))
+    want = [(None, None, "v1", 1, 0, 0), ("s", "en", "v1", 1, 1, 2), ("s", "en", "v2", 1, 9, 30), ("t", "en", "v1", 1, 10, 40)]
+    assert totals(ledger) == sorted(want, key=str)
+    ledger.compact()
+    again = tokencounts.TokenLedger(spark, path)
+    assert again.batches() == ["b1", "b2", "b3", "b4"] and totals(again) == sorted(want, key=str)
+    assert not again.commit("b1", load) and not again.commit("b2", deletes=ids(1)) and totals(again) == sorted(want, key=str)
+    assert again.commit("b5", deletes=spark.createDataFrame([(2, "v2")], "doc_id long, tokenizer string")) and again.commit("b6")
+    want[2] = ("s", "en", "v2", 0, 0, 0)
+    assert totals(again) == sorted(want, key=str) and again.documents().count() == 2
+    again.compact()
+    assert totals(again) == sorted(want, key=str) and len(again.batches()) == 6
+
+
+def test_token_counts_equal_the_library(spark):
+    from tokenizers import Tokenizer
+
+    docs, files = make(12), {n: tokenizer(f"{n}.json") for n in ("word_bpe_49k", "byte_bpe_50k")}
+    lib = {n: Tokenizer.from_file(f) for n, f in files.items()}
+    rows = spark.createDataFrame([(*d[:3], "s") for d in docs], "doc_id long, text string, lang string, source string")
+    got = {(r["doc_id"], r["tokenizer"]): (r["n_tokens"], r["n_chars"]) for r in tokencounts.by_tokenizer(tokencounts.counted(rows, files), list(files)).collect()}
+    assert got == {(d[0], n): (len(lib[n].encode(d[1] or "", add_special_tokens=False).ids), len(d[1] or "")) for d in docs for n in files}
 
 
 def test_html(spark):
