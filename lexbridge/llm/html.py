@@ -1,13 +1,15 @@
 """Main text of web pages by line-block distribution.
 
-Markup is stripped into lines, one per block.  Blocks of boilerplate (by element, role or class word) become blank
-lines, and blocks that are mostly links too.  The text length is summed over a sliding window of ``WINDOW`` lines: text
-starts where the sum surges and ends where it dives to zero, and the lines between are kept.  Inside an article or main
-element any sum above zero is a surge; on pages without one, it takes ``SURGE`` characters, and if no window has that
-many, the heaviest stretch is kept.
+Markup is stripped into lines, one per block, and a line's weight is the length of its text.  Markup only marks lines:
+lines of boilerplate (by element, role or class word), lines that are mostly links, and lines outside the article or
+main element where a page has one weigh nothing.  Weights are summed over a sliding window of ``WINDOW`` lines.  Text
+starts where the sum surges to ``SURGE`` characters or more, reaches back to where it began to rise, and ends where it
+dives to zero; the lines between that weigh something are kept.  If no window has that many, the heaviest stretch is.
+Stretches that never surge are captions, bylines and the like between boilerplate, and go.
 
 Defined results: null or empty html gives the empty text; markup that ends in the middle of a tag or an element is read
-as far as it goes; nothing is cut off or dropped by length.
+as far as it goes; a page whose class words mark all of its text is read without them; nothing is cut off or dropped by
+length; repeated rows are read alike; an empty table gives an empty one; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -23,21 +25,29 @@ from pyspark.sql import functions as F
 from lexbridge.storage import small_batches
 
 WINDOW, SURGE = 3, 86
-_RAW = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(script|style|textarea|title)\b[^>]*(?<!/)>.*?(?:</\1\s*>|\Z)", re.S | re.I)
-_UNREAD = re.compile(r"<(noscript|template|svg|iframe|object|select)\b[^>]*(?<!/)>", re.I)
+_RAW = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(script|style|textarea|title)(?![\w:-])[^>]*(?<!/)>.*?(?:</\1\s*>|\Z)", re.S | re.I)
+_UNREAD = re.compile(r"<(noscript|template|svg|iframe|object|select)(?![\w:-])[^>]*(?<!/)>", re.I)
 _TAG = re.compile(r"<(/?)([a-zA-Z][\w:-]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*(?:>|\Z)|<(?=[a-zA-Z])[^<>]*\Z")
 _ATTR = re.compile(r"\b(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
-_WORD = re.compile(r"[a-z]+")
 # Elements that end a line, elements that are never main text, and class or role words that mark such.
 _BLOCK = frozenset("address article aside blockquote body canvas caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p pre section summary table tbody td tfoot th thead tr ul".split())
 _BOILERPLATE = frozenset("nav footer aside form button dialog menu label input fieldset".split())
 _MARKED = frozenset("ad ads adv advert adverts advertisement advertising sponsor sponsored promo promotion banner nav navbar navigation menu sidebar side footer header masthead breadcrumb breadcrumbs comment comments disqus respond replies cookie cookies consent notice notices alert share sharing social related recommended subscribe newsletter signup login popup modal overlay widget search pagination pager toolbar skip contentinfo complementary".split())
+_CONTENT = frozenset("article post entry story page content main text section title".split())  # their own header is content
+_NOT = frozenset("no not without has with is".split())  # words that speak of a box that is elsewhere or absent
 _HOLDS = _BLOCK - {"p", "hr"}  # elements whose end is needed to know where boilerplate ends
 _INLINE = frozenset("span a b i em strong small font u s label button".split())
 
 
 def _marked(attributes: str) -> bool:
-    return any(w in _MARKED for m in _ATTR.finditer(attributes) for w in _WORD.findall((m[2] or m[3] or m[4] or "").lower()))
+    """Whether a class, id or role says boilerplate: one of the fixed words, by itself or as a part of a longer name."""
+    for m in _ATTR.finditer(attributes):
+        for name in (m[2] or m[3] or m[4] or "").split():
+            parts = [p.lower() for p in re.findall(r"[A-Z]?[a-z]+|[A-Z]+", name)]
+            found = _MARKED.intersection(parts)
+            if found and not _NOT.intersection(parts[:1]) and not (found == {"header"} and _CONTENT.intersection(parts)):
+                return True
+    return False
 
 
 def _without_unread(page: str) -> str:
@@ -63,15 +73,18 @@ def _without_unread(page: str) -> str:
     return "".join(out) + page[at:]
 
 
-def lines_of(page: str) -> list[tuple[str, int, bool]]:
-    """(text, characters of link text, whether inside a main element) of each block; boilerplate is blank lines."""
+def lines_of(page: str, classes: bool = True) -> list[tuple[str, int, bool]]:
+    """(text, characters of link text, whether inside a main element) of each block; a box of boilerplate is blank lines.
+
+    ``classes`` says whether class words mark boilerplate.  A box inside the main element is one blank line, so that it
+    does not by itself part the text around it; elsewhere it is as many as the window has.
+    """
     page = _without_unread(_RAW.sub(" ", page))
     out: list[tuple[str, int, bool]] = []
     stack: list[str] = []
     hidden = main = link = 0  # stack heights where boilerplate and the main element began; characters of links
-    in_link = False
+    in_link = within = False
     parts: list[str] = []
-    blank = [("", 0, False)] * WINDOW
 
     def end_line() -> None:
         nonlocal link
@@ -80,6 +93,10 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
         parts.clear()
         link = 0
 
+    def blank(closes: bool = False) -> None:
+        if not within and not (main and closes):
+            out.extend([("", 0, main > 0)] * (1 if main else WINDOW))
+
     at = 0
     for m in _TAG.finditer(page):
         if m.start() > at and not hidden:
@@ -105,7 +122,7 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
                     top = stack.pop()
                     if hidden > len(stack):
                         hidden = 0
-                        out += blank
+                        blank(closes=True)
                     if main > len(stack):
                         main = 0
                     if top == name:
@@ -117,10 +134,13 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
             stack.pop()
         stack.append(name)
         if not hidden:
-            if name in _BOILERPLATE or (name == "header" and not main) or (name not in ("body", "html", "article", "main") and _marked(m[3] or "")) or (name == "article" and main and _marked(m[3] or "")):
-                end_line()
+            marked = classes and _marked(m[3] or "")
+            if name in _BOILERPLATE or (name == "header" and not main) or (name not in ("body", "html", "article", "main") and marked) or (name == "article" and main and marked):
+                within = name in _INLINE and bool(parts)  # a button in a paragraph does not end it
+                if not within:
+                    end_line()
                 hidden = len(stack)
-                out += blank
+                blank()
             elif name in ("article", "main") and not main:
                 main = len(stack)
     if not hidden and at < len(page):
@@ -129,22 +149,29 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
     return out
 
 
+def weights(lines: list[tuple[str, int, bool]]) -> np.ndarray:
+    """Characters of each line, 0 for lines that are marked as no main text."""
+    inside = any(main and text for text, _, main in lines)
+    return np.array([len(text) if (main if inside else link <= 0.5 * len(text)) else 0 for text, link, main in lines], np.int64)
+
+
+def stretches(weight: np.ndarray, window: int = WINDOW, surge: int = SURGE) -> list[tuple[int, int]]:
+    """(first line, line after the last) of each stretch to keep: from where window sums rise, through a surge, to the dive."""
+    if not weight.any():
+        return []
+    total = np.convolve(np.concatenate([weight, np.zeros(window, np.int64)]), np.ones(window, np.int64))[window - 1 : window - 1 + len(weight)]
+    edge = np.flatnonzero(np.diff(np.concatenate([[0], (total > 0).astype(np.int8), [0]])))
+    runs = list(zip(edge[::2].tolist(), edge[1::2].tolist(), strict=True))
+    return [(a, b) for a, b in runs if total[a:b].max() >= surge] or [max(runs, key=lambda r: int(weight[r[0] : r[1]].sum()))]
+
+
 def main_text(page: str | None) -> str:
-    lines = lines_of(page or "")
-    if any(inside and text for text, _, inside in lines):
-        lines = [x if x[2] else ("", 0, False) for x in lines]
-        surge = 1
-    else:
-        lines = [x if x[1] <= 0.5 * len(x[0]) else ("", 0, False) for x in lines]
-        surge = SURGE
-    size = np.array([len(x[0]) for x in lines] + [0] * WINDOW, np.int64)
-    if not size.any():
-        return ""
-    total = np.convolve(size, np.ones(WINDOW, np.int64))[WINDOW - 1 : WINDOW - 1 + len(lines)]
-    text = np.flatnonzero(np.diff(np.concatenate([[0], (total > 0).astype(np.int8), [0]])))
-    runs = list(zip(text[::2].tolist(), text[1::2].tolist(), strict=True))
-    kept = [(a, b) for a, b in runs if total[a:b].max() >= surge] or [max(runs, key=lambda r: int(size[r[0] : r[1]].sum()))]
-    return "\n\n".join(lines[i][0] for a, b in kept for i in range(a, min(b + WINDOW, len(lines))) if lines[i][0] and (i < b or size[i - WINDOW + 1 : i].any()))
+    for classes in (True, False):
+        lines = lines_of(page or "", classes)
+        weight = weights(lines)
+        if weight.any():
+            break
+    return "\n\n".join(lines[i][0] for a, b in stretches(weight) for i in range(a, b) if weight[i])
 
 
 def extract(pages: DataFrame) -> DataFrame:

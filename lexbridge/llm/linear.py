@@ -1,4 +1,9 @@
-"""What the two text classifiers share: the labelled sample, and scoring in Arrow batches."""
+"""What the two text classifiers share: the labelled sample, and scoring in Arrow batches.
+
+Defined results: null and empty texts are empty texts; rows with a null doc_id are scored and never learnt from; of a
+doc_id's repeated rows one text is learnt from and all are scored; without labels the sample is empty; an empty table
+has no scores; other columns pass through, but one named score is replaced.
+"""
 
 from __future__ import annotations
 
@@ -37,16 +42,18 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, allowed: Col
 
 
 def scored(docs: DataFrame, scorer: Callable[[], Callable[[list[str]], np.ndarray]]) -> DataFrame:
-    """``docs`` with a column score.  ``scorer()`` is called once a task and gives a function of whole texts."""
+    """``docs`` with a column score, in place of one that it may have.  ``scorer()`` is called once a task and gives a
+    function of whole texts; null texts are empty ones."""
     small_batches(docs.sparkSession)
-    names = docs.columns
-    at = names.index("text")
+    own = [c for c in docs.columns if c != "score"]
+    docs = docs.select(*own)
+    at = own.index("text")
 
     def run(batches):
         score = scorer()
         for batch in batches:
             texts = [t or "" for t in batch.column(at).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score(texts), pa.float64())], [*names, "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score(texts), pa.float64())], [*own, "score"])
 
     return docs.mapInArrow(run, ", ".join(f"`{n}` {t}" for n, t in docs.dtypes) + ", score double")
 

@@ -10,11 +10,12 @@ held by at least ``min_docs`` documents are *common*: all their lines go, except
   through are looked up in the exact table, so a false positive changes nothing.
 
 Keys are 128-bit hashes.  Counting combines before the shuffle, so a line in a third of all documents is a row per task.
-The exact table is broadcast only where its measured size is under ``broadcast_bytes``; beyond that, keys of documents
-are joined with it and only document ids with their dropped keys travel.
+Filters and the exact table are broadcast only where their measured size is under ``broadcast_bytes``; beyond that the
+references are sent to the shards' filters, and only document ids with their dropped keys travel to the documents.
 
 Defined results: null or empty text is one empty line; rows with a null doc_id are left as they are and count nowhere;
-repeated rows of a doc_id count as one document and are all returned; other columns pass through ``drop_lines``.
+repeated rows of a doc_id count as one document and are all returned; an empty table gives an empty one; other columns
+pass through ``drop_lines``, but columns named n_lines and n_dropped are replaced.
 """
 
 from __future__ import annotations
@@ -29,7 +30,7 @@ from pyspark.sql import functions as F
 from lexbridge.storage import Scratch, small_batches
 
 SPACE = b" \t\n\x0b\x0c\r"
-SHARDS = 64
+SHARDS, SALTS = 64, 16
 
 
 class CuckooFilter:
@@ -170,34 +171,68 @@ def update_filters(filters: DataFrame, entered: DataFrame, left: DataFrame, coun
 
 
 class LineIndex:
-    """The reference table, its counts and its filters, as tables in the shared folder; each commit is a new version."""
+    """The reference table, its counts and its filters, as tables in the shared folder.
+
+    References are appended, a segment a commit; deleted documents are listed with the commit that deleted them, and
+    hide their rows in earlier segments.  Counts are the old counts plus those of the rows that a commit adds or hides;
+    only keys that lose their keeper are counted anew.  Filters get the keys that became common or ceased to be.
+    """
 
     def __init__(self, spark: SparkSession, min_chars: int = 40, min_docs: int = 5, shards: int = SHARDS):
-        self.min_chars, self.min_docs, self.shards = min_chars, min_docs, shards
+        self.spark, self.min_chars, self.min_docs, self.shards = spark, min_chars, min_docs, shards
         self.scratch, self.version = Scratch(spark, "lines"), 0
-        self.refs = self.counts = self.filters = None
+        self.segments: list[tuple[int, DataFrame]] = []
+        self.hidden: list[tuple[int, DataFrame]] = []
+        self.counts = self.filters = None
+
+    def refs(self) -> DataFrame:
+        """(h1, h2, doc_id) of all documents that are in the index."""
+        out = None
+        for v, segment in self.segments:
+            for w, gone in self.hidden:
+                if w > v:
+                    segment = segment.join(gone, "doc_id", "left_anti")
+            rows = segment.select("h1", "h2", "doc_id")
+            out = rows if out is None else out.unionByName(rows)
+        return out if out is not None else self.spark.createDataFrame([], "h1 long, h2 long, doc_id long")
 
     def insert(self, docs: DataFrame) -> "LineIndex":
-        return self._commit(references(docs, self.min_chars))
+        """Add documents; the lines of a doc_id that is known already are added to those it has."""
+        v, found = self.version + 1, references(docs, self.min_chars)
+        if self.segments:
+            found = found.distinct().join(self.refs(), ["h1", "h2", "doc_id"], "left_anti")
+        segment = self.scratch.table(found, f"refs{v}")
+        fresh = reference_counts(segment)
+        if self.counts is not None:
+            fresh = self.counts.unionByName(fresh).groupBy("h1", "h2").agg(F.sum("n_docs").alias("n_docs"), F.max("keeper").alias("keeper"))
+        self.segments.append((v, segment))
+        return self._commit(fresh)
 
     def delete(self, docs: DataFrame) -> "LineIndex":
         """Forget documents by doc_id; ``docs`` needs no text."""
-        gone = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id is not null").distinct()
-        return self._commit(None, gone)
-
-    def _commit(self, new: DataFrame | None, gone: DataFrame | None = None) -> "LineIndex":
-        v, old, before, held = self.version + 1, self.refs, self.counts, self.filters
-        refs = new if old is None else old.join(gone, "doc_id", "left_anti").select("h1", "h2", "doc_id") if new is None else old.unionByName(new).distinct()
-        self.refs = self.scratch.table(refs, f"refs{v}")
-        self.counts = self.scratch.table(reference_counts(self.refs), f"counts{v}")
-        common = self.common()
+        v, gone = self.version + 1, docs.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id is not null").distinct()
+        gone = self.scratch.table(gone, f"gone{v}")
+        lost = self.scratch.table(reference_counts(self.refs().join(gone, "doc_id", "left_semi")).select("h1", "h2", F.col("n_docs").alias("less"), F.col("keeper").alias("left")), f"lost{v}")
+        self.hidden.append((v, gone))
+        if self.counts is None:
+            self.counts = reference_counts(self.refs())
+        after = self.counts.join(lost, ["h1", "h2"], "left").withColumn("n_docs", F.col("n_docs") - F.coalesce("less", F.lit(0))).where("n_docs > 0")
+        after = self.scratch.table(after, f"after{v}")
+        orphans = after.where("left = keeper").select("h1", "h2")
+        anew = self.refs().join(orphans, ["h1", "h2"], "left_semi").groupBy("h1", "h2").agg(F.max("doc_id").alias("next"))
+        fresh = after.join(anew, ["h1", "h2"], "left").select("h1", "h2", "n_docs", F.coalesce("next", "keeper").alias("keeper"))
+        return self._commit(fresh)
+
+    def _commit(self, counts: DataFrame) -> "LineIndex":
+        v, before, held = self.version + 1, self.counts, self.filters
+        self.counts = self.scratch.table(counts, f"counts{v}")
         if held is None:
-            self.filters = self.scratch.table(build_filters(common, self.shards), f"filters{v}")
+            self.filters = self.scratch.table(build_filters(self.common(), self.shards), f"filters{v}")
         else:
-            was = before.where(F.col("n_docs") >= self.min_docs)
+            was, common = before.where(F.col("n_docs") >= self.min_docs), self.common()
             entered, left = common.join(was, ["h1", "h2"], "left_anti"), was.join(common, ["h1", "h2"], "left_anti")
             self.filters = self.scratch.table(update_filters(held, entered, left, self.counts, self.min_docs, self.shards), f"filters{v}")
-            self.scratch.drop(f"refs{self.version}", f"counts{self.version}", f"filters{self.version}")
+            self.scratch.drop(f"counts{self.version}", f"filters{self.version}", f"lost{v}", f"after{v}")
         self.version = v
         return self
 
@@ -205,7 +240,12 @@ class LineIndex:
         return self.counts.where(F.col("n_docs") >= self.min_docs).select("h1", "h2", "keeper")
 
     def drop_lines(self, docs: DataFrame, broadcast_bytes: int = 32 << 20) -> DataFrame:
-        """``docs`` with text replaced, and n_lines and n_dropped added."""
+        """``docs`` with text replaced, and n_lines and n_dropped added.
+
+        Lines probe the shards' filters, and what passes is looked up in the exact table.  Filters and common keys are
+        broadcast while they are measured to fit; beyond that the references travel to their shard's filter instead,
+        and those that pass are joined with the exact table.
+        """
         n = self.common().count()
         if 24 * n <= broadcast_bytes:
             return self._drop_by_table(docs)
@@ -236,8 +276,42 @@ class LineIndex:
 
         return _rewrite(docs, None, dropped, self.min_chars)
 
+    def passed(self, salts: int = SALTS) -> DataFrame:
+        """(h1, h2, doc_id, salt) of the references that their shard's filter lets through.
+
+        A shard's filter and references come to a task sorted, the filter first, so a task holds one filter and a batch.
+        Filters are sent ``salts`` times and references go to one copy by their document, so that a line in a third of
+        all documents is probed by many tasks.
+        """
+        shard, salt = F.pmod("h2", F.lit(self.shards)).cast("int").alias("shard"), F.pmod(F.xxhash64("doc_id"), F.lit(salts)).cast("int").alias("salt")
+        none = F.lit(None)
+        sent = self.filters.select("shard", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"), F.lit(0).alias("kind"), none.cast("long").alias("h1"), none.cast("long").alias("h2"), none.cast("long").alias("doc_id"), "filter")
+        asked = self.refs().select(shard, salt, F.lit(1).alias("kind"), "h1", "h2", "doc_id", none.cast("binary").alias("filter"))
+        dealt = sent.unionByName(asked).repartition("shard", "salt").sortWithinPartitions("shard", "salt", "kind")
+
+        def probe(batches):
+            now, opened = None, None
+            for batch in batches:
+                shard, salt, kind = (batch.column(k).to_numpy() for k in range(3))
+                key = shard.astype(np.int64) * salts + salt
+                cut = np.flatnonzero(np.diff(key)) + 1
+                for a, b in zip([0, *cut.tolist()], [*cut.tolist(), len(key)], strict=True):
+                    if a == b:
+                        continue
+                    if now != key[a]:
+                        now, opened = key[a], None
+                    if kind[a] == 0:
+                        opened = CuckooFilter.load(batch.column(6)[a].as_py())
+                        a += 1
+                    if opened is not None and a < b:
+                        part = batch.slice(a, b - a)
+                        yield part.filter(pa.array(opened.contains(part.column(3).to_numpy()))).select(["h1", "h2", "doc_id", "salt"])
+
+        return dealt.mapInArrow(probe, "h1 long, h2 long, doc_id long, salt int")
+
     def _drop_by_join(self, docs: DataFrame) -> DataFrame:
-        hits = self.refs.join(self.common(), ["h1", "h2"]).where("doc_id <> keeper").groupBy("doc_id").agg(F.collect_set(F.struct("h1", "h2")).alias("_gone"))
+        exact = self.common().withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        hits = self.passed().join(exact, ["h1", "h2", "salt"]).where("doc_id <> keeper").groupBy("doc_id").agg(F.collect_set(F.struct("h1", "h2")).alias("_gone"))
         hits = hits.withColumnRenamed("doc_id", "_hit")
 
         def dropped(doc: int, keys: list[tuple[int, int]], gone) -> list[bool]:
@@ -249,27 +323,30 @@ class LineIndex:
 
 def _rewrite(docs: DataFrame, hits: DataFrame | None, dropped, min_chars: int) -> DataFrame:
     small_batches(docs.sparkSession)
-    names = docs.columns
-    found = docs.withColumn("_doc", F.col("doc_id").cast("long"))
+    own = [c for c in docs.columns if c not in ("n_lines", "n_dropped")]
+    docs = docs.select(*own)
+    found = docs.select(F.struct(*[c for c in own if c != "text"]).alias("_row"), F.col("doc_id").cast("long").alias("_doc"), F.col("text").cast("string").alias("_text"))
     joined = hits is not None
     if joined:
         found = found.join(hits, F.col("_doc") == F.col("_hit"), "left").drop("_hit")
-    schema = ", ".join(f"`{n}` {t}" for n, t in docs.dtypes) + ", n_lines long, n_dropped long"
-    text_at, doc_at = names.index("text"), len(names)
+    kinds = dict(docs.dtypes) | {"text": "string"}
+    schema = ", ".join(f"`{n}` {kinds[n]}" for n in own) + ", n_lines long, n_dropped long"
+    text_at = own.index("text")
 
     def rewrite(batches):
         for batch in batches:
-            gone = batch.column(doc_at + 1).to_pylist() if joined else [None] * len(batch)
+            gone = batch.column(3).to_pylist() if joined else [None] * len(batch)
             texts, n_lines, n_gone = [], [], []
-            for doc, text, own in zip(batch.column(doc_at).to_pylist(), batch.column(text_at), gone, strict=True):
+            for doc, text, own_gone in zip(batch.column(1).to_pylist(), batch.column(2), gone, strict=True):
                 text = text.as_py()
                 lines, at, keys = line_keys(text, min_chars)
-                out = {i for i, x in zip(at, dropped(doc, keys, own), strict=True) if x} if keys and doc is not None else set()
+                out = {i for i, x in zip(at, dropped(doc, keys, own_gone), strict=True) if x} if keys and doc is not None else set()
                 n_lines.append(len(lines))
                 n_gone.append(len(out))
                 texts.append(text if not out else b"\n".join(x for i, x in enumerate(lines) if i not in out).decode("utf-8", "surrogatepass"))
-            cols = [batch.column(k) if k != text_at else pa.array(texts, pa.string()) for k in range(doc_at)]
-            yield pa.RecordBatch.from_arrays([*cols, pa.array(n_lines, pa.int64()), pa.array(n_gone, pa.int64())], [*names, "n_lines", "n_dropped"])
+            cols = batch.column(0).flatten()
+            cols.insert(text_at, pa.array(texts, pa.string()))
+            yield pa.RecordBatch.from_arrays([*cols, pa.array(n_lines, pa.int64()), pa.array(n_gone, pa.int64())], [*own, "n_lines", "n_dropped"])
 
     return found.mapInArrow(rewrite, schema)
 

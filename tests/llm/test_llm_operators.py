@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from lexbridge.llm import decontam, embeddings, huffman, linear, linedup, packing, quality, simhash, tokencounts, toxicity
 from lexbridge.llm.components import components
-from lexbridge.llm.html import extract, main_text
+from lexbridge.llm.html import extract, main_text, stretches
 from lexbridge.llm.tokens import ChunkEncoder
 from lexbridge.storage import Scratch
 
@@ -178,11 +178,25 @@ def test_line_dedup_both_ways_and_back(spark):
     late = [d for d in docs if d[0] > 3]
     index.delete(spark.createDataFrame(late, SCHEMA))
     assert index.common().count() == 0 and sum(r["n_keys"] for r in index.filters.collect()) == 0
-    index.insert(spark.createDataFrame(late, SCHEMA))
+    index.insert(spark.createDataFrame(late, SCHEMA)).insert(df)
+    assert sorted(map(tuple, index.counts.collect())) == sorted(map(tuple, linedup.reference_counts(linedup.references(df)).collect()))
+    index.delete(spark.createDataFrame(docs[-3:-1], SCHEMA)).insert(spark.createDataFrame(docs[-3:-1], SCHEMA))
+    assert sorted(map(tuple, index.counts.collect())) == sorted(map(tuple, linedup.reference_counts(linedup.references(df)).collect()))
+    passed = index.passed().select("h1", "h2").distinct().collect()
+    assert {tuple(r) for r in index.common().select("h1", "h2").collect()} <= {tuple(r) for r in passed} and len(passed) < index.counts.count()
     assert {r["doc_id"]: r["text"] for r in index.drop_lines(df).collect()} == {d: "\n".join(x) for d, x in want.items()}
     assert linedup.dedup_lines(spark.createDataFrame([], SCHEMA)).count() == 0
 
 
+def test_line_dedup_with_clashing_columns(spark):
+    line = "a line of more than forty code points, held by many documents here"
+    df = spark.createDataFrame([(i, 7, line, 5, "a", "b", 1) for i in range(6)], "doc_id int, n_lines int, text string, _doc int, _hit string, _gone string, shard int")
+    for limit in (32 << 20, -1):
+        got = linedup.dedup_lines(df, broadcast_bytes=limit)
+        assert got.columns == ["doc_id", "text", "_doc", "_hit", "_gone", "shard", "n_lines", "n_dropped"]
+        assert sorted((r["doc_id"], r["text"], r["_doc"], r["n_lines"], r["n_dropped"]) for r in got.collect()) == [(i, "", 5, 1, 1) for i in range(5)] + [(5, line, 5, 1, 0)]
+
+
 def test_null_doc_ids_keep_their_lines(spark):
     line = "a line of more than forty code points, held by many documents here"
     rows = [(i if i else None, line, "en", "x", "y") for i in range(7)]
@@ -254,6 +268,47 @@ def test_html(spark):
     assert got[1] == got[2] == ("", 0) and got[3][1] == len(main_text(page))
 
 
+def test_html_windows_decide():
+    """What the tags leave open is settled by the sums: the same lines stay or go with the text around them."""
+    long = "plain words " * 20
+    page = lambda *blocks: "<div>" + "".join(blocks) + "</div>"
+    assert main_text(page("<p>Posted in misc</p>", "<nav>x</nav>", f"<p>{long}</p>", "<p>Short end</p>")) == f"{long.strip()}\n\nShort end"
+    assert main_text(page("<p>Posted in misc</p>", f"<p>{long}</p>")) == f"Posted in misc\n\n{long.strip()}"
+    widgets = "<form>a</form>" * 4
+    assert main_text(f"<article><p>{long}</p>{widgets}<p>Share</p>{widgets}<p>{long}</p></article>") == f"{long.strip()}\n\n{long.strip()}"
+    assert main_text(f"<article><p>{long}</p><form>a</form><p>Share</p><p>{long}</p></article>") == f"{long.strip()}\n\nShare\n\n{long.strip()}"
+
+
+def test_html_stretches_against_brute_force():
+    rng = np.random.default_rng(3)
+    for _ in range(300):
+        weight = rng.choice([0, 0, 0, 5, 30, 100], rng.integers(1, 25))
+        sums = [sum(weight[i : i + 3]) for i in range(len(weight))]
+        runs, i = [], 0
+        while i < len(weight):
+            j = i
+            while j < len(weight) and sums[j] > 0:
+                j += 1
+            if j > i:
+                runs.append((i, j))
+            i = max(j, i + 1)
+        kept = [(a, b) for a, b in runs if max(sums[a:b]) >= 86]
+        if not kept and runs:
+            kept = [max(runs, key=lambda r: sum(weight[r[0] : r[1]]))]
+        assert stretches(weight.astype(np.int64)) == kept
+
+
+def test_html_of_odd_pages():
+    assert main_text("<html><head><meta charset=utf-8><body><p>Kept text</p>") == "Kept text"
+    assert main_text("<body class='content no-sidebar'><div class='content no-sidebar'><p>Kept text</p></div>") == "Kept text"
+    assert main_text("<div class='sidebar'><p>Only text</p></div>") == "Only text"
+    assert main_text("<article><title-card>Card</title-card><p>Kept text</p></article>") == "Card\n\nKept text"
+    assert main_text("<article><div class='article-header'><h1>Headline</h1></div><p>Kept text</p></article>") == "Headline\n\nKept text"
+    assert main_text("<article><p>One <button>copy</button> line <label>x</label>only</p></article>") == "One line only"
+    assert main_text("<article><p>a</p><svg viewBox='0'/><p>b</p></article>") == "a\n\nb"
+    assert main_text("<article><p>a</p><div class='postComments'>c</div><div class=related-posts>d</div><p>b</p></article>") == "a\n\nb"
+
+
 def labelled(n, seed=0):
     rng = random.Random(seed)
     docs, marks = [], []
