@@ -5,17 +5,21 @@ stage's docs.  All but the last return the columns of documents; a stage that ch
 
 * quality: documents that the classifier scores under 0.5 go.  It learns from ``labels`` (at most 6,000 rows) only.
 * line_dedup: lines of 40 code points or more that 5 documents or more hold stay only in the largest doc_id.
-* near_dedup: texts of 5-word-shingle Jaccard similarity of 0.8 or more (compared exactly) form groups; the smallest
-  doc_id of a group stays.
+* near_dedup: texts whose sets of five-word shingles have a Jaccard similarity of 0.8 or more form groups, and the
+  smallest doc_id of a group stays.  SimHash links come first; what SimHash misses at 0.8 is found by exact blocking.
 * decontaminate: documents with any 10-word window of a ``benchmark`` item go.
 * pack: pieces of at most 4,096 ids with their places in sequences.
 
+Null, empty and very long texts go through every stage like others (a null text is an empty one); rows with a null doc_id
+keep their lines and are no near-duplicates; a decision is about a doc_id's text, so a doc_id's other rows stay, and rows
+equal in doc_id and text stay or go together; an empty table gives an empty one; further columns are left out.
+
 No SQL expresses the classifier, similarity groups or packing, so ORACLE_SQL is None; tests hold stages against brute force.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lexbridge.llm import decontam, linear, linedup, packing, quality, simhash
@@ -24,6 +28,11 @@ from lexbridge.storage import Scratch
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
+def _digest() -> Column:
+    """Names a row's text, so that a decision is about a row and not about all rows that have its doc_id."""
+    return F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary")).alias("_digest")
+
+
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = quality.train(*linear.labelled_sample(docs, labels, "quality", F.lit(True), most_rows=6000))
@@ -37,15 +46,15 @@ def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    groups = simhash.similar_groups(docs, shingle=5, similarity=0.8)
-    gone = groups.where("component_id <> doc_id").select("doc_id").distinct()
-    return docs.select(*COLUMNS).join(gone, "doc_id", "left_anti").select(*COLUMNS)
+    groups = simhash.similar_groups(docs.select("doc_id", "text", _digest()), shingle=5, similarity=0.8, carry="_digest")
+    gone = groups.where("component_id <> doc_id").select("doc_id", F.col("carried").alias("_digest")).distinct()
+    return docs.select(*COLUMNS, _digest()).join(gone, ["doc_id", "_digest"], "left_anti").select(*COLUMNS)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    found = decontam.contamination(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), width=10)
-    gone = found.where("contaminated").select("doc_id").distinct()
-    return docs.select(*COLUMNS).join(gone, "doc_id", "left_anti").select(*COLUMNS)
+    found = decontam.contamination(docs.select("doc_id", "text", _digest()), spark.read.parquet(f"{sf_dir}/benchmark.parquet"), width=10, carry="_digest")
+    gone = found.where("contaminated").select(F.col("carried").alias("_digest")).distinct()
+    return docs.select(*COLUMNS, _digest()).join(gone, "_digest", "left_anti").select(*COLUMNS)
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
