@@ -279,8 +279,8 @@ def _whole_blocks(batches, keys: int = 1, least: int = 50_000):
         yield held
 
 
-def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, radius: int = 3) -> DataFrame:
-    """(doc_id, component_id) of every row: components of all links between texts whose sets of word shingles have a
+def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, radius: int = 3, carry: str | None = None) -> DataFrame:
+    """(doc_id, component_id, carried) of every row: components of all links between texts whose sets of word shingles have a
     Jaccard similarity of ``similarity`` or more.  No link is missed and none is made below it.
 
     Candidates come in three rounds, and every candidate is compared by all its shingles before it is a link.
@@ -296,12 +296,15 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
        distance, lengths and the places of the common shingle leave room for enough common shingles.
 
     The order comes from counts in a sample of the texts, which bears on speed only.  Any order gives the same groups.
+    ``carried`` is the text column ``carry`` of the row.  Rows with a null doc_id have no component and link nothing; a
+    doc_id's repeated rows are texts of their own with one name; texts without words are one group.
     """
     scratch = Scratch(docs.sparkSession, "similar")
     need = similarity / (1 + similarity)
     spark = docs.sparkSession
     small_batches(spark)
-    some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    carried = F.col(carry).cast("string") if carry else F.lit(None).cast("string")
+    some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), carried.alias("carried"))
 
     def sampled(batches):
         for batch in batches:
@@ -328,11 +331,11 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
             keys = pa.ListArray.from_arrays(pa.array(size, pa.int32()), _signed(np.concatenate([np.zeros(0, np.uint64), *[r[2] for r in rows]])))
             sketch = np.array([r[3] for r in rows], np.int64).reshape(-1, 8)
             node, n, fp = (pa.array([r[k] for r in rows], pa.int64()) for k in (0, 1, 4))
-            yield pa.RecordBatch.from_arrays([batch.column(0), node, n, fp, keys, *[pa.array(sketch[:, k].copy()) for k in range(8)]], ["doc_id", "node", "n", "fp", "keys", *SKETCH])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), node, n, fp, keys, *[pa.array(sketch[:, k].copy()) for k in range(8)]], ["doc_id", "carried", "node", "n", "fp", "keys", *SKETCH])
         release()
 
     sketch_type = ", ".join(f"{c} long" for c in SKETCH)
-    table = scratch.table(some.mapInArrow(read, f"doc_id long, node long, n long, fp long, keys array<long>, {sketch_type}"), "texts")
+    table = scratch.table(some.mapInArrow(read, f"doc_id long, carried string, node long, n long, fp long, keys array<long>, {sketch_type}"), "texts")
     named = table.where("doc_id is not null")
     nodes = scratch.table(named.groupBy("node").agg(F.min("doc_id").alias("doc_id"), *[F.first(c).alias(c) for c in ("n", "fp", "keys", *SKETCH)]), "nodes")
 
@@ -411,7 +414,7 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
     lowest = linked.join(nodes.select("node", "doc_id"), "node").groupBy("_c").agg(F.min("doc_id").alias("lowest"))
     lowest = scratch.table(join_names(linked, lowest, ["_c"]).select("node", "lowest"), "lowest")
     names = nodes.select("node", "doc_id").join(lowest, "node", "left").select("node", F.coalesce("lowest", "doc_id").alias("component_id"))
-    return join_names(table.select("doc_id", "node"), names, ["node"]).select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+    return join_names(table.select("doc_id", "carried", "node"), names, ["node"]).select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"), "carried")
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 2) -> DataFrame:

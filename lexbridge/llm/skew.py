@@ -17,7 +17,7 @@ def join_names(rows: DataFrame, names: DataFrame, on: list[str], parts: int = PA
     """
     sizes = rows.groupBy(*on).agg(F.count("*").alias("_size"))
     total = rows.count()
-    hot = sizes.where(F.col("_size") > max(1000, total // parts)).where(" and ".join(f"`{c}` is not null" for c in on)).select(*on).collect()
+    hot = sizes.where(F.col("_size") > max(100, total // parts)).where(" and ".join(f"`{c}` is not null" for c in on)).select(*on).collect()
     if not hot:
         return rows.join(names, on, "left")
     listed = F.broadcast(rows.sparkSession.createDataFrame(hot, rows.select(*on).schema))

@@ -21,7 +21,7 @@ def folder(spark, tmp_path_factory):
     item = " ".join(f"benchword{i}" for i in range(14))
     leaked = [(500, text(rng) + " " + item)]
     rows = [(d, t, "en", "s", len(t)) for d, t in docs + junk + lined + copies + leaked]
-    rows.append((600, None, None, None, None))
+    rows += [(600, None, None, None, None), (None, text(rng) + " " + item, "en", "s", 1), (500, text(rng), "en", "s", 1), (700, "", "en", "s", 0), (701, text(rng, 30000), "en", "s", 1)]
     spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{path}/documents.parquet")
     spark.createDataFrame([(d, 1, 0) for d, _ in docs[:80]] + [(d, 0, 0) for d, _ in junk[:40]], "doc_id long, quality int, toxic int").write.parquet(f"{path}/labels.parquet")
     spark.createDataFrame([(1, item)], "item_id long, text string").write.parquet(f"{path}/benchmark.parquet")
@@ -42,8 +42,10 @@ def test_each_decision_takes_effect(spark, folder):
     assert not ids["quality"] & set(range(200, 260)) and ids["quality"] >= set(range(120)) | set(range(300, 308))
     texts = {r["doc_id"]: r["text"] for r in kept["line_dedup"].collect()}
     assert [d for d in range(300, 308) if "newsletter" in texts[d]] == [307]
-    assert ids["line_dedup"] - ids["near_dedup"] == {400, 401}
-    assert ids["near_dedup"] - ids["decontaminate"] == {500}
+    assert ids["line_dedup"] - ids["near_dedup"] == {400, 401, 700}
+    assert [r["text"].count("benchword") for r in kept["near_dedup"].where("doc_id = 500").collect()].count(0) == 1
+    assert ids["near_dedup"] - ids["decontaminate"] == {None}
+    assert kept["decontaminate"].where("doc_id = 500").count() == 1 and kept["decontaminate"].where("text like '%benchword3%'").count() == 0
     assert ids["pack"] == ids["decontaminate"]
 
 
@@ -51,3 +53,11 @@ def test_run_returns_the_last_stage(spark, folder):
     import corpus_pipeline as pipeline
 
     assert {"doc_id", "piece", "sequence_id", "offset"} <= set(pipeline.run(spark, folder).columns)
+
+
+def test_empty_tables_give_empty_stages(spark, folder, tmp_path):
+    import corpus_pipeline as pipeline
+
+    for name in ("documents", "labels", "benchmark"):
+        spark.read.parquet(f"{folder}/{name}.parquet").limit(0).write.parquet(f"{tmp_path}/{name}.parquet")
+    assert pipeline.run(spark, str(tmp_path)).count() == 0
