@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -10,34 +10,77 @@ from pyspark.sql import functions as F
 from lexbridge.operators import signals as S
 from lexbridge.sources import corpora
 from lexbridge.sources.tables import table
+from lexbridge.storage import Scratch
 
 FEATURES = [*S.SIGNALS, *[f"rr_{s}" for s in S.SIGNALS], "same_string"]
 
 
-@dataclass
 class World:
-    """Tables of some language pairs that every method starts from."""
+    """Tables of some language pairs that every method starts from.
 
-    source: DataFrame
-    english: DataFrame
-    dictionary: DataFrame
-    words: DataFrame  # source words with their third
-    targets: DataFrame  # English candidates
-    days: DataFrame
+    Each is written to the shared folder when it is first used and read back after that, so the documents are scanned
+    and cut into words once, whatever number of signals follows.
+    """
+
+    def __init__(self, spark: SparkSession, sf_dir: str, pairs: tuple[str, ...] = corpora.DEFAULT, rho: str = "6"):
+        self.spark, self.sf_dir, self.pairs, self.rho = spark, sf_dir, pairs, rho
+        self.scratch = Scratch(spark, "world")
+
+    @cached_property
+    def _sides(self) -> tuple[DataFrame, DataFrame]:
+        lines = self.scratch.table(corpora.english_lines(self.spark, self.sf_dir), "lines")
+        return corpora.comparable(lines, self.pairs, self.rho)
+
+    @cached_property
+    def source(self) -> DataFrame:
+        return self.scratch.table(self._sides[0], "source")
+
+    @cached_property
+    def english(self) -> DataFrame:
+        return self.scratch.table(self._sides[1], "english")
+
+    @cached_property
+    def english_words(self) -> DataFrame:
+        """The English side's vocabulary."""
+        return self.scratch.table(S.vocabulary(self.english), "english_words")
+
+    @cached_property
+    def dictionary(self) -> DataFrame:
+        return self.scratch.table(corpora.dictionary_of(self.english_words.select("pair_id", F.col("word").alias("e")), self.pairs), "dictionary")
+
+    @cached_property
+    def words(self) -> DataFrame:
+        """Source words with their third."""
+        return self.scratch.table(S.source_words(S.vocabulary(self.source), self.dictionary), "words")
+
+    @cached_property
+    def targets(self) -> DataFrame:
+        """English candidates."""
+        return self.scratch.table(S.candidates(self.english_words), "targets")
+
+    @cached_property
+    def days(self) -> DataFrame:
+        docs = table(self.spark, self.sf_dir, "documents", "doc_id")
+        return self.scratch.table(corpora.dated(docs, table(self.spark, self.sf_dir, "events", "event_id", "ts")), "days")
+
+    @cached_property
+    def linked(self) -> DataFrame:
+        """Encyclopedia pages that both sides have."""
+        pages = lambda side: side.where("corpus = 'ency'").select("pair_id", "doc_id").distinct()
+        return self.scratch.table(pages(self.source).intersect(pages(self.english)), "linked")
+
+    @cached_property
+    def seed(self) -> DataFrame:
+        """The dictionary of the training third only, so that no tested word helps to project contexts."""
+        return self.scratch.table(self.dictionary.join(self.words.where("part = 'train'").select("pair_id", "f"), ["pair_id", "f"], "left_semi"), "seed")
 
 
 def world(spark: SparkSession, sf_dir: str, pairs: tuple[str, ...] = corpora.DEFAULT, rho: str = "6") -> World:
-    lines = corpora.english_lines(spark, sf_dir)
-    source, english = corpora.comparable(lines, pairs, rho)
-    dictionary = corpora.true_dictionary(english, pairs)
-    words = S.source_words(S.vocabulary(source), dictionary)
-    docs = table(spark, sf_dir, "documents", "doc_id")
-    return World(source, english, dictionary, words, S.candidates(S.vocabulary(english)), corpora.dated(docs, table(spark, sf_dir, "events", "event_id", "ts")))
+    return World(spark, sf_dir, pairs, rho)
 
 
 def seed_dictionary(w: World) -> DataFrame:
-    """The dictionary of the training third only, so that no tested word helps to project contexts."""
-    return w.dictionary.join(w.words.where("part = 'train'").select("pair_id", "f"), ["pair_id", "f"], "left_semi")
+    return w.seed
 
 
 def signal_scores(w: World, words: DataFrame, names: tuple[str, ...] = tuple(S.SIGNALS)) -> dict[str, DataFrame]:
@@ -45,9 +88,7 @@ def signal_scores(w: World, words: DataFrame, names: tuple[str, ...] = tuple(S.S
     keep_f, keep_e = words.select("pair_id", F.col("f").alias("word")), w.targets.select("pair_id", F.col("e").alias("word"))
     out = {}
     if "ency_topic" in names:
-        pages = lambda side: side.where("corpus = 'ency'").select("pair_id", "doc_id").distinct()
-        linked = pages(w.source).intersect(pages(w.english))
-        out["ency_topic"] = S.sparse_cosine(S.topic_signature(w.source, keep_f, linked), S.topic_signature(w.english, keep_e, linked))
+        out["ency_topic"] = S.sparse_cosine(S.topic_signature(w.source, keep_f, w.linked), S.topic_signature(w.english, keep_e, w.linked))
     if "crawl_time" in names:
         out["crawl_time"] = S.sparse_cosine(S.temporal_signature(w.source, keep_f, w.days), S.temporal_signature(w.english, keep_e, w.days))
     for corpus in ("crawl", "ency"):
@@ -64,11 +105,13 @@ def signal_scores(w: World, words: DataFrame, names: tuple[str, ...] = tuple(S.S
 def ranked_lists(scores: dict[str, DataFrame], n: int = 1000, sides: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
     """(pair_id, f, e, signal, score, rank): each signal's list of the first n; their union is the pruned candidate set.
 
-    With ``sides`` (source words and candidates with their frequencies), the frequency list needs no comparison of words.
+    With ``sides`` (source words and candidates with their frequencies), the frequency list needs no comparison of words,
+    and the spelling list no sort.
     """
+    quick = {"freq": S.top_freq, "edit": S.top_edit} if sides else {}
     out = None
     for name, scored in scores.items():
-        rows = S.top_freq(*sides, n) if name == "freq" and sides else S.top_lists(scored, S.SIGNALS[name], n)
+        rows = quick[name](*sides, n) if name in quick else S.top_lists(scored, S.SIGNALS[name], n)
         rows = rows.withColumn("signal", F.lit(name))
         out = rows if out is None else out.unionByName(rows)
     return out

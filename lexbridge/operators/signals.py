@@ -15,10 +15,20 @@ from lexbridge.functions.text import edit_norm, romanize
 SIGNALS = {"crawl_context": 1, "crawl_time": 1, "ency_context": 1, "ency_topic": 1, "edit": -1, "freq": -1}
 
 
+def spread(df: DataFrame, *keys: str) -> DataFrame:
+    """``df`` dealt by ``keys`` into as many partitions as the session has for shuffles.
+
+    Adaptive execution sizes partitions by the bytes that come in; before a join that multiplies rows a number that is
+    given stays, so that the work is spread and not only its small input.
+    """
+    return df.repartition(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *keys)
+
+
 def vocabulary(side: DataFrame) -> DataFrame:
     """(pair_id, word, n, rel): counts, and shares of the side's tokens."""
     counts = side.select("pair_id", F.explode("ws").alias("word")).groupBy("pair_id", "word").agg(F.count("*").alias("n"))
-    return counts.withColumn("rel", F.col("n") / F.sum("n").over(Window.partitionBy("pair_id")))
+    totals = side.groupBy("pair_id").agg(F.sum(F.size("ws")).alias("_all"))  # a row a pair
+    return counts.join(F.broadcast(totals), "pair_id").select("pair_id", "word", "n", (F.col("n") / F.col("_all")).alias("rel"))
 
 
 def source_words(vocab: DataFrame, dictionary: DataFrame, min_count: int = 3, cap: int = 8000) -> DataFrame:
@@ -81,7 +91,7 @@ def sparse_cosine(a: DataFrame, b: DataFrame, metric: str = "cosine") -> DataFra
     """(pair_id, f, e, score) of all pairs with a common key."""
     x = a.select("pair_id", F.col("word").alias("f"), "key", F.col("unit").alias("x"), F.col("c").alias("cx"))
     y = b.select("pair_id", F.col("word").alias("e"), "key", F.col("unit").alias("y"), F.col("c").alias("cy"))
-    both = x.join(y, ["pair_id", "key"])
+    both = spread(x, "pair_id", "key").join(spread(y, "pair_id", "key"), ["pair_id", "key"])
     if metric == "cosine":
         out = both.groupBy("pair_id", "f", "e").agg(F.sum(F.col("x") * F.col("y")).alias("score"))
     else:
@@ -106,7 +116,7 @@ def spelled_pairs(source: DataFrame, english: DataFrame) -> DataFrame:
     The source words are at most a few thousand a pair (see ``source_words``), so they are the broadcast side.
     """
     f = F.broadcast(source.select("pair_id", "f", F.col("rel").alias("rf"), romanize(F.col("f")).alias("rom")))
-    both = english.select("pair_id", "e", F.col("rel").alias("re")).join(f, "pair_id")
+    both = spread(english.select("pair_id", "e", F.col("rel").alias("re")), "pair_id", "e").join(f, "pair_id")
     return both.select("pair_id", "f", "e", F.round(edit_norm(F.col("rom"), F.col("e")), 6).alias("edit"), F.round(F.abs(F.ln("rf") - F.ln("re")), 6).alias("freq"))
 
 
@@ -116,6 +126,53 @@ def top_lists(scored: DataFrame, direction: int, n: int = 1000) -> DataFrame:
     return scored.withColumn("rank", F.rank().over(Window.partitionBy("pair_id", "f").orderBy(order))).where(F.col("rank") <= n)
 
 
+def top_edit(source: DataFrame, english: DataFrame, n: int = 1000) -> DataFrame:
+    """The lists of the spelling signal, as ``top_lists`` gives them, without sorting all pairs of words.
+
+    A word's distances take few values, so they are counted first: a value's place is one more than the pairs with
+    smaller values, and only pairs of values within the first ``n`` places are kept.
+    """
+    pairs = spelled_pairs(source, english).select("pair_id", "f", F.col("edit").alias("score"))
+    held = pairs.groupBy("pair_id", "f", "score").agg(F.count("*").alias("m"))
+    upto = F.sum("m").over(Window.partitionBy("pair_id", "f").orderBy("score"))
+    places = held.withColumn("rank", (upto - F.col("m") + 1).cast("int")).where(F.col("rank") <= n)
+    places = places.groupBy("pair_id", "f").agg(F.map_from_entries(F.collect_list(F.struct("score", "rank"))).alias("_places"))  # a short map a source word
+    both = spread(english.select("pair_id", "e"), "pair_id", "e").join(F.broadcast(source.select("pair_id", "f", romanize(F.col("f")).alias("_rom")).join(places, ["pair_id", "f"])), "pair_id")
+    scored = both.select("pair_id", "f", "e", F.round(edit_norm(F.col("_rom"), F.col("e")), 6).alias("score"), "_places")
+    return scored.select("pair_id", "f", "e", "score", F.try_element_at("_places", "score").alias("rank")).where("rank is not null")
+
+
+def near_spellings(source: DataFrame, english: DataFrame, most: float = 0.5, q: int = 2) -> DataFrame:
+    """(pair_id, f, e, edit) of all pairs with a normalised edit distance of ``most`` or less, without comparing all pairs.
+
+    Strings of lengths m and n at distance k have |m - n| <= k, and an edit touches ``q`` of a string's q-grams at most.
+    So with all q-grams in one order, rare ones first, the first ``k * q + 1`` of both have one in common, or one string
+    has no more than that; k is the most that the normalised limit leaves for a pair.  Shared grams and lengths are the
+    join key, and candidates are verified.
+    """
+    padded = lambda c: F.concat(F.lit("#" * (q - 1)), F.col(c), F.lit("$" * (q - 1)))
+    # a gram counts once per repetition: "aaa" has aa-1 and aa-2
+    grams = lambda c: F.expr(f"transform(sequence(1, length({c}) - {q - 1}), i -> substring({c}, i, {q}))")
+    f = source.select("pair_id", "f", romanize(F.col("f")).alias("s")).distinct()
+    e = english.select("pair_id", "e", F.col("e").alias("s")).distinct()
+    sides = []
+    for side, name in ((f, "f"), (e, "e")):
+        cut = side.withColumn("p", padded("s")).withColumn("n", F.length("s")).withColumn("ln", F.length(name))
+        sides.append(cut.select("pair_id", name, "s", "n", "ln", F.explode(grams("p")).alias("g")).withColumn("t", F.row_number().over(Window.partitionBy("pair_id", name, "g").orderBy("g"))).withColumn("g", F.concat("g", F.lit("-"), F.col("t").cast("string"))).drop("t"))
+    counts = sides[0].select("pair_id", "g").unionByName(sides[1].select("pair_id", "g")).groupBy("pair_id", "g").agg(F.count("*").alias("_n"))
+    # the longest partner of a string of length n within the limit has (1 + most / 2) / (1 - most / 2) times its letters
+    stretch = (1 + most / 2) / (1 - most / 2)
+    keyed = []
+    for rows, name in zip(sides, ("f", "e"), strict=True):
+        order = F.row_number().over(Window.partitionBy("pair_id", name).orderBy("_n", "g"))
+        k = F.floor(F.col("ln") * (1 + stretch) / 2 * most + 1e-9)
+        kept = rows.join(counts, ["pair_id", "g"]).withColumn("r", order).where(F.col("r") <= k * q + 1)
+        keyed.append(kept.select("pair_id", "g", name, F.col("s").alias(f"s{name}"), F.col("n").alias(f"n{name}"), F.col("ln").alias(f"l{name}")))
+    both = keyed[0].join(keyed[1], ["pair_id", "g"]).where(F.abs(F.col("nf") - F.col("ne")) <= most * (F.col("lf") + F.col("le")) / 2 + 1e-9)
+    pairs = both.select("pair_id", "f", "e", "sf").distinct()
+    return pairs.withColumn("edit", F.round(edit_norm(F.col("sf"), F.col("e")), 6)).where(F.col("edit") <= most).select("pair_id", "f", "e", "edit")
+
+
 def top_freq(source: DataFrame, english: DataFrame, n: int = 1000) -> DataFrame:
     """The lists of the frequency signal, as ``top_lists`` gives them, without comparing words with words.
 

@@ -118,9 +118,7 @@ def s_time_week(spark: SparkSession, sf: str) -> DataFrame:
 def _topics(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
     w, words = _dev(spark, sf)
     keep_f, keep_e = words.select("pair_id", F.col("f").alias("word")), w.targets.select("pair_id", F.col("e").alias("word"))
-    pages = lambda side: side.where("corpus = 'ency'").select("pair_id", "doc_id").distinct()
-    linked = pages(w.source).intersect(pages(w.english))
-    return S.topic_signature(w.source, keep_f, linked), S.topic_signature(w.english, keep_e, linked)
+    return S.topic_signature(w.source, keep_f, w.linked), S.topic_signature(w.english, keep_e, w.linked)
 
 
 def _overlap(key: str, metric: str, value: str) -> None:
@@ -192,6 +190,13 @@ for _name in ("ency_topic", "edit", "freq", "crawl_time", "crawl_context", "ency
     _topn(f"o_topn_{_name}", _name)
 
 
+@_book.add("o_near_edit", _sql("SELECT pair_id, f, e, score AS edit FROM s_edit WHERE score <= 0.5", Q.base(P3), Q.signatures("test"), Q.scores("test", ("edit",))))
+def o_near_edit(spark: SparkSession, sf: str) -> DataFrame:
+    """Candidates within a normalised edit distance of a half, found by shared q-grams and not by the full product."""
+    w = L.world(spark, sf)
+    return S.near_spellings(w.words.where("part = 'test'"), w.targets, 0.5)
+
+
 @_book.add("o_search_cost", _sql("SELECT signal, count(*) AS kept FROM lists GROUP BY signal UNION ALL SELECT 'union', count(*) FROM (SELECT DISTINCT pair_id, f, e FROM lists)", *_ALL))
 def o_search_cost(spark: SparkSession, sf: str) -> DataFrame:
     lists = _test(spark, sf)[2]

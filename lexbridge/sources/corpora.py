@@ -81,7 +81,11 @@ def comparable(lines: DataFrame, pairs: tuple[str, ...] = DEFAULT, rho: str = "6
 
 def true_dictionary(english: DataFrame, pairs: tuple[str, ...] = DEFAULT) -> DataFrame:
     """(pair_id, f, e) for every word of the English side; ambiguous words have two rows."""
-    words = english.select("pair_id", F.explode("ws").alias("e")).distinct()
+    return dictionary_of(english.select("pair_id", F.explode("ws").alias("e")).distinct(), pairs)
+
+
+def dictionary_of(words: DataFrame, pairs: tuple[str, ...] = DEFAULT) -> DataFrame:
+    """``true_dictionary`` of distinct English words (pair_id, e)."""
     out = None
     for name in pairs:
         spec = PAIRS[name]
