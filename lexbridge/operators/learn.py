@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from lexbridge.functions.text import hash_number
-from lexbridge.operators.lexicon import FEATURES, World, positions, topk_accuracy, with_spelling
+from lexbridge.operators.lexicon import FEATURES, World, positions, with_spelling
 from lexbridge.operators.signals import SIGNALS
 
 TRIES = 10
@@ -23,7 +23,7 @@ def negatives(positive: DataFrame, w: World, ratio: int = 3) -> DataFrame:
 
     The r-th draw for a word is the candidate whose number is the hash of word and r; true translations are passed over.
     """
-    numbered = w.targets.select("pair_id", "e", (F.row_number().over(Window.partitionBy("pair_id").orderBy("e")) - 1).alias("no"))
+    numbered = w.targets.select("pair_id", "e", (F.row_number().over(Window.partitionBy("pair_id").orderBy("e")) - 1).alias("no"))  # candidates of a pair are a vocabulary: bounded by the language
     sizes = F.broadcast(numbered.groupBy("pair_id").agg(F.count("*").alias("size")))
     wanted = positive.groupBy("pair_id", "f").agg((F.count("*") * ratio).alias("wanted"))
     draws = wanted.join(sizes, "pair_id").select("pair_id", "f", "wanted", F.explode(F.sequence(F.lit(1).cast("long"), F.col("wanted") + TRIES)).alias("r"), "size")
@@ -43,41 +43,54 @@ def training_rows(listed: DataFrame, w: World, words: DataFrame, ratio: int = 3)
     return with_spelling(wide, w, words)
 
 
-def sgd(x: np.ndarray, y: np.ndarray, order: np.ndarray, loss: str = "squared", update: str = "exact", passes: int = 100, rate: float = 0.5, decay: float = 0.5) -> np.ndarray:
-    """Weights of a linear model (the last one is the constant) after ``passes`` over the rows in a fixed order.
+def sgd_many(x: np.ndarray, y: np.ndarray, masks: np.ndarray, logistic: np.ndarray | bool = False, update: str = "exact", passes: int = 100, rate: float = 0.5, decay: float = 0.5) -> np.ndarray:
+    """Weights (models, features + 1) after ``passes`` over the rows in their order; the last one is the constant.
+
+    All models see the same rows and go through them together: ``masks`` (models, features) says which features a model
+    has, ``logistic`` which of them minimise logistic instead of squared loss.
 
     plain: one decaying step size.  adaptive: per-coordinate steps by the root of summed squared slopes.  scaled: also
-    divided by the largest magnitude seen of the coordinate.  exact: scaled, and a row's step follows the loss curve
-    to its end, so a prediction never passes its label.
+    divided by the largest magnitude seen of the coordinate.  exact: scaled, and with squared loss a row's step follows
+    the loss curve to its end, so a prediction never passes its label.
     """
-    x = np.concatenate([x, np.ones((len(x), 1))], axis=1)[order]
-    y = y[order]
-    weight, squares, largest, t = np.zeros(x.shape[1]), np.zeros(x.shape[1]), np.full(x.shape[1], 1e-12), 0
+    masks = np.concatenate([masks, np.ones((len(masks), 1))], axis=1)
+    rows = np.concatenate([x, np.ones((len(x), 1))], axis=1)
+    logistic = np.broadcast_to(np.asarray(logistic, bool), (len(masks),))
+    some, every = bool(logistic.any()), bool(logistic.all())
+    weight, squares, largest, t = np.zeros(masks.shape), np.zeros(masks.shape), np.full(masks.shape, 1e-12), 0
     for _ in range(passes):
-        for row, label in zip(x, y, strict=True):
+        for row, label in zip(rows, y.tolist(), strict=True):
             t += 1
-            guess = float(row @ weight)
-            if loss == "squared":
-                slope = guess - label
-            else:
+            row = masks * row
+            guess = (row * weight).sum(axis=1)
+            slope = guess - label
+            if some:
                 sign = 1.0 if label > 0 else -1.0
-                slope = -sign / (1.0 + np.exp(min(35.0, sign * guess)))
+                curved = -sign / (1.0 + np.exp(np.minimum(35.0, sign * guess)))
+                slope = curved if every else np.where(logistic, curved, slope)
+            gradient = slope[:, None] * row
             if update == "plain":
-                weight -= rate / (1 + t) ** decay * slope * row
+                weight -= rate / (1 + t) ** decay * gradient
                 continue
-            squares += (slope * row) ** 2
+            squares += gradient * gradient
             direction = row / np.maximum(squares, 1e-12) ** decay
             if update != "adaptive":
-                largest = np.maximum(largest, np.abs(row))
-                direction = direction / largest
-            reach = rate * float(direction @ row)
-            if update == "exact" and loss == "squared" and reach > 0:
-                weight -= direction * rate * slope * (1 - np.exp(-reach)) / reach
-            else:
-                weight -= rate * slope * direction
+                np.maximum(largest, np.abs(row), out=largest)
+                direction /= largest
+            step = rate * slope
+            if update == "exact" and not every:
+                reach = rate * (direction * row).sum(axis=1)
+                short = np.where(reach > 0, -np.expm1(-reach) / np.where(reach > 0, reach, 1.0), 1.0)
+                step *= np.where(logistic, 1.0, short) if some else short
+            weight -= step[:, None] * direction
     return weight
 
 
+def sgd(x: np.ndarray, y: np.ndarray, order: np.ndarray, loss: str = "squared", update: str = "exact", passes: int = 100, rate: float = 0.5, decay: float = 0.5) -> np.ndarray:
+    """One model of ``sgd_many`` over the rows in ``order``."""
+    return sgd_many(x[order], y[order], np.ones((1, x.shape[1])), loss == "logistic", update, passes, rate, decay)[0]
+
+
 def normal_equations(x: np.ndarray, y: np.ndarray, ridge: float = 1e-6) -> np.ndarray:
     x = np.concatenate([x, np.ones((len(x), 1))], axis=1)
     return np.linalg.solve(x.T @ x + ridge * np.eye(x.shape[1]), x.T @ y)
@@ -126,43 +139,103 @@ def linear(weights: dict[str, dict[str, float]]) -> Column:
     return out
 
 
-def score(feats: DataFrame, weights: dict[str, dict[str, float]]) -> DataFrame:
+def score(feats: DataFrame, weights: dict[str, dict[str, float]], places: int = 6) -> DataFrame:
     """Candidates reranked by their models: (pair_id, f, e, score, position)."""
-    return positions(feats.select("pair_id", "f", "e", F.round(linear(weights), 6).alias("score")))
+    return positions(feats.select("pair_id", "f", "e", F.round(linear(weights), places).alias("score")))
 
 
 def columns_of(feature: str, group: str) -> list[str]:
     return [feature] if group == "column" or feature == "same_string" else [feature, f"rr_{feature}"]
 
 
-def greedy(train: DataFrame, dev: DataFrame, w: World, words: DataFrame, most: int = 6, group: str = "column", k: int = 10) -> list[tuple[int, str, str, float]]:
-    """Forward selection on the dev third: rows (step, feature, pair_id, accuracy), with a last step ``all``.
+TRIALS = "pair_id string, trial string, w array<double>"
+
+
+def fit_trials(rows: DataFrame, trials: dict[str, tuple[list[str], str]], update: str = "exact", passes: int = 100) -> DataFrame:
+    """(pair_id, trial, w) for trials of (features, loss): all models of a pair learn side by side in one task.
 
-    A trial is a closed-form fit of the chosen columns and one more; a step's trials run in one grouped job over a
-    bounded dev table (listed candidates of dev words), one group a pair and trial.
+    ``w`` has a weight for each of FEATURES, 0 where a trial lacks it, and the constant.
+    """
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("_order", kind="stable")
+        masks = np.array([[float(f in columns) for f in FEATURES] for columns, _ in trials.values()])
+        w = sgd_many(pdf[FEATURES].to_numpy(float), pdf["label"].to_numpy(float), masks, np.array([loss == "logistic" for _, loss in trials.values()]), update, passes)
+        return pd.DataFrame({"pair_id": pdf["pair_id"].iloc[0], "trial": list(trials), "w": w.tolist()})
+
+    return rows.withColumn("_order", F.md5(F.concat("f", F.lit("|"), "e"))).groupBy("pair_id").applyInPandas(run, TRIALS)
+
+
+def packed(listed: DataFrame) -> DataFrame:
+    """(pair_id, f, cands): a row a source word with its listed candidates, which the lists bound; trials then need no shuffle."""
+    one = F.struct("e", F.col("label").cast("int").alias("label"), F.array(*[F.col(c).cast("double") for c in FEATURES]).alias("x"))
+    return listed.groupBy("pair_id", "f").agg(F.collect_list(one).alias("cands"))
+
+
+def trial_hits(words: DataFrame, held: DataFrame, models: DataFrame, ks: tuple[int, ...] = (10,)) -> DataFrame:
+    """(pair_id, f, trial, k, hit) of all ``words``: whether a right translation is among the first k by a trial's model."""
+    import pyarrow as pa
+
+    weights = {(r["pair_id"], r["trial"]): np.array(r["w"]) for r in models.collect()}  # a few numbers a pair and trial
+    names = sorted({t for _, t in weights})
+    shared = held.sparkSession.sparkContext.broadcast(weights)
+
+    def run(batches):
+        for batch in batches:
+            out = []
+            for pair, f, cands in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
+                rows = cands.values
+                e, label = np.array(rows.field("e").to_pylist(), object), rows.field("label").to_numpy() > 0
+                x = rows.field("x").flatten().to_numpy().reshape(len(e), -1)
+                if not label.any():
+                    continue
+                first = np.argsort(np.argsort(e))  # ties go by word
+                for t in names:
+                    w = shared.value[pair, t]
+                    value = np.round(x @ w[:-1] + w[-1], 6)
+                    best = min(((-value[i], first[i]) for i in np.flatnonzero(label).tolist()))
+                    place = 1 + int(((value > -best[0]) | ((value == -best[0]) & (first < best[1]))).sum())
+                    out += [(pair, f, t, k) for k in ks if place <= k]
+            cols = list(zip(*out, strict=True)) or [[]] * 4
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.string(), pa.string(), pa.string(), pa.int32()), strict=True)], ["pair_id", "f", "trial", "k"])
+
+    found = held.mapInArrow(run, "pair_id string, f string, trial string, k int").withColumn("hit", F.lit(1.0))
+    asked = words.select("pair_id", "f", F.explode(F.array(*map(F.lit, names))).alias("trial"), F.lit(list(ks)).alias("_k")).select("pair_id", "f", "trial", F.explode("_k").alias("k"))
+    return asked.join(found, ["pair_id", "f", "trial", "k"], "left").fillna(0.0, ["hit"])
+
+
+def trial_accuracy(words: DataFrame, held: DataFrame, models: DataFrame, ks: tuple[int, ...] = (10,)) -> DataFrame:
+    """(pair_id, trial, k, n, accuracy)."""
+    hits = trial_hits(words, held, models, ks)
+    return hits.groupBy("pair_id", "trial", "k").agg(F.count("*").alias("n"), F.round(F.avg("hit"), 6).alias("accuracy"))
+
+
+def greedy(train: DataFrame, held: DataFrame, words: DataFrame, most: int = 6, group: str = "column", k: int = 10, passes: int = 100) -> list[tuple[int, str, str, float]]:
+    """Forward selection on the dev third by the mean accuracy over pairs: rows (step, feature, pair_id, accuracy), with
+    a last step ``all``.  ``train`` and ``held`` (from ``packed``) are stored tables.
+
+    A trial is the stochastic learner on the chosen columns and one more; the trials of a step learn side by side.
     """
     pool = [*SIGNALS, "same_string"] if group == "signal" else list(FEATURES)
-    dev = dev.persist()
-    train = train.persist()
-    n_words = {r["pair_id"]: r["n"] for r in words.groupBy("pair_id").agg(F.count("*").alias("n")).collect()}
+    columns = lambda names: [c for f in names for c in columns_of(f, group)]
     chosen, out = [], []
 
-    def trial(names: list[str]) -> dict[str, float]:
-        columns = [c for f in names for c in columns_of(f, group)]
-        models = weights_of(fit(train, columns, update="closed"))
-        acc = topk_accuracy(score(dev, models), words, w.dictionary, (k,))
-        return {r["pair_id"]: r[f"top_{k}"] for r in acc.collect()}
-
-    for step in range(1, most + 1):
-        tried = {f: trial([*chosen, f]) for f in pool if f not in chosen}
-        best = min(tried, key=lambda f: (-np.mean([tried[f][p] for p in n_words]), f))
+    def tried(trials: dict[str, list[str]]) -> dict[str, dict[str, float]]:
+        models = fit_trials(train, {t: (columns(names), "squared") for t, names in trials.items()}, passes=passes)
+        found: dict[str, dict[str, float]] = {t: {} for t in trials}
+        for r in trial_accuracy(words, held, models, (k,)).collect():
+            found[r["trial"]][r["pair_id"]] = r["accuracy"]
+        return found
+
+    for step in range(1, min(most, len(pool)) + 1):
+        trials = {f: [*chosen, f] for f in pool if f not in chosen}
+        found = tried(trials | ({"all": pool} if step == 1 else {}))
+        if step == 1:
+            everything = found.pop("all")
+        best = min(trials, key=lambda f: (-np.mean(list(found[f].values()) or [0.0]), f))
         chosen.append(best)
-        out += [(step, best, p, float(tried[best][p])) for p in sorted(n_words)]
-    everything = trial(pool)
-    out += [(most + 1, "all", p, float(everything[p])) for p in sorted(n_words)]
-    dev.unpersist()
-    train.unpersist()
-    return out
+        out += [(step, best, p, float(v)) for p, v in sorted(found[best].items())]
+    return out + [(most + 1, "all", p, float(v)) for p, v in sorted(everything.items())]
 
 
 def paired_bootstrap(a: DataFrame, b: DataFrame, n: int = 1000) -> DataFrame:

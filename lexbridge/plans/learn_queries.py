@@ -41,9 +41,6 @@ def _tables(spark: SparkSession, sf: str, pairs: tuple[str, ...], parts: tuple[s
     """Features of the listed candidates of each part, and training rows; both written once."""
     scratch = Scratch(spark, "features")
     w = L.world(spark, sf, pairs)
-    w.words = scratch.table(w.words, "words")
-    w.targets = scratch.table(w.targets, "targets")
-    w.dictionary = scratch.table(w.dictionary, "dictionary")
     listed = {}
     for part in parts:
         words = w.words.where(F.col("part") == part)
@@ -70,12 +67,13 @@ def l_gram(spark: SparkSession, sf: str) -> DataFrame:
 _VALUE = " + ".join(f"{w!r}::DOUBLE" + (f" * {k}" if k != "_constant" else "") for k, w in sorted(FIXED.items(), key=lambda x: (x[0] != "_constant", x[0])))
 
 
-@_book.add("l_score_fixed", _sql(f"SELECT pair_id, f, e, score, position FROM (SELECT *, row_number() OVER (PARTITION BY pair_id, f ORDER BY score DESC, e) AS position FROM (SELECT pair_id, f, e, round({_VALUE}, 6) AS score FROM feats)) WHERE position <= 10", Q.base(P1), Q.signatures("test"), Q.scores("test"), Q.lists(), Q.features()))
+@_book.add("l_score_fixed", _sql(f"SELECT pair_id, f, e, round(score, 4) AS score, position FROM (SELECT *, row_number() OVER (PARTITION BY pair_id, f ORDER BY score DESC, e) AS position FROM (SELECT pair_id, f, e, round({_VALUE}, 5) AS score FROM feats)) WHERE position <= 10", Q.base(P1), Q.signatures("test"), Q.scores("test"), Q.lists(), Q.features()))
 def l_score_fixed(spark: SparkSession, sf: str) -> DataFrame:
     w = L.world(spark, sf, P1)
     words = w.words.where("part = 'test'")
     feats = L.features(L.ranked_lists(L.signal_scores(w, words), sides=(words, w.targets)), w, words)
-    return learn.score(feats, {p: FIXED for p in P1}).where("position <= 10")
+    ranked = learn.score(feats, {p: FIXED for p in P1}, places=5).where("position <= 10")
+    return ranked.withColumn("score", F.round("score", 4))
 
 
 def _models(key: str, **how) -> None:
@@ -85,12 +83,29 @@ def _models(key: str, **how) -> None:
 
 
 _models("l_sgd", update="exact", passes=100)
-_models("l_sgd_plain", update="plain", passes=20)
-_models("l_sgd_adaptive", update="adaptive", passes=20)
-_models("l_sgd_scaled", update="scaled", passes=20)
+_models("l_sgd_plain", update="plain", passes=100)
+_models("l_sgd_adaptive", update="adaptive", passes=100)
+_models("l_sgd_scaled", update="scaled", passes=100)
 _models("l_logistic", loss="logistic", update="scaled", passes=100)
 _models("l_closed_form", update="closed")
-_models("l_pooled", update="closed", per="pooled")
+
+
+@_book.add("l_pooled")
+def l_pooled(spark: SparkSession, sf: str) -> DataFrame:
+    """One model for two languages, beside one for each."""
+    rows = _tables(spark, sf, ("px_cognate", "px_far"), ("train",))[2]
+    return learn.fit(rows, update="closed", per="pooled").unionByName(learn.fit(rows, update="closed"))
+
+
+@_book.add("l_weight_report")
+def l_weight_report(spark: SparkSession, sf: str) -> DataFrame:
+    """Learned weights of a related language, whose words are spelled alike, and of an unrelated one."""
+    rows = _tables(spark, sf, ("px_cognate", "px_far"), ("train",))[2]
+    models = learn.fit_trials(rows, {"all": (L.FEATURES, "squared")})
+    names = F.lit([*L.FEATURES, "_constant"])
+    wide = models.select("pair_id", F.explode(F.arrays_zip(names.alias("feature"), F.col("w").alias("w"))).alias("x"))
+    pick = lambda p: F.max(F.when(F.col("pair_id") == p, F.col("x.w")))
+    return wide.groupBy(F.col("x.feature").alias("feature")).agg(pick("px_cognate").alias("related"), pick("px_far").alias("unrelated"))
 
 
 @_book.add("l_library")
@@ -112,48 +127,74 @@ def l_induce(spark: SparkSession, sf: str) -> DataFrame:
     return learn.score(listed["test"], learn.weights_of(learn.fit(rows))).where("position <= 5")
 
 
+# The first six features that ``w_greedy_curve`` chooses on the dev third (their scores and reciprocal ranks).
+SELECTED = ("ency_topic", "ency_context", "edit", "crawl_context", "crawl_time", "freq")
+
+
+def _fused(listed: DataFrame) -> DataFrame:
+    """Rank fusion as a model of the packed candidates: the mean of the reciprocal ranks."""
+    pairs = listed.select("pair_id").distinct()
+    w = [1 / len(SIGNALS) if c.startswith("rr_") else 0.0 for c in L.FEATURES] + [0.0]
+    return pairs.select("pair_id", F.lit("fusion").alias("trial"), F.array(*map(F.lit, w)).alias("w"))
+
+
+def _lexicon(spark: SparkSession, sf: str, ks: tuple[int, ...] = (10,)) -> DataFrame:
+    """(pair_id, trial, k, n, accuracy) of fusion, the model of the selected features, and that of all, on the test third."""
+    scratch = Scratch(spark, "lexicon")
+    w, listed, rows = _tables(spark, sf, P5)
+    held = scratch.table(learn.packed(listed["test"]), "held")
+    trials = {"supervised": ([c for f in SELECTED for c in learn.columns_of(f, "signal")], "squared"), "supervised_all": (L.FEATURES, "squared")}
+    models = scratch.table(learn.fit_trials(rows, trials).unionByName(_fused(listed["test"])), "models")
+    return learn.trial_accuracy(w.words.where("part = 'test'"), held, models, ks)
+
+
 @_book.add("w_lexicon_top10")
 def w_lexicon_top10(spark: SparkSession, sf: str) -> DataFrame:
-    """Top-10 accuracy of rank fusion and of the supervised model on all pairs, with a row of means."""
-    w, listed, rows = _tables(spark, sf, P5)
-    words = w.words.where("part = 'test'")
-    rr = sum((F.col(f"rr_{s}") for s in SIGNALS), F.lit(0.0))
-    fused = L.positions(listed["test"].select("pair_id", "f", "e", F.round(rr / 6, 6).alias("score")))
-    ranked = learn.score(listed["test"], learn.weights_of(learn.fit(rows)))
-    a = L.topk_accuracy(fused, words, w.dictionary).select("pair_id", "n", F.col("top_10").alias("fusion"))
-    b = L.topk_accuracy(ranked, words, w.dictionary).select("pair_id", F.col("top_10").alias("supervised"))
-    both = a.join(b, "pair_id")
-    mean = both.agg(F.sum("n").alias("n"), F.avg("fusion").alias("fusion"), F.avg("supervised").alias("supervised")).select(F.lit("mean").alias("pair_id"), "n", "fusion", "supervised")
-    return both.unionByName(mean).withColumn("gain", F.col("supervised") / F.col("fusion") - 1)
+    """Top-10 accuracy of rank fusion and of the supervised model on all pairs, with a row of means and the relative gain."""
+    wide = _lexicon(spark, sf).groupBy("pair_id", "n").pivot("trial", ["fusion", "supervised", "supervised_all"]).agg(F.max("accuracy"))
+    mean = wide.agg(F.sum("n").alias("n"), *[F.avg(c).alias(c) for c in wide.columns[2:]]).select(F.lit("mean").alias("pair_id"), "n", *wide.columns[2:])
+    return wide.unionByName(mean).withColumn("gain", F.col("supervised") / F.col("fusion") - 1)
+
+
+@_book.add("w_lexicon_quartiles")
+def w_lexicon_quartiles(spark: SparkSession, sf: str) -> DataFrame:
+    """Spread over languages: quartiles of the accuracy at 1, 5 and 10."""
+    quarter = lambda q: F.round(F.percentile("accuracy", F.lit(q)), 6)
+    return _lexicon(spark, sf, (1, 5, 10)).groupBy("trial", "k").agg(F.count("*").alias("pairs"), quarter(0.25).alias("q1"), quarter(0.5).alias("median"), quarter(0.75).alias("q3"), F.round(F.avg("accuracy"), 6).alias("mean"))
 
 
 @_book.add("w_greedy_curve")
 def w_greedy_curve(spark: SparkSession, sf: str) -> DataFrame:
-    w, listed, rows = _tables(spark, sf, P1, ("train", "dev"))
-    out = learn.greedy(rows, listed["dev"], w, w.words.where("part = 'dev'"), most=6, group="signal")
+    """Features in the order a greedy search chooses them by the mean dev accuracy over pairs, and the model of all."""
+    scratch = Scratch(spark, "greedy")
+    w, listed, rows = _tables(spark, sf, P3, ("train", "dev"))
+    held = scratch.table(learn.packed(listed["dev"]), "held")
+    out = learn.greedy(rows, held, w.words.where("part = 'dev'"), most=6, group="signal")
     return spark.createDataFrame(out, "step int, feature string, pair_id string, accuracy double")
 
 
 @_book.add("w_loss_variants")
 def w_loss_variants(spark: SparkSession, sf: str) -> DataFrame:
     """Dev accuracy of squared and logistic loss, and how sure their difference is."""
+    scratch = Scratch(spark, "losses")
     w, listed, rows = _tables(spark, sf, P3, ("train", "dev"))
-    words = w.words.where("part = 'dev'")
-    hits = {}
-    for loss, update in (("squared", "exact"), ("logistic", "scaled")):
-        ranked = learn.score(listed["dev"], learn.weights_of(learn.fit(rows, loss=loss, update=update))).where("position <= 10")
-        right = ranked.join(w.dictionary, ["pair_id", "f", "e"], "left_semi").select("pair_id", "f").distinct().withColumn("h", F.lit(1.0))
-        hits[loss] = words.select("pair_id", "f").join(right, ["pair_id", "f"], "left").select("pair_id", "f", F.coalesce("h", F.lit(0.0)).alias("hit"))
-    acc = [hits[k].groupBy("pair_id").agg(F.avg("hit").alias(k)) for k in ("squared", "logistic")]
-    return acc[0].join(acc[1], "pair_id").join(learn.paired_bootstrap(hits["squared"], hits["logistic"], 200), "pair_id")
+    models = scratch.table(learn.fit_trials(rows, {x: (L.FEATURES, x) for x in ("squared", "logistic")}), "models")
+    hits = scratch.table(learn.trial_hits(w.words.where("part = 'dev'"), scratch.table(learn.packed(listed["dev"]), "held"), models), "hits")
+    one = {x: hits.where(F.col("trial") == x).select("pair_id", "f", "hit") for x in ("squared", "logistic")}
+    acc = [one[k].groupBy("pair_id").agg(F.avg("hit").alias(k)) for k in one]
+    return acc[0].join(acc[1], "pair_id").join(learn.paired_bootstrap(one["squared"], one["logistic"], 200), "pair_id")
 
 
 @_book.add("w_negative_ratio")
 def w_negative_ratio(spark: SparkSession, sf: str) -> DataFrame:
-    w, listed, _ = _tables(spark, sf, P1, ("train", "dev"))
-    out = None
-    for ratio in (1, 2, 3, 5, 10):
+    """Dev accuracy by the number of negatives for each positive."""
+    scratch = Scratch(spark, "ratios")
+    w, listed, _ = _tables(spark, sf, P3, ("train", "dev"), 0)
+    held, words, out = scratch.table(learn.packed(listed["dev"]), "held"), w.words.where("part = 'dev'"), None
+    for ratio in range(1, 11):
         rows = learn.training_rows(listed["train"], w, w.words.where("part = 'train'"), ratio)
-        acc = L.topk_accuracy(learn.score(listed["dev"], learn.weights_of(learn.fit(rows, update="closed"))), w.words.where("part = 'dev'"), w.dictionary).withColumn("ratio", F.lit(ratio))
-        out = acc if out is None else out.unionByName(acc)
-    return out
+        models = learn.fit_trials(rows, {str(ratio): (L.FEATURES, "squared")})
+        out = models if out is None else out.unionByName(models)
+    acc = learn.trial_accuracy(words, held, scratch.table(out, "models"), (1, 10))
+    wide = acc.groupBy("pair_id", F.col("trial").cast("int").alias("ratio"), "n").agg(*[F.max(F.when(F.col("k") == k, F.col("accuracy"))).alias(f"top_{k}") for k in (1, 10)])
+    return wide
