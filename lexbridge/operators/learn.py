@@ -50,8 +50,8 @@ def sgd_many(x: np.ndarray, y: np.ndarray, masks: np.ndarray, logistic: np.ndarr
     has, ``logistic`` which of them minimise logistic instead of squared loss.
 
     plain: one decaying step size.  adaptive: per-coordinate steps by the root of summed squared slopes.  scaled: also
-    divided by the largest magnitude seen of the coordinate.  exact: scaled, and with squared loss a row's step follows
-    the loss curve to its end, so a prediction never passes its label.
+    divided by the largest magnitude seen of the coordinate.  exact: scaled, and a row's step follows the loss curve to
+    its end, so that with squared loss a prediction never passes its label.
     """
     masks = np.concatenate([masks, np.ones((len(masks), 1))], axis=1)
     rows = np.concatenate([x, np.ones((len(x), 1))], axis=1)
@@ -78,14 +78,28 @@ def sgd_many(x: np.ndarray, y: np.ndarray, masks: np.ndarray, logistic: np.ndarr
                 np.maximum(largest, np.abs(row), out=largest)
                 direction /= largest
             step = rate * slope
-            if update == "exact" and not every:
-                reach = rate * (direction * row).sum(axis=1)
-                short = np.where(reach > 0, -np.expm1(-reach) / np.where(reach > 0, reach, 1.0), 1.0)
-                step *= np.where(logistic, 1.0, short) if some else short
+            if update == "exact":
+                reach = np.maximum(rate * (direction * row).sum(axis=1), 1e-12)
+                whole = step * -np.expm1(-reach) / reach
+                if some:
+                    margin = sign * guess
+                    whole = np.where(logistic, -sign * rate * (_far_along(margin, reach) - margin) / reach, whole)
+                step = whole
             weight -= step[:, None] * direction
     return weight
 
 
+def _far_along(margin: np.ndarray, reach: np.ndarray) -> np.ndarray:
+    """Where a margin that moves by 1 / (1 + e^margin) a unit of ``reach`` arrives: the z with z + e^z = margin + e^margin + reach."""
+    margin = np.clip(margin, -30.0, 30.0)
+    goal = margin + np.exp(margin) + reach
+    z = np.where(goal > 1, np.log(np.maximum(goal, 1.0)), goal)  # never below the solution by more than a Newton step mends
+    for _ in range(6):
+        grown = np.exp(np.minimum(z, 40.0))
+        z = z - (z + grown - goal) / (1 + grown)
+    return np.maximum(z, margin)
+
+
 def sgd(x: np.ndarray, y: np.ndarray, order: np.ndarray, loss: str = "squared", update: str = "exact", passes: int = 100, rate: float = 0.5, decay: float = 0.5) -> np.ndarray:
     """One model of ``sgd_many`` over the rows in ``order``."""
     return sgd_many(x[order], y[order], np.ones((1, x.shape[1])), loss == "logistic", update, passes, rate, decay)[0]

@@ -310,10 +310,15 @@ def search(words: list[str], options: dict[tuple[int, int], list[tuple[tuple[str
     return out
 
 
+def language_of(pair: str) -> str:
+    return pair.split("|")[0]
+
+
 def decode(sentences: DataFrame, table: DataFrame, lm_counts: dict[str, dict[str, int]], weights: dict[str, dict[str, float]], kbest: int = 1, beam: int = 50, distortion: int = 4, most: int = 7) -> DataFrame:
     """(pair_id, sent_id, rank, score, hyp, feats) of each sentence (pair_id, sent_id, f).
 
-    Spans of the sentences are joined with the table; a sentence and its options form one row, searched on its own.
+    Spans of the sentences are joined with the table; a sentence and its options form one row, searched on its own.  A
+    pair_id may be "pair|system": systems with tables of their own are decoded together, on the pair's language model.
     """
     spans = sentences.select("pair_id", "sent_id", F.col("f").alias("fw"), F.posexplode("f").alias("a", "_w"))
     spans = spans.select("pair_id", "sent_id", "a", F.explode(F.sequence(F.col("a") + 1, F.least(F.col("a") + most, F.size("fw")))).alias("b"), "fw")
@@ -332,7 +337,10 @@ def decode(sentences: DataFrame, table: DataFrame, lm_counts: dict[str, dict[str
                 spans = defaultdict(list)
                 for x in held if held is not None else ():
                     spans[x["a"], x["b"]].append((tuple(x["e"].split(" ")), dict(x["feats"])))
-                lm = models.setdefault(pair, LanguageModel(shared.value[0][pair]))
+                language = language_of(pair)
+                if language not in models:
+                    models[language] = LanguageModel(shared.value[0][language])
+                lm = models[language]
                 for r, (value, text, feats) in enumerate(search(list(f), dict(spans), lm, shared.value[1][pair], beam, distortion, kbest)):
                     out.append((pair, sent, r, value, " ".join(text), feats))
             yield pd.DataFrame(out, columns=["pair_id", "sent_id", "rank", "score", "hyp", "feats"])
@@ -381,6 +389,7 @@ def _grams(c: str, n: int):
 
 
 START = {"tm_ef": 0.3, "tm_fe": 0.2, "lex_ef": 0.2, "lex_fe": 0.2, "lm": 0.5, "words": 0.3, "phrases": 0.1, "distortion": 0.1, "is_induced": 0.1}
+START |= {f: 0.1 for f in ("phr_topic", "phr_time", "phr_ctx_crawl", "phr_ctx_ency", "lex_topic", "lex_time", "lex_ctx_crawl", "lex_ctx_ency")} | {"lex_edit": -0.1}
 
 
 def tune(dev: DataFrame, table: DataFrame, lm_counts: dict, pairs: list[str], iters: int = 3, kbest: int = 30, step: float = 0.01, beam: int = 20) -> dict[str, dict[str, float]]:

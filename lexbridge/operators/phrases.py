@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from lexbridge.operators import signals as S
+from lexbridge.operators.lexicon import World
 from lexbridge.storage import Scratch
 
 
@@ -65,7 +66,6 @@ def phrasal_scores(pairs: DataFrame, source: DataFrame, english: DataFrame, days
     for s, side, col in (("f", source, "f"), ("e", english, "e")):
         wanted = pairs.select("pair_id", F.col(col).alias("phrase"))
         units[s] = scratch.table(occurrences(side, wanted, most), f"units_{s}")
-    linked = units["f"].where("corpus = 'ency'").select("pair_id", "doc_id").distinct()
     linked = source.where("corpus = 'ency'").select("pair_id", "doc_id").intersect(english.where("corpus = 'ency'").select("pair_id", "doc_id"))
 
     def counted(rows: DataFrame) -> DataFrame:
@@ -86,6 +86,21 @@ def phrasal_scores(pairs: DataFrame, source: DataFrame, english: DataFrame, days
     return out.fillna(0.0)
 
 
+def similarities(linked: DataFrame, w: World, most: int = 7) -> DataFrame:
+    """Phrasal and lexical similarities of phrase pairs (pair_id, f, e, links): the signals over whole phrases, and the
+    means over their word links of the words' topic, time, context and spelling."""
+    scratch = Scratch(linked.sparkSession, "similarities")
+    cell = F.explode(F.filter(F.split("links", " "), lambda x: x != "")).alias("l")
+    cells = linked.select("pair_id", F.split("f", " ").alias("fw"), F.split("e", " ").alias("ew"), cell)
+    words = cells.select("pair_id", F.get("fw", F.split("l", "-")[0].cast("int")).alias("f"), F.get("ew", F.split("l", "-")[1].cast("int")).alias("e")).distinct()
+    units = scratch.table(linked.select("pair_id", "f", "e").unionByName(words).distinct(), "units")
+    phrasal = scratch.table(phrasal_scores(units, w.source, w.english, w.days, w.seed, most), "phrasal")
+    names = {"phr_topic": "topic", "phr_time": "time", "phr_ctx_crawl": "ctx_crawl", "phr_ctx_ency": "ctx_ency"}
+    scored = phrasal.select("pair_id", "f", "e", *[F.col(a).alias(b) for a, b in names.items()], F.round(S.edit_norm(S.romanize(F.col("f")), F.col("e")), 6).alias("edit"))
+    lexical = lexical_scores(linked, scored, [*names.values(), "edit"])
+    return phrasal.join(lexical, ["pair_id", "f", "e"])
+
+
 def cosine_for(pairs: DataFrame, a: DataFrame, b: DataFrame) -> DataFrame:
     """(pair_id, f, e, score) of given pairs only; pairs without a common key have no row."""
     x = a.select("pair_id", F.col("word").alias("f"), "key", F.col("unit").alias("x"))

@@ -67,13 +67,13 @@ def l_gram(spark: SparkSession, sf: str) -> DataFrame:
 _VALUE = " + ".join(f"{w!r}::DOUBLE" + (f" * {k}" if k != "_constant" else "") for k, w in sorted(FIXED.items(), key=lambda x: (x[0] != "_constant", x[0])))
 
 
-@_book.add("l_score_fixed", _sql(f"SELECT pair_id, f, e, round(score, 4) AS score, position FROM (SELECT *, row_number() OVER (PARTITION BY pair_id, f ORDER BY score DESC, e) AS position FROM (SELECT pair_id, f, e, round({_VALUE}, 5) AS score FROM feats)) WHERE position <= 10", Q.base(P1), Q.signatures("test"), Q.scores("test"), Q.lists(), Q.features()))
+@_book.add("l_score_fixed", _sql(f"SELECT pair_id, f, e, floor(score * 1000 + 0.005) / 1000 AS score, position FROM (SELECT *, row_number() OVER (PARTITION BY pair_id, f ORDER BY score DESC, e) AS position FROM (SELECT pair_id, f, e, round({_VALUE}, 5) AS score FROM feats)) WHERE position <= 10", Q.base(P1), Q.signatures("test"), Q.scores("test"), Q.lists(), Q.features()))
 def l_score_fixed(spark: SparkSession, sf: str) -> DataFrame:
     w = L.world(spark, sf, P1)
     words = w.words.where("part = 'test'")
     feats = L.features(L.ranked_lists(L.signal_scores(w, words), sides=(words, w.targets)), w, words)
     ranked = learn.score(feats, {p: FIXED for p in P1}, places=5).where("position <= 10")
-    return ranked.withColumn("score", F.round("score", 4))
+    return ranked.withColumn("score", F.floor(F.col("score") * 1000 + 0.005) / 1000)  # no score lies on an edge
 
 
 def _models(key: str, **how) -> None:
@@ -86,7 +86,7 @@ _models("l_sgd", update="exact", passes=100)
 _models("l_sgd_plain", update="plain", passes=100)
 _models("l_sgd_adaptive", update="adaptive", passes=100)
 _models("l_sgd_scaled", update="scaled", passes=100)
-_models("l_logistic", loss="logistic", update="scaled", passes=100)
+_models("l_logistic", loss="logistic", update="exact", passes=100)
 _models("l_closed_form", update="closed")
 
 

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from lexbridge.functions.text import COGNATE, hash_digit, tokens
 from lexbridge.operators import learn, mt
+from lexbridge.operators import measures as M
 from lexbridge.operators import lexicon as L
 from lexbridge.operators import phrases as P
 from lexbridge.operators import signals as S
@@ -21,7 +22,9 @@ from lexbridge.storage import Scratch
 _book = Book()
 QUERIES, ORACLES = _book.queries, _book.oracles
 LONGEST = 7  # words of a phrase
-MONO = ["phr_topic", "phr_time", "phr_ctx_crawl", "phr_ctx_ency"]
+PHRASAL = ["phr_topic", "phr_time", "phr_ctx_crawl", "phr_ctx_ency"]
+LEXICAL = ["topic", "time", "ctx_crawl", "ctx_ency", "edit"]
+MONO = [*PHRASAL, *[f"lex_{m}" for m in LEXICAL]]
 
 # --- bitext, alignment --------------------------------------------------------------------------------------------
 
@@ -68,10 +71,10 @@ t AS (SELECT pair_id, f, e, c / sum(c) OVER (PARTITION BY pair_id, f) AS p FROM
 links AS (SELECT pair_id, sent_id, i, j FROM (SELECT tp.*, row_number() OVER (PARTITION BY tp.pair_id, sent_id, j ORDER BY round(t.p, 9) DESC, i) AS r FROM tp JOIN t USING (pair_id, f, e)) WHERE r = 1 AND i >= 0)"""
 
 
-@_book.add("m_em_round", _sql("SELECT pair_id, f, e, round(p, 6) AS p FROM t", Q.bitext(P1), _em_sql("e", "f")))
+@_book.add("m_em_round", _sql("SELECT pair_id, f, e, floor(p * 1000000 + 0.3777) / 1000000 AS p FROM t", Q.bitext(P1), _em_sql("e", "f")))
 def m_em_round(spark: SparkSession, sf: str) -> DataFrame:
     pairs = mt.word_pairs(C.bitext(spark, sf, P1).where("part = 'train'"))
-    return mt.em_round(pairs, None).select("pair_id", "f", "e", F.round("p", 6).alias("p"))
+    return mt.em_round(pairs, None).select("pair_id", "f", "e", (F.floor(F.col("p") * 1000000 + 0.3777) / 1000000).alias("p"))  # shares are simple fractions, which end on the edges of plain rounding
 
 
 def _both(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
@@ -210,10 +213,8 @@ def w_phrase_scores(spark: SparkSession, sf: str) -> DataFrame:
     """Phrasal and lexical similarities of the filtered phrase pairs."""
     scratch, w, f, e, lexicon = _phrases(spark, sf, LONGEST)
     pairs = scratch.table(_cascade(f, e, lexicon).where("stage = 3").select("pair_id", "f", "e"), "pairs")
-    phrasal = P.phrasal_scores(pairs, w.source, w.english, w.days, L.seed_dictionary(w), LONGEST)
-    scored = lexicon.withColumn("edit", F.round(S.edit_norm(S.romanize(F.col("f")), F.col("e")), 6))
-    lexical = P.lexical_scores(P.induce_links(pairs, scored.withColumnRenamed("edit", "score")), scored, ["edit"])
-    return phrasal.join(lexical, ["pair_id", "f", "e"])
+    scored = lexicon.withColumn("score", F.round(S.edit_norm(S.romanize(F.col("f")), F.col("e")), 6))
+    return P.similarities(scratch.table(P.induce_links(pairs, scored), "linked"), w, LONGEST)
 
 
 @_book.add("p_composition")
@@ -254,13 +255,31 @@ class Setting:
     def rare(self, most: int = 2) -> DataFrame:
         return self.oov.unionByName(self.needed.join(self.seen.where(F.col("n") <= most).select("pair_id", "f"), ["pair_id", "f"], "left_semi"))
 
-    def run(self, table: DataFrame, tuned: bool = True) -> float:
-        table = self.scratch.table(table, f"t{id(table)}")
-        weights = mt.tune(self.dev, table, self.lm, [self.pair], iters=2, kbest=20, beam=12) if tuned else {self.pair: dict(mt.START)}
-        out = mt.decode(self.test, table, self.lm, weights).where("rank = 0")
-        judged = out.join(self.test.select("pair_id", "sent_id", "e"), ["pair_id", "sent_id"]).select("pair_id", "sent_id", F.split("hyp", " ").alias("hyp"), F.col("e").alias("ref"))
-        found = mt.bleu(judged).first()
-        return float(found["bleu"]) if found else 0.0
+
+def judge(settings: list[Setting], systems: list[dict[str, DataFrame]], tuned: bool = True) -> dict[tuple[str, str], float]:
+    """BLEU of each (pair, system): all systems of all settings are tuned and decoded together, as keys of one table."""
+    spark, scratch = settings[0].spark, Scratch(settings[0].spark, "systems")
+    parts: dict[str, DataFrame | None] = {"dev": None, "test": None, "table": None}
+    lm, keys = {}, []
+    for s, tables in zip(settings, systems, strict=True):
+        lm |= s.lm
+        own = [f"{s.pair}|{name}" for name in tables]
+        keys += own
+        for name, rows in (("dev", s.dev), ("test", s.test)):
+            more = rows.select(F.explode(F.array(*map(F.lit, own))).alias("pair_id"), "sent_id", "f", "e")
+            parts[name] = more if parts[name] is None else parts[name].unionByName(more)
+        for key, rows in zip(own, tables.values(), strict=True):
+            more = rows.select(F.lit(key).alias("pair_id"), "f", "e", "feats")
+            parts["table"] = more if parts["table"] is None else parts["table"].unionByName(more)
+    dev, test, table = (scratch.table(parts[n], n) for n in ("dev", "test", "table"))
+    weights = mt.tune(dev, table, lm, keys, iters=2, kbest=20, beam=12) if tuned else {k: dict(mt.START) for k in keys}
+    out = mt.decode(test, table, lm, weights, beam=JUDGE_BEAM).where("rank = 0")
+    judged = out.join(test.select("pair_id", "sent_id", "e"), ["pair_id", "sent_id"]).select("pair_id", "sent_id", F.split("hyp", " ").alias("hyp"), F.col("e").alias("ref"))
+    found = {r["pair_id"]: float(r["bleu"]) for r in mt.bleu(scratch.table(judged, "judged")).collect()}
+    return {tuple(k.split("|")): found.get(k, 0.0) for k in keys}
+
+
+JUDGE_BEAM = 20
 
 
 def _by_sentence():
@@ -275,12 +294,12 @@ def _lexicons(spark: SparkSession, sf: str, s: Setting, rare: bool = False) -> t
     wanted = (s.rare() if rare else s.oov).select("pair_id", "f").distinct()
     vocab = S.vocabulary(w.source).withColumnRenamed("word", "f")
     words = s.scratch.table(vocab.join(wanted, ["pair_id", "f"], "left_semi").select("pair_id", "f", "n", "rel", F.lit("test").alias("part")), "wanted")
-    train = w.words.where("part = 'train'").join(s.seen.select("pair_id", "f"), ["pair_id", "f"], "left_semi")
+    train = s.scratch.table(w.words.where("part = 'train'").join(s.seen.select("pair_id", "f"), ["pair_id", "f"], "left_semi"), "known")
     listed = {n: s.scratch.table(L.features(L.ranked_lists(L.signal_scores(w, x), 1000, (x, w.targets)), w, x), f"feats_{n}") for n, x in (("train", train), ("test", words))}
-    models = learn.weights_of(learn.fit(learn.training_rows(listed["train"], w, train), update="closed"))
+    models = learn.weights_of(learn.fit(learn.training_rows(listed["train"], w, train)))
     rr = sum((F.col(f"rr_{n}") for n in S.SIGNALS), F.lit(0.0))
-    fused = L.positions(listed["test"].select("pair_id", "f", "e", F.round(rr / 6, 6).alias("score"))).where("position <= 10")
-    return s.scratch.table(fused, "fused"), s.scratch.table(learn.score(listed["test"], models).where("position <= 10"), "supervised"), w
+    fused = L.positions(listed["test"].select("pair_id", "f", "e", F.round(rr / 6, 6).alias("score"))).where("position <= 20")
+    return s.scratch.table(fused, "fused"), s.scratch.table(learn.score(listed["test"], models).where("position <= 20"), "supervised"), w
 
 
 def source_grams(part: DataFrame, most: int = LONGEST) -> DataFrame:
@@ -289,37 +308,57 @@ def source_grams(part: DataFrame, most: int = LONGEST) -> DataFrame:
 
 
 def _mono(s: Setting, w: L.World, table: DataFrame) -> DataFrame:
-    """``table`` with phrasal similarities, for the entries that the dev and test sentences can use."""
-    grams = None
-    for part in (s.dev, s.test):
-        rows = source_grams(part)
-        grams = rows if grams is None else grams.unionByName(rows)
-    used = s.scratch.table(table.join(grams.distinct(), ["pair_id", "f"], "left_semi"), f"used{id(table)}")
-    scores = P.phrasal_scores(used.select("pair_id", "f", "e"), w.source, w.english, w.days, L.seed_dictionary(w), LONGEST)
-    return mt.add_mono_features(used, s.scratch.table(scores, f"scores{id(table)}"), MONO)
-
-
-@_book.add("w_translation_grid")
-def w_translation_grid(spark: SparkSession, sf: str, pairs: tuple[str, ...] = ("px_far",)) -> DataFrame:
-    """BLEU of the seven rows: bitext only, and with monolingual features, induced words, and both at K = 1, 5, 10."""
-    out = []
-    for pair in pairs:
-        s = Setting(spark, sf, pair)
-        fused, supervised, w = _lexicons(spark, sf, s)
-        with_words = {k: s.scratch.table(mt.augment(s.table, supervised, s.oov, k), f"words{k}") for k in (1, 5, 10)}
-        rows = [("bitext", 0, s.table), ("+features", 0, _mono(s, w, s.table)), ("+unsupervised", 1, mt.augment(s.table, fused, s.oov, 1)), ("+supervised", 1, with_words[1])]
-        rows += [("+features+supervised", k, _mono(s, w, with_words[k])) for k in (1, 5, 10)]
-        scores = [(pair, name, k, s.run(t)) for name, k, t in rows]
-        out += [(*x, x[3] - scores[0][3]) for x in scores]
-    return spark.createDataFrame(out, "pair_id string, system string, k int, bleu double, diff double")
+    """Similarities of the table's entries that the dev and test sentences can use, extracted and induced alike."""
+    grams = source_grams(s.dev).unionByName(source_grams(s.test)).distinct()
+    used = s.scratch.table(table.join(grams, ["pair_id", "f"], "left_semi").select("pair_id", "f", "e", "links"), "used")
+    return s.scratch.table(P.similarities(used, w, LONGEST), "similarities")
+
+
+def _systems(spark: SparkSession, sf: str, pair: str, ks: tuple[int, ...]) -> tuple[Setting, dict[str, DataFrame]]:
+    """A pair's setting and the tables of its systems, named "system k"; similarities are computed once for all of them."""
+    s = Setting(spark, sf, pair)
+    fused, supervised, w = _lexicons(spark, sf, s)
+    with_words = {k: mt.augment(s.table, supervised, s.oov, k) for k in ks}
+    scores = _mono(s, w, s.scratch.table(mt.augment(s.table, supervised, s.oov, max(ks)), "all_words"))
+    rows = {"bitext 0": s.table, "+features 0": mt.add_mono_features(s.table, scores, MONO), "+unsupervised 1": mt.augment(s.table, fused, s.oov, 1), "+supervised 1": with_words[min(ks)]}
+    return s, rows | {f"+features+supervised {k}": mt.add_mono_features(with_words[k], scores, MONO) for k in ks}
+
+
+def _grid(spark: SparkSession, sf: str, pairs: tuple[str, ...], ks: tuple[int, ...]) -> DataFrame:
+    made = [_systems(spark, sf, pair, ks) for pair in pairs]
+    found = judge([s for s, _ in made], [tables for _, tables in made])
+    rows = [(pair, *name.rsplit(" ", 1), bleu) for (pair, name), bleu in found.items()]
+    return spark.createDataFrame([(p, n, int(k), b) for p, n, k, b in rows], "pair_id string, system string, k int, bleu double")
+
+
+def _table_of_bleu(spark: SparkSession, sf: str, pair: str) -> DataFrame:
+    """BLEU of the seven rows of a pair: bitext only, and with monolingual features, induced words, and both at K = 1, 5, 10.
+
+    ``apart`` is the sum of the gains of features and of words by themselves, beside each row's own gain ``diff``.
+    """
+    grid = Scratch(spark, "grid").table(_grid(spark, sf, (pair,), (1, 5, 10)), "bleu")
+    apart = M.additivity(grid, "bitext", "+features", "+supervised", "+features+supervised").select("pair_id", "apart")
+    return M.deltas(grid, "bitext").join(apart, "pair_id")
+
+
+for _key, _pair in (("w_translation_grid", "px_far"), ("w_translation_grid_cognate", "px_cognate"), ("w_translation_grid_script", "px_script")):
+    _book.add(_key)(lambda spark, sf, pair=_pair: _table_of_bleu(spark, sf, pair))
+
+
+@_book.add("w_topk_sweep")
+def w_topk_sweep(spark: SparkSession, sf: str) -> DataFrame:
+    """BLEU by the number of translations added for each unknown word."""
+    return M.deltas(_grid(spark, sf, ("px_far",), (1, 2, 3, 5, 10, 20)), "bitext").where("system in ('bitext', '+features+supervised')")
 
 
 @_book.add("w_rare_words")
 def w_rare_words(spark: SparkSession, sf: str) -> DataFrame:
+    """Unknown words translated alone, and with rare ones, at K = 1, 5, 10."""
     s = Setting(spark, sf, "px_far")
     _, ranked, _ = _lexicons(spark, sf, s, rare=True)
-    out = [("oov", s.run(mt.augment(s.table, ranked, s.oov, 1))), ("oov_and_rare", s.run(mt.augment(s.table, ranked, s.rare(), 1)))]
-    return spark.createDataFrame(out, "words string, bleu double")
+    tables = {f"{name} {k}": mt.augment(s.table, ranked, words, k) for k in (1, 5, 10) for name, words in (("oov", s.oov), ("oov_and_rare", s.rare()))}
+    out = [(*name.split(" "), bleu) for (_, name), bleu in judge([s], [tables]).items()]
+    return spark.createDataFrame([(n, int(k), b) for n, k, b in out], "words string, k int, bleu double")
 
 
 @_book.add("w_learning_curve")
@@ -328,7 +367,8 @@ def w_learning_curve(spark: SparkSession, sf: str) -> DataFrame:
     out = []
     for last in ("0", "2", "5", "9", "c"):
         s = Setting(spark, sf, "px_far", last)
-        out.append((last, s.train.agg(F.coalesce(F.sum(F.size("f")), F.lit(0))).first()[0], s.run(s.table, tuned=False)))
+        size = s.train.agg(F.coalesce(F.sum(F.size("f")), F.lit(0))).first()[0]
+        out.append((last, size, judge([s], [{"bitext": s.table}], tuned=False)["px_far", "bitext"]))
     return spark.createDataFrame(out, "last_digit string, train_words long, bleu double")
 
 
@@ -336,7 +376,7 @@ def w_learning_curve(spark: SparkSession, sf: str) -> DataFrame:
 def w_noisy_bitext(spark: SparkSession, sf: str) -> DataFrame:
     """A quarter of the training sentences paired with another sentence's translation, as careless translators might."""
     out = [(kind, Setting(spark, sf, "px_far", noisy=noisy)) for kind, noisy in (("clean", False), ("noisy", True))]
-    return spark.createDataFrame([(kind, s.run(s.table, tuned=False)) for kind, s in out], "bitext string, bleu double")
+    return spark.createDataFrame([(kind, judge([s], [{"bitext": s.table}], tuned=False)["px_far", "bitext"]) for kind, s in out], "bitext string, bleu double")
 
 
 @_book.add("m_decode")

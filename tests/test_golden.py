@@ -192,3 +192,104 @@ def test_additivity_of_gains(spark):
     out = {r["pair_id"]: (r["apart"], r["together"]) for r in measures.additivity(grid, "base", "features", "words", "both").collect()}
     assert out == {"a": (0.75, 0.7), "b": (0.5, 0.75)}
     assert measures.summary(spark.createDataFrame([("a", 0.2, 0.3), ("b", 0.4, 0.6)], "pair_id string, x double, y double"), "x", "y").first()["gain"] == pytest.approx(0.5)
+
+
+def stepwise(x, y, loss, update, passes, rate=0.5):
+    """The learner's update rules with plain numbers, one coordinate at a time."""
+    import math
+
+    n = len(x[0]) + 1
+    w, squares, largest, t = [0.0] * n, [0.0] * n, [1e-12] * n, 0
+    for _ in range(passes):
+        for row, label in zip(x, y, strict=True):
+            row, t = [*row, 1.0], t + 1
+            guess = sum(a * b for a, b in zip(row, w, strict=True))
+            sign = 1.0 if label > 0 else -1.0
+            slope = guess - label if loss == "squared" else -sign / (1 + math.exp(sign * guess))
+            if update == "plain":
+                w = [a - rate / (1 + t) ** 0.5 * slope * b for a, b in zip(w, row, strict=True)]
+                continue
+            squares = [s + (slope * b) ** 2 for s, b in zip(squares, row, strict=True)]
+            direction = [b / math.sqrt(max(s, 1e-12)) for b, s in zip(row, squares, strict=True)]
+            if update != "adaptive":
+                largest = [max(a, abs(b)) for a, b in zip(largest, row, strict=True)]
+                direction = [d / a for d, a in zip(direction, largest, strict=True)]
+            step = rate * slope
+            reach = rate * sum(d * b for d, b in zip(direction, row, strict=True))
+            if update == "exact" and loss == "squared":
+                step *= (1 - math.exp(-reach)) / reach
+            elif update == "exact":
+                low, high, goal = sign * guess, sign * guess + reach, sign * guess + math.exp(sign * guess) + reach
+                for _ in range(200):
+                    mid = (low + high) / 2
+                    low, high = (mid, high) if mid + math.exp(mid) < goal else (low, mid)
+                step = -sign * rate * (low - sign * guess) / reach
+            w = [a - step * d for a, d in zip(w, direction, strict=True)]
+    return w
+
+
+@pytest.mark.parametrize("loss", ["squared", "logistic"])
+@pytest.mark.parametrize("update", ["plain", "adaptive", "scaled", "exact"])
+def test_learner_against_plain_steps(loss, update):
+    import numpy as np
+
+    from lexbridge.operators import learn
+
+    rng = np.random.default_rng(1)
+    x, y = rng.random((12, 3)) * [1, 5, 0.1], rng.integers(0, 2, 12).astype(float)
+    assert np.allclose(learn.sgd(x, y, np.arange(12), loss, update, 3), stepwise(x.tolist(), y.tolist(), loss, update, 3), atol=1e-6)
+    masks = np.array([[1, 1, 1], [1, 0, 1], [0, 0, 1]], float)
+    many = learn.sgd_many(x, y, masks, [loss == "logistic"] * 3, update, 3)
+    for k, mask in enumerate(masks):
+        own = mask > 0
+        assert np.allclose(many[k][np.append(own, True)], stepwise(x[:, own].tolist(), y.tolist(), loss, update, 3), atol=1e-6) and not many[k][:-1][~own].any()
+
+
+def test_trials_are_judged_like_ranked_lists(spark):
+    import numpy as np
+    from pyspark.sql import functions as F
+
+    from lexbridge.operators import learn
+    from lexbridge.operators import lexicon as L
+
+    rng = np.random.default_rng(2)
+    rows = [("p", f"f{i}", f"e{j}", *[float(v) for v in rng.integers(0, 4, 12)], 0, int(j == i)) for i in range(20) for j in range(i, i + 15)]
+    listed = spark.createDataFrame(rows, ["pair_id", "f", "e", *L.FEATURES, "label"])
+    words = spark.createDataFrame([("p", f"f{i}") for i in range(22)], "pair_id string, f string")
+    truth = spark.createDataFrame([("p", f"f{i}", f"e{i}") for i in range(22)], "pair_id string, f string, e string")
+    w = [float(v) for v in rng.integers(-2, 3, 14)]
+    models = spark.createDataFrame([("p", "t", w)], learn.TRIALS)
+    got = {r["k"]: r["accuracy"] for r in learn.trial_accuracy(words, learn.packed(listed), models, (1, 5)).collect()}
+    ranked = learn.score(listed.withColumn("same_string", F.col("same_string").cast("double")), {"p": dict(zip([*L.FEATURES, "_constant"], w, strict=True))})
+    want = L.topk_accuracy(ranked, words, truth, (1, 5)).first()
+    assert (got[1], got[5]) == (want["top_1"], want["top_5"])
+
+
+def test_near_spellings_find_all_pairs(spark):
+    import random
+
+    from lexbridge.operators import signals as S
+
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choice("abc") for _ in range(rng.randint(1, 8)))
+    fs, es = sorted({word() for _ in range(60)}), sorted({word() for _ in range(60)})
+    f = spark.createDataFrame([("p", x, 1, 0.1) for x in fs], "pair_id string, f string, n int, rel double")
+    e = spark.createDataFrame([("p", x, 1, 0.1) for x in es], "pair_id string, e string, n int, rel double")
+    every = S.spelled_pairs(f, e)
+    for most in (0.2, 0.5):
+        want = {(r["f"], r["e"], r["edit"]) for r in every.where(f"edit <= {most}").collect()}
+        assert {(r["f"], r["e"], r["edit"]) for r in S.near_spellings(f, e, most).collect()} == want
+    a, b = S.top_lists(every.select("pair_id", "f", "e", every["edit"].alias("score")), -1, 7), S.top_edit(f, e, 7)
+    assert sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect()))
+
+
+def test_tuner_prefers_the_feature_that_helps(spark):
+    from lexbridge.operators import mt
+
+    dev = spark.createDataFrame([("p|s", f"{i}", ["x", "y"], ["a", "b"]) for i in range(6)], "pair_id string, sent_id string, f array<string>, e array<string>")
+    feats = lambda good: {"tm_ef": -1.0, "tm_fe": -1.0, "lex_ef": -1.0, "lex_fe": -1.0, "phr_topic": float(good)}
+    table = spark.createDataFrame([("p|s", "x", "a", feats(1)), ("p|s", "x", "z", feats(0)), ("p|s", "y", "b", feats(1)), ("p|s", "y", "z", feats(0))], "pair_id string, f string, e string, feats map<string,double>")
+    lm = {"p": {"z": 5, "a": 1, "b": 1, "z z": 4, "<s>": 5, "<s> z": 5}}
+    weights = mt.tune(dev, table, lm, ["p|s"], iters=4, kbest=4, step=1.0)
+    best = mt.decode(dev, table, lm, weights).where("rank = 0").select("hyp").distinct().collect()
+    assert weights["p|s"]["phr_topic"] > mt.START["phr_topic"] and [r["hyp"] for r in best] == ["a b"]
