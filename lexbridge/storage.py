@@ -2,7 +2,7 @@
 
 Long plans are cut by writing a table and reading it again: lost executors then cost a re-read and not a re-run, and
 nothing lives in one machine's folder.  The folder is the session's ``spark.checkpoint.dir``; only where that is
-unset (tests, notebooks) is a temporary one made and set.
+unset on a local master (tests, notebooks) is a temporary one made and set; on a cluster that is an error.
 """
 
 from __future__ import annotations
@@ -23,6 +23,8 @@ def shared_dir(spark: SparkSession) -> str:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
         found = found.get() if found.isDefined() else None
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="lexbridge-"))
         found = spark.sparkContext._jsc.sc().getCheckpointDir().get()
     return found.rstrip("/")
