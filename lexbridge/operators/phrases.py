@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from lexbridge.operators import signals as S
+from lexbridge.operators.learn import linear
 from lexbridge.operators.lexicon import World
 from lexbridge.storage import Scratch
 
@@ -145,3 +146,29 @@ def composition_features(f: DataFrame, english: DataFrame, lexicon: DataFrame, t
     pmi = F.round(F.ln(F.col("n") * F.lit(float(total)) / (F.col("n_a") * F.col("n_b"))), 6)
     cover = (F.col("t_a").isNotNull().cast("int") + F.col("t_b").isNotNull().cast("int")) / 2.0
     return two.select("pair_id", "phrase", pmi.alias("pmi"), cover.alias("cover"), "straight", "swapped", ((F.col("straight") + F.col("swapped")) > 0).alias("compositional"))
+
+
+COMPOSITION = ["association", "cover", "seen_straight", "seen_swapped"]
+
+
+def word_by_word(table: DataFrame) -> DataFrame:
+    """(pair_id, phrase, label) of two-word source phrases of a phrase table (pair_id, f, e, feats): 1 if the commonest
+    translation is that of the two words, in either order.  These are the labels of ``skip_phrases``; they need bitext."""
+    order = Window.partitionBy("pair_id", "f").orderBy(F.col("feats")["tm_ef"].desc(), "e")
+    best = table.withColumn("r", F.row_number().over(order)).where("r = 1").select("pair_id", "f", "e")
+    one = best.where("instr(f, ' ') = 0")
+    two = best.withColumn("parts", F.split("f", " ")).where("size(parts) = 2").select("pair_id", "f", "e", F.col("parts")[0].alias("a"), F.col("parts")[1].alias("b"))
+    for c in ("a", "b"):
+        two = two.join(one.select("pair_id", F.col("f").alias(c), F.col("e").alias(f"t_{c}")), ["pair_id", c])
+    either = F.col("e").isin(F.concat("t_a", F.lit(" "), "t_b"), F.concat("t_b", F.lit(" "), "t_a"))
+    return two.select("pair_id", F.col("f").alias("phrase"), either.cast("int").alias("label"))
+
+
+def composition_rows(features: DataFrame) -> DataFrame:
+    """The predictor's inputs from ``composition_features``; null associations count 0."""
+    return features.select("pair_id", "phrase", (F.coalesce("pmi", F.lit(0.0)) / 10.0).alias("association"), "cover", *[(F.ln(F.col(c) + 1.0) / 10.0).alias(f"seen_{c}") for c in ("straight", "swapped")])
+
+
+def skip_phrases(rows: DataFrame, weights: dict[str, dict[str, float]], least: float = 0.5) -> DataFrame:
+    """(pair_id, phrase, p, skip): phrases whose word-by-word translation is likely right need no induced translation."""
+    return rows.select("pair_id", "phrase", (1 / (1 + F.exp(-linear(weights)))).alias("p")).withColumn("skip", F.col("p") >= least)

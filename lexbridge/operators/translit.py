@@ -14,6 +14,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lexbridge.functions.text import is_capital
+from lexbridge.operators import signals as S
+from lexbridge.operators.learn import linear
 
 
 def mine_name_pairs(pages: DataFrame) -> DataFrame:
@@ -156,3 +158,19 @@ def switch_features(words: DataFrame, text: DataFrame) -> DataFrame:
     seen = text.select(F.explode(F.regexp_extract_all("text", F.lit(r"\p{L}+"), F.lit(0))).alias("w")).select(F.lower("w").alias("f"), is_capital(F.col("w")).cast("double").alias("c"))
     counted = seen.join(words.select("f").distinct(), "f", "left_semi").groupBy("f").agg(F.round(F.avg("c"), 6).alias("capital"), F.count("*").alias("n"))
     return counted.select("f", "capital", F.length("f").cast("long").alias("length"), "n")
+
+
+SWITCH = ["length", "log_n", "near", "nothing_near"]
+
+
+def switch_rows(words: DataFrame, english: DataFrame) -> DataFrame:
+    """Features of (pair_id, f, n) that need no tagger and no translation: length, log frequency, and the least spelling
+    distance to any English word (pair_id, e); words with nothing near have distance 1 and a mark."""
+    least = S.near_spellings(words, english).groupBy("pair_id", "f").agg(F.min("edit").alias("edit"))
+    rows = words.select("pair_id", "f", "n").join(least, ["pair_id", "f"], "left")
+    return rows.select("pair_id", "f", (F.length("f") / 10.0).alias("length"), (F.ln("n") / 10.0).alias("log_n"), F.coalesce("edit", F.lit(1.0)).alias("near"), F.col("edit").isNull().cast("double").alias("nothing_near"))
+
+
+def predict_switch(rows: DataFrame, weights: dict[str, dict[str, float]]) -> DataFrame:
+    """``rows`` with the probability ``p`` that a word is transliterated, and the decision at a half."""
+    return rows.withColumn("p", 1 / (1 + F.exp(-linear(weights)))).withColumn("transliterate", F.col("p") >= 0.5)

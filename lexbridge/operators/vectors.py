@@ -109,8 +109,85 @@ def nearest(queries: DataFrame, base: DataFrame, k: int = 10) -> DataFrame:
             score = m @ (x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)).T
             top = np.argsort(-np.round(score, 6), axis=1, kind="stable")[:, : k + 1]
             ids = pdf["id"].to_numpy()
-            yield pd.DataFrame([(names[i], ids[j], float(score[i, j])) for i in range(len(names)) for j in top[i]], columns=["q", "id", "score"])
+            yield pd.DataFrame({"q": np.repeat(np.array(names, np.int64), top.shape[1]), "id": ids[top.ravel()], "score": np.take_along_axis(score, top, 1).ravel()})
 
     found = base.select("id", "vec").mapInPandas(run, "q long, id long, score double").where("q <> id")
     order = Window.partitionBy("q").orderBy(F.round("score", 6).desc(), "id")
     return found.select("q", "id", F.round("score", 6).alias("score"), F.row_number().over(order).alias("rank")).where(F.col("rank") <= k)
+
+
+def search(queries: DataFrame, base: DataFrame, dim: int, k: int = 10, tables: int = 8, seed: int = 7) -> DataFrame:
+    """(q, id, score, rank): cosine neighbours of (q, vec) among (id, vec), of as many queries as there are phrases.
+
+    Nothing is gathered: both sides get a code a table, the signs of random projections, and meet in equal codes; met
+    pairs are scored exactly.  Codes have a bit for each doubling of the base beyond 64 rows, so that buckets keep their
+    size as data grow.  Neighbours that share no code are missed; ``tables`` buys recall.  Null, zero and wrong-sized
+    vectors find nothing; repeated rows are one; an empty side gives an empty result.
+    """
+    n = base.count()
+    bits = int(np.clip(np.ceil(np.log2(max(n, 1) / 64)), 1, 20))
+    planes = np.random.default_rng(seed).standard_normal((tables * bits, dim))
+    weight = (1 << np.arange(bits)).astype(np.int64)
+
+    def run(frames):
+        for pdf in frames:
+            x = np.array([v for v in pdf["vec"]], float).reshape(-1, dim)
+            code = ((x @ planes.T > 0).reshape(len(x), tables, bits) * weight).sum(2)
+            yield pdf.assign(codes=list(code))
+
+    def coded(side: DataFrame, key: str) -> DataFrame:
+        length = F.aggregate("vec", F.lit(0.0), lambda s, y: s + y * y)
+        sound = side.select(F.col(key).cast("long").alias(key), F.col("vec").cast("array<double>").alias("vec")).where((F.size("vec") == dim) & (length > 0)).dropDuplicates([key])
+        unit = sound.select(key, F.transform("vec", lambda y: y / F.sqrt(length)).alias("vec"))
+        return unit.mapInPandas(run, f"{key} long, vec array<double>, codes array<long>")
+
+    a, b = coded(queries, "q"), coded(base, "id")
+    spread = lambda x, key: x.select(key, F.posexplode("codes").alias("t", "code"))
+    met = spread(a, "q").join(spread(b, "id"), ["t", "code"]).where("q <> id").select("q", "id").distinct()
+    both = met.join(a.select("q", F.col("vec").alias("x")), "q").join(b.select("id", F.col("vec").alias("y")), "id")
+    cosine = F.round(F.aggregate(F.zip_with("x", "y", lambda x, y: x * y), F.lit(0.0), lambda s, y: s + y), 6)
+    order = Window.partitionBy("q").orderBy(F.col("score").desc(), "id")
+    return both.select("q", "id", cosine.alias("score")).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+
+
+def learn_composition(rows: DataFrame, dim: int, ridge: float = 1e-3) -> tuple[np.ndarray, np.ndarray]:
+    """The matrices A and B of least squared error |v - (x A + y B)| over rows (x, y, v) of a phrase's two words and the phrase.
+
+    All sums come from one aggregate of a size that the dimension fixes; only they reach the driver.  Without rows both
+    matrices are half the identity, which is the mean of the words.
+    """
+    both = rows.select(F.concat("x", "y").alias("z"), "v")
+    size = 2 * dim
+    terms = [F.sum(F.col("z")[i] * F.col("z")[j]) for i in range(size) for j in range(i, size)] + [F.sum(F.col("z")[i] * F.col("v")[j]) for i in range(size) for j in range(dim)]
+    found = both.agg(F.count("*"), *terms).first()
+    half = np.eye(dim) / 2
+    if not found[0]:
+        return half, half
+    sums = np.array(found[1:], float)
+    upper = np.triu_indices(size)
+    gram = np.zeros((size, size))
+    gram[upper] = sums[: len(upper[0])]
+    gram = gram + np.triu(gram, 1).T
+    start = np.concatenate([half, half])
+    cross = sums[len(upper[0]) :].reshape(size, dim)
+    pull = ridge * max(np.trace(gram) / size, 1e-12)  # towards the mean of the words
+    best = np.linalg.solve(gram + pull * np.eye(size), cross + pull * start)
+    return best[:dim], best[dim:]
+
+
+def compose_learned(rows: DataFrame, a: np.ndarray, b: np.ndarray) -> DataFrame:
+    """``rows`` with ``composed``, the vector x A + y B of their words' vectors x and y."""
+    both = np.concatenate([a, b])
+    value = [sum((F.col("_z")[i] * F.lit(float(both[i, j])) for i in range(1, len(both))), F.col("_z")[0] * F.lit(float(both[0, j]))) for j in range(both.shape[1])]
+    return rows.withColumn("_z", F.concat("x", "y")).withColumn("composed", F.array(*value)).drop("_z")
+
+
+def unit(x: str):
+    """A vector column at length 1; zero stays zero."""
+    length = F.sqrt(F.greatest(F.aggregate(x, F.lit(0.0), lambda s, y: s + y * y), F.lit(1e-24)))
+    return F.transform(x, lambda y: y / length)
+
+
+def cosine(x: str, y: str):
+    dot = lambda p, q: F.aggregate(F.zip_with(p, q, lambda s, t: s * t), F.lit(0.0), lambda s, t: s + t)
+    return dot(x, y) / F.sqrt(F.greatest(dot(x, x) * dot(y, y), F.lit(1e-24)))

@@ -11,6 +11,7 @@ from lexbridge.operators import measures as M
 from lexbridge.operators import lexicon as L
 from lexbridge.operators import phrases as P
 from lexbridge.operators import signals as S
+from lexbridge.operators import translit as T
 from lexbridge.plans import sqltext as Q
 from lexbridge.plans.book import Book
 from lexbridge.plans.learn_queries import _tables
@@ -225,6 +226,39 @@ def p_composition(spark: SparkSession, sf: str) -> DataFrame:
     return P.composition_features(f, e, one, total)
 
 
+def _skipped(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """Predictions for all two-word phrases of the comparable corpora, learnt from the bitext's phrases outside ``held``."""
+    scratch, w, f, e, lexicon = _phrases(spark, sf)
+    bitext = scratch.table(C.bitext(spark, sf, P1).where("part = 'train'"), "bitext")
+    labels = scratch.table(P.word_by_word(mt.phrase_table(bitext, iters=3)[0]).withColumn("held", F.substring(F.md5("phrase"), 1, 1) < "4"), "labels")
+    one = lexicon.join(w.words.where("part = 'train'").select("pair_id", "f"), ["pair_id", "f"], "left_semi").groupBy("pair_id", "f").agg(F.min("e").alias("e"))
+    total = f.where("n_words = 1").agg(F.sum("n")).first()[0] or 1
+    rows = scratch.table(P.composition_rows(P.composition_features(f, e, one, total)), "rows")
+    known = rows.join(labels.where("not held"), ["pair_id", "phrase"]).withColumn("f", F.col("phrase")).withColumn("e", F.lit(""))
+    predicted = P.skip_phrases(rows, learn.weights_of(learn.fit(known, P.COMPOSITION, loss="logistic")))
+    return scratch.table(predicted.join(labels, ["pair_id", "phrase"], "left"), "predicted"), f, e, lexicon
+
+
+@_book.add("p_skip")
+def p_skip(spark: SparkSession, sf: str) -> DataFrame:
+    """Two-word phrases with the probability that translating their words is enough, and whether induction skips them."""
+    return _skipped(spark, sf)[0].select("pair_id", "phrase", F.round("p", 6).alias("p"), "skip", "label", "held")
+
+
+@_book.add("w_skip")
+def w_skip(spark: SparkSession, sf: str) -> DataFrame:
+    """What skipping saves: filtered phrase pairs with and without it, and the predictor's accuracy on phrases it did not
+    learn from beside that of always giving the commoner label."""
+    predicted, f, e, lexicon = _skipped(spark, sf)
+    skipped = predicted.where("skip").select("pair_id", "phrase")
+    count = lambda x: _cascade(x, e, lexicon).where("stage = 3").agg(F.count("*")).first()[0]
+    # totals of single words stay, since only two-word phrases are skipped
+    every, fewer = count(f), count(f.join(skipped, ["pair_id", "phrase"], "left_anti"))
+    share = F.avg(F.col("label").cast("double"))
+    judged = predicted.where("held").agg(F.count("*").alias("judged"), F.avg((F.col("skip") == (F.col("label") == 1)).cast("double")).alias("accuracy"), F.greatest(share, 1 - share).alias("majority"))
+    return judged.select("*", F.lit(every).alias("pairs"), F.lit(fewer).alias("pairs_with_skipping"))
+
+
 # --- end to end ---------------------------------------------------------------------------------------------------
 
 
@@ -351,6 +385,26 @@ def w_topk_sweep(spark: SparkSession, sf: str) -> DataFrame:
     return M.deltas(_grid(spark, sf, ("px_far",), (1, 2, 3, 5, 10, 20)), "bitext").where("system in ('bitext', '+features+supervised')")
 
 
+@_book.add("w_translit_in_translation")
+def w_translit_in_translation(spark: SparkSession, sf: str) -> DataFrame:
+    """BLEU of the other-script pair when unknown words get spellings: none, the best for all of them, the best for those
+    that the switch expects to be transliterated.  The spelling model learns from linked page titles."""
+    from lexbridge.plans.word_queries import switch_model
+
+    s = Setting(spark, sf, "px_script")
+    w = L.world(spark, sf, ("px_script",))
+    titles = table(spark, sf, "pages", "html").select(tokens(F.regexp_extract("html", "<title>([^<]*)</title>", 1)).alias("e_title"))
+    names = T.mine_name_pairs(titles.withColumn("f_title", C._forms("e_title", F.lit(1), C.PAIRS["px_script"]))).where("length(f) between 3 and 12 and length(e) between 3 and 12")
+    model, _ = T.fit_char_model(s.scratch.table(names.orderBy(F.col("n").desc(), "f", "e").limit(1500), "names"), 4)  # a bounded training sample
+    spelled = T.transliterate(s.oov.select("f").distinct(), model, T.char_lm(w.english_words), 5)
+    lexicon = s.scratch.table(spelled.select(F.lit(s.pair).alias("pair_id"), "f", F.col("hyp").alias("e"), F.col("rank").alias("position")), "spelled")
+    counted = s.oov.join(S.vocabulary(w.source).select("pair_id", F.col("word").alias("f"), "n"), ["pair_id", "f"], "left").fillna(1, ["n"])
+    expected = T.predict_switch(T.switch_rows(counted, w.targets), switch_model(w)).where("transliterate")
+    chosen = s.scratch.table(expected.select("pair_id", "f"), "chosen")
+    systems = {"bitext": s.table, "+spellings": mt.augment(s.table, lexicon, s.oov, 1), "+spellings of expected names": mt.augment(s.table, lexicon, chosen, 1)}
+    return spark.createDataFrame([(name, bleu) for (_, name), bleu in judge([s], [systems], tuned=False).items()], "system string, bleu double")
+
+
 @_book.add("w_rare_words")
 def w_rare_words(spark: SparkSession, sf: str) -> DataFrame:
     """Unknown words translated alone, and with rare ones, at K = 1, 5, 10."""

@@ -75,3 +75,24 @@ def r_score(s: SparkSession, d: str) -> DataFrame:
     """Arrivals scored by a frozen linear model on static features."""
     scored = _stream(s, d).join(table(s, d, "labels"), "doc_id").select("event_id", F.round(0.25 + 0.5 * F.col("quality") - 0.125 * F.col("toxic"), 6).alias("score"))
     return A.run_once(scored, "append")
+
+
+_LATE = "late AS (SELECT date_trunc('day', ts) AS day, event_id % 10 = 0 AND date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 2 DAY FROM events WHERE event_id % 10 BETWEEN 1 AND 8) AS late FROM events)"
+
+
+@_book.add("r_late", f"WITH {_LATE} SELECT strftime(day, '%Y-%m-%d') AS day, CAST(sum(CASE WHEN late THEN 0 ELSE 1 END) AS BIGINT) AS in_time, CAST(sum(CASE WHEN late THEN 1 ELSE 0 END) AS BIGINT) AS late FROM late GROUP BY day")
+def r_late(s: SparkSession, d: str) -> DataFrame:
+    """Events of each day that were counted, and those that came after the watermark had closed their day.
+
+    A tenth of the events is held back and arrives as the last file; a batch judges lateness by the watermark that the
+    batch before it started with, so the rest comes in two files.
+    """
+    root = Scratch(s, "late").path("in")
+    events = table(s, d, "events", "ts", "event_id")
+    for rows in ("event_id % 10 between 1 and 8", "event_id % 10 = 9", "event_id % 10 = 0"):
+        events.where(rows).coalesce(1).write.mode("append").parquet(root)  # a file a batch, in order of its time
+    stream = s.readStream.schema("ts timestamp_ntz, event_id long").option("maxFilesPerTrigger", 1).parquet(root)
+    counted, _ = A.daily_in_time(stream.select(F.col("ts").cast("timestamp").alias("ts")).withWatermark("ts", "2 days"), root + "-checkpoint")
+    every = events.groupBy(F.date_trunc("day", F.col("ts").cast("timestamp")).alias("start")).agg(F.count("*").alias("all"))
+    both = every.join(counted, "start", "left").withColumn("in_time", F.coalesce("n", F.lit(0)))
+    return both.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "in_time", (F.col("all") - F.col("in_time")).alias("late"))

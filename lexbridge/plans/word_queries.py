@@ -87,15 +87,34 @@ def t_switch_features(spark: SparkSession, sf: str) -> DataFrame:
     return T.switch_features(words, table(spark, sf, "documents", "lang", "text").where("lang = 'en'").select("text"))
 
 
+def switch_model(w: L.World) -> dict[str, dict[str, float]]:
+    """Weights of the transliterate-or-translate model, from the training third of the dictionary only."""
+    from lexbridge.operators import learn
+
+    rows = T.switch_rows(w.words.where("part = 'train'").select("pair_id", "f", "n"), w.targets)
+    gold = w.dictionary.groupBy("pair_id", "f").agg(F.min("e").alias("e")).withColumn("label", C.is_name(F.col("e")).cast("int"))
+    return learn.weights_of(learn.fit(rows.join(gold, ["pair_id", "f"]), T.SWITCH, loss="logistic"))
+
+
+def _switched(spark: SparkSession, sf: str) -> DataFrame:
+    w = L.world(spark, sf, SCRIPT)
+    rows = T.switch_rows(w.words.where("part = 'test'").select("pair_id", "f", "n"), w.targets)
+    return T.predict_switch(rows, switch_model(w)).join(w.dictionary.groupBy("pair_id", "f").agg(F.min(C.is_name(F.col("e")).cast("int")).alias("label")), ["pair_id", "f"])
+
+
 @_book.add("t_switch")
 def t_switch(spark: SparkSession, sf: str) -> DataFrame:
-    """Transliterate or translate: a logistic model on surface features of dictionary words, no tagger."""
-    from lexbridge.operators.learn import fit
+    """Transliterate or translate: predictions for the test third by a logistic model of surface features, no tagger; no
+    feature sees a translation."""
+    return _switched(spark, sf).select("pair_id", "f", F.round("p", 6).alias("p"), "transliterate", "label")
 
-    w = L.world(spark, sf, SCRIPT)
-    words = w.words.join(w.dictionary, ["pair_id", "f"]).select("pair_id", "f", "e", "n", F.length("f").cast("double").alias("length"), F.ln("n").alias("log_n"), C.is_name(F.col("e")).cast("int").alias("label"))
-    best = F.levenshtein(S.romanize(F.col("f")), F.col("e")) / F.length("e")
-    return fit(words.withColumn("spelled", best), ["length", "log_n", "spelled"], loss="logistic", update="scaled", passes=5)
+
+@_book.add("w_switch")
+def w_switch(spark: SparkSession, sf: str) -> DataFrame:
+    """Accuracy of the switch on the test third, beside always guessing the commoner kind."""
+    right = (F.col("transliterate") == (F.col("label") == 1)).cast("double")
+    share = F.avg(F.col("label").cast("double"))
+    return _switched(spark, sf).groupBy("pair_id").agg(F.count("*").alias("n"), F.avg(right).alias("accuracy"), F.greatest(share, 1 - share).alias("majority"))
 
 
 # --- vectors ------------------------------------------------------------------------------------------------------
@@ -130,9 +149,10 @@ def e_alternate(spark: SparkSession, sf: str) -> DataFrame:
 def e_word2vec(spark: SparkSession, sf: str) -> DataFrame:
     """The library's vectors of one language."""
     from pyspark.ml.feature import Word2Vec
+    from pyspark.ml.functions import vector_to_array
 
     lines = C.english_lines(spark, sf).select("ws")
-    return Word2Vec(vectorSize=16, minCount=5, maxIter=1, seed=3, inputCol="ws", outputCol="v", numPartitions=4).fit(lines).getVectors().select("word")
+    return Word2Vec(vectorSize=16, minCount=5, maxIter=1, seed=3, inputCol="ws", outputCol="v", numPartitions=4).fit(lines).getVectors().select("word", vector_to_array("vector").alias("vec"))
 
 
 @_book.add("w_joint_accuracy")
@@ -181,3 +201,106 @@ def e_compose(spark: SparkSession, sf: str) -> DataFrame:
     w, cells, _ = _cells(spark, sf)
     vectors = scratch.table(V.factorize(cells, 8, 2).where("word like 'e:%'").select(F.substring("word", 3, 99).alias("word"), "vec"), "vectors")
     return V.compose(inventory(w.english, 2).where("n_words = 2").select("phrase"), vectors, "mean")
+
+
+@_book.add("w_embedding_signal")
+def w_embedding_signal(spark: SparkSession, sf: str) -> DataFrame:
+    """Accuracy with the joint space's cosines as a seventh signal: of fusion and of the supervised model, without and with."""
+    from lexbridge.operators import learn
+
+    scratch = Scratch(spark, "seventh")
+    w, cells, _ = _cells(spark, sf)
+    vectors = scratch.table(V.factorize(cells, 32, 3).withColumn("id", F.xxhash64("word")), "vectors")
+    words = {p: w.words.where(F.col("part") == p) for p in ("train", "test")}
+    lists, seventh, feats = {}, {}, {}
+    for p, some in words.items():
+        lists[p] = scratch.table(L.ranked_lists(L.signal_scores(w, some), 1000, (some, w.targets)), f"lists_{p}")
+        seventh[p] = scratch.table(_near_words(some, vectors), f"near_{p}")
+        feats[p] = L.features(lists[p], w, some)
+    rows = learn.training_rows(feats["train"], w, words["train"])
+    more = [*L.FEATURES, "embedding", "rr_embedding"]
+    ranked = {
+        "fusion, six signals": L.fusion(lists["test"], 6),
+        "fusion, seven signals": L.fusion(lists["test"].unionByName(seventh["test"]), 7),
+        "embedding alone": L.positions(seventh["test"].select("pair_id", "f", "e", "score")),
+        "supervised, without": learn.score(feats["test"], learn.weights_of(learn.fit(rows))),
+        "supervised, with": learn.score(_with_seventh(feats["test"], seventh["test"]), learn.weights_of(learn.fit(_with_seventh(rows, seventh["train"]), more))),
+    }
+    out = None
+    for name, r in ranked.items():
+        row = L.topk_accuracy(r.where("position <= 10"), words["test"], w.dictionary).withColumn("ranking", F.lit(name))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def _near_words(words: DataFrame, vectors: DataFrame, n: int = 100) -> DataFrame:
+    """The seventh signal's lists (pair_id, f, e, signal, score, rank): each word's ``n`` nearest English words."""
+    queries = words.select("pair_id", "f", F.concat(F.lit("f:"), "f").alias("word")).join(vectors, "word").select(F.col("id").alias("q"), "vec", "pair_id", "f")
+    found = V.nearest(queries, vectors.where("word like 'e:%'"), n).join(vectors.select("id", F.substring("word", 3, 99).alias("e")), "id")
+    return found.join(queries.select("q", "pair_id", "f"), "q").select("pair_id", "f", "e", F.lit("embedding").alias("signal"), "score", "rank")
+
+
+def _with_seventh(feats: DataFrame, near: DataFrame) -> DataFrame:
+    extra = near.select("pair_id", "f", "e", F.col("score").alias("embedding"), (1.0 / F.col("rank")).alias("rr_embedding"))
+    return feats.join(extra, ["pair_id", "f", "e"], "left").fillna(0.0, ["embedding", "rr_embedding"])
+
+
+def _phrase_space(spark: SparkSession, sf: str, dim: int = 16) -> tuple[Scratch, L.World, DataFrame]:
+    """Vectors of frequent words and phrases of both languages (id, side, phrase, n_words, vec) in one space: encyclopedia
+    contexts, the source side's translated through the seed dictionary."""
+    from lexbridge.operators import phrases as P
+
+    scratch = Scratch(spark, "phrase-space")
+    w = L.world(spark, sf, P1)
+    keys = w.seed.select("pair_id", F.col("e").alias("key")).distinct()
+    cells, listed = None, None
+    for tag, side in (("f:", w.source), ("e:", w.english)):
+        known = scratch.table(P.inventory(side, 3), f"known_{tag[0]}")
+        units = P.occurrences(side.where("corpus = 'ency'"), known, 3)
+        raw = units.select("pair_id", "word", F.explode("around").alias("key")).groupBy("pair_id", "word", "key").agg(F.count("*").cast("double").alias("c"))
+        raw = S.project_context(raw, w.seed) if tag == "f:" else raw.join(keys, ["pair_id", "key"], "left_semi")
+        rows = raw.select(F.concat(F.lit(tag), "word").alias("word"), "key", "c")
+        names = known.select(F.concat(F.lit(tag), "phrase").alias("word"), F.lit(tag[0]).alias("side"), "phrase", "n_words")
+        cells = rows if cells is None else cells.unionByName(rows)
+        listed = names if listed is None else listed.unionByName(names)
+    vectors = V.factorize(V.ppmi(cells), dim, 3).join(listed, "word")
+    return scratch, w, scratch.table(vectors.select(F.xxhash64("word").alias("id"), "side", "phrase", "n_words", "vec"), "vectors")
+
+
+def _found_phrases(vectors: DataFrame, dim: int = 16) -> DataFrame:
+    f, e = vectors.where("side = 'f'"), vectors.where("side = 'e'")
+    found = V.search(f.select(F.col("id").alias("q"), "vec"), e.select("id", "vec"), dim)
+    return found.join(f.select(F.col("id").alias("q"), F.col("phrase").alias("f"), "n_words"), "q").join(e.select("id", F.col("phrase").alias("e")), "id").select("f", "n_words", "e", "score", "rank")
+
+
+@_book.add("p_vector_search")
+def p_vector_search(spark: SparkSession, sf: str) -> DataFrame:
+    """The ten nearest English phrases of each frequent source phrase of up to three words, by vectors of whole phrases."""
+    return _found_phrases(_phrase_space(spark, sf)[2])
+
+
+@_book.add("w_vector_search")
+def w_vector_search(spark: SparkSession, sf: str) -> DataFrame:
+    """By phrase length: phrases searched, and the share for which a word of the ten found phrases translates each of their words."""
+    _, w, vectors = _phrase_space(spark, sf)
+    found = _found_phrases(vectors)
+    spread = found.select("f", "n_words", "e", F.explode(F.array_distinct(F.split("f", " "))).alias("wf"), F.split("e", " ").alias("we"))
+    right = spread.join(w.dictionary.select(F.col("f").alias("wf"), F.col("e").alias("v")), "wf").where(F.array_contains("we", F.col("v")))
+    best = right.groupBy("f", "e").agg(F.count_distinct("wf").alias("hits")).join(found.select("f", "e", F.size(F.array_distinct(F.split("f", " "))).alias("need")), ["f", "e"]).where("hits = need").select("f").distinct().withColumn("hit", F.lit(1.0))
+    searched = vectors.where("side = 'f'").select(F.col("phrase").alias("f"), "n_words")
+    return searched.join(best, "f", "left").groupBy("n_words").agg(F.count("*").alias("n"), F.avg(F.coalesce("hit", F.lit(0.0))).alias("covered"))
+
+
+@_book.add("e_compose_learned")
+def e_compose_learned(spark: SparkSession, sf: str) -> DataFrame:
+    """Mean cosine of composed with observed vectors of two-word English phrases outside the fitted ones: by the mean of
+    the words, and by learned matrices."""
+    scratch, _, vectors = _phrase_space(spark, sf)
+    e = vectors.where("side = 'e'")
+    e = e.withColumn("vec", V.unit("vec"))  # composition is judged by direction
+    word = lambda c, v: e.where("n_words = 1").select(F.col("phrase").alias(c), F.col("vec").alias(v))
+    two = e.where("n_words = 2").select("phrase", F.col("vec").alias("v"), F.split("phrase", " ")[0].alias("a"), F.split("phrase", " ")[1].alias("b"))
+    rows = scratch.table(two.join(word("a", "x"), "a").join(word("b", "y"), "b").withColumn("held", F.substring(F.md5("phrase"), 1, 1) < "4"), "two")
+    left, right = V.learn_composition(rows.where("not held"), 16)
+    judged = V.compose_learned(rows.where("held"), left, right).withColumn("mean", F.zip_with("x", "y", lambda s, t: (s + t) / 2))
+    return judged.agg(F.count("*").alias("n"), F.avg(V.cosine("v", "mean")).alias("by_mean"), F.avg(V.cosine("v", "composed")).alias("by_learned"))

@@ -93,3 +93,17 @@ def latest(spark: SparkSession, path: str, key: list[str]) -> DataFrame:
 def document_words(docs: DataFrame) -> DataFrame:
     """Static (doc_id, word, c) that streams join."""
     return docs.select("doc_id", F.explode(tokens(F.col("text"))).alias("word")).groupBy("doc_id", "word").agg(F.count("*").alias("c"))
+
+
+def daily_in_time(stream: DataFrame, checkpoint: str) -> tuple[DataFrame, int]:
+    """Counts a day (start, n) of a stream without the rows that come after their day is closed, and how many of those
+    partial rows the state operators dropped.
+
+    Update mode is what drops late rows; complete mode keeps every day open.  The last row of a day holds its count.
+    """
+    name = f"lb_{uuid.uuid4().hex}"
+    counted = stream.groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "n")
+    query = counted.writeStream.format("memory").queryName(name).outputMode("update").option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    dropped = sum(s["numRowsDroppedByWatermark"] for p in query.recentProgress for s in p["stateOperators"])
+    return stream.sparkSession.table(name).groupBy("start").agg(F.max("n").alias("n")), dropped
