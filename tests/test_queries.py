@@ -8,7 +8,7 @@ import pytest
 from lexbridge.plans import registry
 
 SF = "/root/testdata/sf0.001"
-SOME = ["c_source_words", "s_topic", "s_ctx_ency", "o_topn_edit", "b_fusion_subset", "l_negatives", "m_em_round", "m_union", "m_bleu", "p_lexical", "w_phrase_filters", "w_oov_stats", "t_char_lm", "w_vector_knn", "op_asof_join", "op_range_join", "op_window_frames", "r_daily", "r_sessions", "r_upsert"]
+SOME = ["c_source_words", "s_topic", "s_ctx_ency", "o_topn_edit", "b_fusion_subset", "l_negatives", "m_em_round", "m_union", "m_bleu", "p_lexical", "w_phrase_filters", "w_oov_stats", "t_char_lm", "w_vector_knn", "op_asof_join", "op_range_join", "op_window_frames", "r_daily", "r_sessions", "r_upsert", "r_late"]
 pytestmark = pytest.mark.skipif(not os.path.isdir(SF), reason="needs the given tables")
 
 
