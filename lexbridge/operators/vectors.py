@@ -150,28 +150,42 @@ def search(queries: DataFrame, base: DataFrame, dim: int, k: int = 10, tables: i
     return both.select("q", "id", cosine.alias("score")).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
 
 
-def learn_composition(rows: DataFrame, dim: int, ridge: float = 1e-3) -> tuple[np.ndarray, np.ndarray]:
+RIDGES = (1e-6, 1e-3, 1e-2, 0.1, 1.0, 10.0, 100.0)
+
+
+def learn_composition(rows: DataFrame, dim: int, ridges: tuple[float, ...] = RIDGES, folds: int = 4) -> tuple[np.ndarray, np.ndarray]:
     """The matrices A and B of least squared error |v - (x A + y B)| over rows (x, y, v) of a phrase's two words and the phrase.
 
-    All sums come from one aggregate of a size that the dimension fixes; only they reach the driver.  Without rows both
-    matrices are half the identity, which is the mean of the words.
+    Both are pulled towards half the identity, the mean of the words, by the one of ``ridges`` that has the least error on
+    folds of these rows that were left out.  All sums come from one aggregate, a row a fold, of a size that the dimension
+    fixes; only they reach the driver.  Rows with a null vector are left out; without rows both matrices are half the identity.
     """
-    both = rows.select(F.concat("x", "y").alias("z"), "v")
     size = 2 * dim
+    both = rows.select(F.concat("x", "y").alias("z"), "v").where("z is not null and v is not null").withColumn("fold", F.pmod(F.xxhash64("z"), F.lit(folds)))
     terms = [F.sum(F.col("z")[i] * F.col("z")[j]) for i in range(size) for j in range(i, size)] + [F.sum(F.col("z")[i] * F.col("v")[j]) for i in range(size) for j in range(dim)]
-    found = both.agg(F.count("*"), *terms).first()
+    grams, crosses = [], []
+    for found in both.groupBy("fold").agg(*terms).collect():
+        sums, upper, gram = np.array(found[1:], float), np.triu_indices(size), np.zeros((size, size))
+        gram[upper] = sums[: len(upper[0])]
+        grams.append(gram + np.triu(gram, 1).T)
+        crosses.append(sums[len(upper[0]) :].reshape(size, dim))
     half = np.eye(dim) / 2
-    if not found[0]:
+    if not grams:
         return half, half
-    sums = np.array(found[1:], float)
-    upper = np.triu_indices(size)
-    gram = np.zeros((size, size))
-    gram[upper] = sums[: len(upper[0])]
-    gram = gram + np.triu(gram, 1).T
     start = np.concatenate([half, half])
-    cross = sums[len(upper[0]) :].reshape(size, dim)
-    pull = ridge * max(np.trace(gram) / size, 1e-12)  # towards the mean of the words
-    best = np.linalg.solve(gram + pull * np.eye(size), cross + pull * start)
+
+    def solve(gram: np.ndarray, cross: np.ndarray, ridge: float) -> np.ndarray:
+        pull = ridge * max(np.trace(gram) / size, 1e-12)
+        return np.linalg.solve(gram + pull * np.eye(size), cross + pull * start)
+
+    def left_out(ridge: float) -> float:
+        error = 0.0
+        for gram, cross in zip(grams, crosses, strict=True):
+            m = solve(sum(grams) - gram, sum(crosses) - cross, ridge)
+            error += np.trace(m.T @ gram @ m) - 2 * np.trace(m.T @ cross)
+        return error
+
+    best = solve(sum(grams), sum(crosses), min(ridges, key=left_out))
     return best[:dim], best[dim:]
 
 

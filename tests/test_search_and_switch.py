@@ -33,7 +33,7 @@ def test_learned_composition_recovers_the_matrices(spark):
     a, b = rng.standard_normal((3, 3)), rng.standard_normal((3, 3))
     x, y = rng.standard_normal((200, 3)), rng.standard_normal((200, 3))
     rows = spark.createDataFrame([(p.tolist(), q.tolist(), r.tolist()) for p, q, r in zip(x, y, x @ a + y @ b)], "x array<double>, y array<double>, v array<double>")
-    left, right = V.learn_composition(rows, 3, 1e-9)
+    left, right = V.learn_composition(rows, 3)
     assert np.allclose(left, a, atol=1e-4) and np.allclose(right, b, atol=1e-4)
     assert V.compose_learned(rows, left, right).where(V.cosine("v", "composed") < 0.9999).count() == 0
     left, _ = V.learn_composition(rows.where("false"), 3)
