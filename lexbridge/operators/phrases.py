@@ -12,23 +12,13 @@ from lexbridge.storage import Scratch
 
 
 def inventory(side: DataFrame, most: int = 3, min_count: int = 5) -> DataFrame:
-    """(pair_id, phrase, n_words, n): frequent phrases; longer ones are counted only where both shorter parts are frequent."""
-    out = None
-    for n in range(1, most + 1):
-        grams = side.where(F.size("ws") >= n).select("pair_id", F.explode(F.transform(F.sequence(F.lit(1), F.size("ws") - (n - 1)), _gram(n))).alias("phrase"))
-        if out is not None:
-            shorter = out.where(F.col("n_words") == n - 1).select("pair_id", "phrase")
-            parts = grams.withColumn("_a", F.regexp_replace("phrase", r" [^ ]+$", "")).withColumn("_b", F.regexp_replace("phrase", r"^[^ ]+ ", ""))
-            for c in ("_a", "_b"):
-                parts = parts.join(shorter.withColumnRenamed("phrase", c), ["pair_id", c], "left_semi")
-            grams = parts.select("pair_id", "phrase")
-        rows = grams.groupBy("pair_id", "phrase").agg(F.count("*").alias("n")).where(F.col("n") >= min_count).select("pair_id", "phrase", F.lit(n).cast("long").alias("n_words"), "n")
-        out = rows if out is None else out.unionByName(rows)
-    return out
+    """(pair_id, phrase, n_words, n): frequent phrases of all lengths, counted in one pass and one shuffle.
 
-
-def _gram(n: int):
-    return lambda i: F.array_join(F.slice("ws", i, n), " ")
+    Pruning by frequent shorter parts would shuffle every longer phrase once for each part, where counting combines them first.
+    """
+    grams = F.flatten(F.transform(F.sequence(F.lit(1), F.least(F.lit(most), F.size("ws"))), lambda n: F.transform(F.sequence(F.lit(1), F.size("ws") - n + 1), lambda i: F.struct(F.array_join(F.slice("ws", i, n), " ").alias("phrase"), n.cast("long").alias("n_words")))))
+    rows = side.where(F.size("ws") > 0).select("pair_id", F.explode(grams).alias("g")).select("pair_id", "g.phrase", "g.n_words")
+    return rows.groupBy("pair_id", "phrase", "n_words").agg(F.count("*").alias("n")).where(F.col("n") >= min_count)
 
 
 def word_link_pairs(f: DataFrame, e: DataFrame, lexicon: DataFrame, min_share: float = 0.5) -> DataFrame:
@@ -119,7 +109,7 @@ def lexical_scores(pairs: DataFrame, word_scores: DataFrame, metrics: list[str])
     rows = pairs.select("pair_id", "f", "e", F.split("f", " ").alias("fw"), F.split("e", " ").alias("ew"), F.explode_outer(link).alias("l"))
     rows = rows.select("pair_id", "f", "e", F.get("fw", F.split("l", "-")[0].cast("int")).alias("wf"), F.get("ew", F.split("l", "-")[1].cast("int")).alias("we"))
     scored = rows.join(word_scores.select("pair_id", F.col("f").alias("wf"), F.col("e").alias("we"), *metrics), ["pair_id", "wf", "we"], "left")
-    mean = lambda m: F.round(F.avg(F.when(F.col("wf").isNotNull(), F.coalesce(m, F.lit(0.0)))), 7).alias(f"lex_{m}")
+    mean = lambda m: F.round(F.avg(F.when(F.col("wf").isNotNull(), F.coalesce(m, F.lit(0.0)))), 8).alias(f"lex_{m}")
     return scored.groupBy("pair_id", "f", "e").agg(F.count("wf").alias("n_links"), *[mean(m) for m in metrics])
 
 

@@ -150,27 +150,30 @@ def m_bleu(spark: SparkSession, sf: str) -> DataFrame:
 
 # --- phrase induction and scoring ---------------------------------------------------------------------------------
 
-_INV = """{0}1 AS (SELECT pair_id, w AS phrase, CAST(1 AS BIGINT) AS n_words, count(*) AS n FROM (SELECT pair_id, unnest(ws) AS w FROM {1}) GROUP BY ALL HAVING count(*) >= 5),
-{0}2 AS (SELECT pair_id, g AS phrase, CAST(2 AS BIGINT) AS n_words, count(*) AS n FROM (SELECT pair_id, unnest(list_transform(range(1, len(ws)), lambda i: ws[i] || ' ' || ws[i + 1])) AS g FROM {1}) GROUP BY ALL HAVING count(*) >= 5),
-{0}i AS (SELECT * FROM {0}1 UNION ALL SELECT * FROM {0}2)"""
+def _inventory_sql(name: str, side: str) -> str:
+    """{name}1 to {name}7: phrases of each length; {name}i: all of them."""
+    grams = [f"{name}{n} AS (SELECT pair_id, g AS phrase, CAST({n} AS BIGINT) AS n_words, count(*) AS n FROM (SELECT pair_id, unnest(list_transform(range(1, len(ws) - {n - 2}), lambda i: array_to_string(ws[i : i + {n - 1}], ' '))) AS g FROM {side}) GROUP BY ALL HAVING count(*) >= 5)" for n in range(1, LONGEST + 1)]
+    return ",\n".join(grams) + f",\n{name}i AS (" + " UNION ALL ".join(f"SELECT * FROM {name}{n}" for n in range(1, LONGEST + 1)) + ")"
+
+
 _LEX = "lex AS (SELECT pair_id, f, e FROM dict JOIN targets USING (pair_id, e))"
 _CASCADE = """fw AS (SELECT pair_id, phrase AS f, n_words AS nf, n AS cf, unnest(list_distinct(string_split(phrase, ' '))) AS w FROM fi),
 ew AS (SELECT pair_id, phrase AS e, n_words AS ne, n AS ce, unnest(list_distinct(string_split(phrase, ' '))) AS v FROM ei),
 pairs AS (SELECT fw.pair_id, fw.f, ew.e, nf, ne, cf, ce, count(DISTINCT w) AS hits FROM fw JOIN lex l ON fw.pair_id = l.pair_id AND fw.w = l.f JOIN ew ON ew.pair_id = l.pair_id AND ew.v = l.e GROUP BY ALL HAVING count(DISTINCT w)::DOUBLE / nf >= 0.5),
 staged AS (SELECT pair_id, f, e, CAST(CASE WHEN abs(nf - ne) <= 1 AND abs(ln(cf / tf::DOUBLE) - ln(ce / te::DOUBLE)) <= 1.5 THEN 3 WHEN abs(nf - ne) <= 1 THEN 2 ELSE 1 END AS BIGINT) AS stage
   FROM pairs, (SELECT sum(n) AS tf FROM f1), (SELECT sum(n) AS te FROM e1))"""
-_PHRASES = (Q.base(P1), _INV.format("f", "src"), _INV.format("e", "eng"), _LEX)
+_PHRASES = (Q.base(P1), _inventory_sql("f", "src"), _inventory_sql("e", "eng"), _LEX)
 
 
 @_book.add("p_inventory", _sql("SELECT pair_id, phrase, n_words, n FROM ei", *_PHRASES))
 def p_inventory(spark: SparkSession, sf: str) -> DataFrame:
-    return P.inventory(C.comparable(C.english_lines(spark, sf), P1)[1], 2)
+    return P.inventory(C.comparable(C.english_lines(spark, sf), P1)[1], LONGEST)
 
 
-def _phrases(spark: SparkSession, sf: str, most: int = 2) -> tuple[Scratch, L.World, DataFrame, DataFrame, DataFrame]:
+def _phrases(spark: SparkSession, sf: str) -> tuple[Scratch, L.World, DataFrame, DataFrame, DataFrame]:
     scratch = Scratch(spark, "phrases")
     w = L.world(spark, sf, P1)
-    f, e = scratch.table(P.inventory(w.source, most), "f"), scratch.table(P.inventory(w.english, most), "e")
+    f, e = scratch.table(P.inventory(w.source, LONGEST), "f"), scratch.table(P.inventory(w.english, LONGEST), "e")
     return scratch, w, f, e, scratch.table(w.dictionary.join(w.targets.select("pair_id", "e"), ["pair_id", "e"]).select("pair_id", "f", "e"), "lexicon")
 
 
@@ -193,13 +196,13 @@ def p_all_pairs(spark: SparkSession, sf: str) -> DataFrame:
 
 
 _WORDS = "ws1 AS (SELECT l.pair_id, l.f, l.e, " + Q.edit("l.f", "l.e") + " AS edit FROM lex l)"
-_LINKS = """two AS (SELECT pair_id, f, e, string_split(f, ' ') AS fs, string_split(e, ' ') AS es FROM staged WHERE stage = 3),
-cells AS (SELECT pair_id, f, e, i - 1 AS i, fs[i] AS wf, j - 1 AS j, es[j] AS we FROM (SELECT *, unnest(range(1, len(fs) + 1)) AS i FROM two) JOIN (SELECT unnest(range(1, 3)) AS j) ON j <= len(es)),
+_LINKS = f"""two AS (SELECT pair_id, f, e, string_split(f, ' ') AS fs, string_split(e, ' ') AS es FROM staged WHERE stage = 3),
+cells AS (SELECT pair_id, f, e, i - 1 AS i, fs[i] AS wf, j - 1 AS j, es[j] AS we FROM (SELECT *, unnest(range(1, len(fs) + 1)) AS i FROM two) JOIN (SELECT unnest(range(1, {LONGEST + 1})) AS j) ON j <= len(es)),
 held AS (SELECT c.*, s.edit FROM cells c JOIN ws1 s ON c.pair_id = s.pair_id AND c.wf = s.f AND c.we = s.e),
 one AS (SELECT * FROM held QUALIFY row_number() OVER (PARTITION BY pair_id, f, e, i ORDER BY edit DESC, j) = 1)"""
 
 
-@_book.add("p_lexical", _sql("SELECT s.pair_id, s.f, s.e, count(o.i) AS n_links, round(avg(o.edit), 7) AS lex_edit FROM two s LEFT JOIN one o USING (pair_id, f, e) GROUP BY ALL", *_PHRASES, _CASCADE, _WORDS, _LINKS))
+@_book.add("p_lexical", _sql("SELECT s.pair_id, s.f, s.e, count(o.i) AS n_links, round(avg(o.edit), 8) AS lex_edit FROM two s LEFT JOIN one o USING (pair_id, f, e) GROUP BY ALL", *_PHRASES, _CASCADE, _WORDS, _LINKS))
 def p_lexical(spark: SparkSession, sf: str) -> DataFrame:
     """Mean spelling distance over the best links of the filtered phrase pairs."""
     _, _, f, e, lexicon = _phrases(spark, sf)
@@ -212,7 +215,7 @@ def p_lexical(spark: SparkSession, sf: str) -> DataFrame:
 @_book.add("w_phrase_scores")
 def w_phrase_scores(spark: SparkSession, sf: str) -> DataFrame:
     """Phrasal and lexical similarities of the filtered phrase pairs."""
-    scratch, w, f, e, lexicon = _phrases(spark, sf, LONGEST)
+    scratch, w, f, e, lexicon = _phrases(spark, sf)
     pairs = scratch.table(_cascade(f, e, lexicon).where("stage = 3").select("pair_id", "f", "e"), "pairs")
     scored = lexicon.withColumn("score", F.round(S.edit_norm(S.romanize(F.col("f")), F.col("e")), 6))
     return P.similarities(scratch.table(P.induce_links(pairs, scored), "linked"), w, LONGEST)
@@ -220,7 +223,7 @@ def w_phrase_scores(spark: SparkSession, sf: str) -> DataFrame:
 
 @_book.add("p_composition")
 def p_composition(spark: SparkSession, sf: str) -> DataFrame:
-    _, _, f, e, lexicon = _phrases(spark, sf, LONGEST)
+    _, _, f, e, lexicon = _phrases(spark, sf)
     one = lexicon.groupBy("pair_id", "f").agg(F.min("e").alias("e"))
     total = f.where("n_words = 1").agg(F.sum("n")).first()[0] or 1
     return P.composition_features(f, e, one, total)
