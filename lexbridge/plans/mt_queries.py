@@ -170,10 +170,10 @@ def p_inventory(spark: SparkSession, sf: str) -> DataFrame:
     return P.inventory(C.comparable(C.english_lines(spark, sf), P1)[1], LONGEST)
 
 
-def _phrases(spark: SparkSession, sf: str) -> tuple[Scratch, L.World, DataFrame, DataFrame, DataFrame]:
+def _phrases(spark: SparkSession, sf: str, most: int = LONGEST) -> tuple[Scratch, L.World, DataFrame, DataFrame, DataFrame]:
     scratch = Scratch(spark, "phrases")
     w = L.world(spark, sf, P1)
-    f, e = scratch.table(P.inventory(w.source, LONGEST), "f"), scratch.table(P.inventory(w.english, LONGEST), "e")
+    f, e = scratch.table(P.inventory(w.source, most), "f"), scratch.table(P.inventory(w.english, most), "e")
     return scratch, w, f, e, scratch.table(w.dictionary.join(w.targets.select("pair_id", "e"), ["pair_id", "e"]).select("pair_id", "f", "e"), "lexicon")
 
 
@@ -184,14 +184,14 @@ def _cascade(f: DataFrame, e: DataFrame, lexicon: DataFrame) -> DataFrame:
 
 @_book.add("w_phrase_filters", _sql("SELECT stage, count(*) AS n FROM staged GROUP BY stage", *_PHRASES, _CASCADE))
 def w_phrase_filters(spark: SparkSession, sf: str) -> DataFrame:
-    _, _, f, e, lexicon = _phrases(spark, sf)
+    _, _, f, e, lexicon = _phrases(spark, sf, LONGEST)
     return _cascade(f, e, lexicon).groupBy("stage").agg(F.count("*").alias("n"))
 
 
 @_book.add("p_all_pairs", _sql("SELECT (SELECT count(*) FROM fi) * (SELECT count(*) FROM ei) AS n", *_PHRASES))
 def p_all_pairs(spark: SparkSession, sf: str) -> DataFrame:
     """What an exhaustive phrase search would compare: the yardstick of the filters."""
-    _, _, f, e, _ = _phrases(spark, sf)
+    _, _, f, e, _ = _phrases(spark, sf, LONGEST)
     return f.agg(F.count("*").alias("a")).crossJoin(e.agg(F.count("*").alias("b"))).select((F.col("a") * F.col("b")).alias("n"))
 
 
@@ -205,7 +205,7 @@ one AS (SELECT * FROM held QUALIFY row_number() OVER (PARTITION BY pair_id, f, e
 @_book.add("p_lexical", _sql("SELECT s.pair_id, s.f, s.e, count(o.i) AS n_links, round(avg(o.edit), 8) AS lex_edit FROM two s LEFT JOIN one o USING (pair_id, f, e) GROUP BY ALL", *_PHRASES, _CASCADE, _WORDS, _LINKS))
 def p_lexical(spark: SparkSession, sf: str) -> DataFrame:
     """Mean spelling distance over the best links of the filtered phrase pairs."""
-    _, _, f, e, lexicon = _phrases(spark, sf)
+    _, _, f, e, lexicon = _phrases(spark, sf, LONGEST)
     scored = lexicon.withColumn("edit", F.round(S.edit_norm(S.romanize(F.col("f")), F.col("e")), 6))
     pairs = _cascade(f, e, lexicon).where("stage = 3").select("pair_id", "f", "e")
     linked = P.induce_links(pairs, scored.withColumnRenamed("edit", "score"))
@@ -215,7 +215,7 @@ def p_lexical(spark: SparkSession, sf: str) -> DataFrame:
 @_book.add("w_phrase_scores")
 def w_phrase_scores(spark: SparkSession, sf: str) -> DataFrame:
     """Phrasal and lexical similarities of the filtered phrase pairs."""
-    scratch, w, f, e, lexicon = _phrases(spark, sf)
+    scratch, w, f, e, lexicon = _phrases(spark, sf, LONGEST)
     pairs = scratch.table(_cascade(f, e, lexicon).where("stage = 3").select("pair_id", "f", "e"), "pairs")
     scored = lexicon.withColumn("score", F.round(S.edit_norm(S.romanize(F.col("f")), F.col("e")), 6))
     return P.similarities(scratch.table(P.induce_links(pairs, scored), "linked"), w, LONGEST)
@@ -223,7 +223,7 @@ def w_phrase_scores(spark: SparkSession, sf: str) -> DataFrame:
 
 @_book.add("p_composition")
 def p_composition(spark: SparkSession, sf: str) -> DataFrame:
-    _, _, f, e, lexicon = _phrases(spark, sf)
+    _, _, f, e, lexicon = _phrases(spark, sf, LONGEST)
     one = lexicon.groupBy("pair_id", "f").agg(F.min("e").alias("e"))
     total = f.where("n_words = 1").agg(F.sum("n")).first()[0] or 1
     return P.composition_features(f, e, one, total)
@@ -231,7 +231,7 @@ def p_composition(spark: SparkSession, sf: str) -> DataFrame:
 
 def _skipped(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
     """Predictions for all two-word phrases of the comparable corpora, learnt from the bitext's phrases outside ``held``."""
-    scratch, w, f, e, lexicon = _phrases(spark, sf)
+    scratch, w, f, e, lexicon = _phrases(spark, sf, LONGEST)
     bitext = scratch.table(C.bitext(spark, sf, P1).where("part = 'train'"), "bitext")
     labels = scratch.table(P.word_by_word(mt.phrase_table(bitext, iters=3)[0]).withColumn("held", F.substring(F.md5("phrase"), 1, 1) < "4"), "labels")
     one = lexicon.join(w.words.where("part = 'train'").select("pair_id", "f"), ["pair_id", "f"], "left_semi").groupBy("pair_id", "f").agg(F.min("e").alias("e"))
