@@ -24,13 +24,24 @@ def arrivals(spark: SparkSession, sf_dir: str, n_docs: int, late: str = "2 days"
     return stream.select(F.col("ts").cast("timestamp").alias("ts"), "event_id", "user_id", "event_type", (F.col("event_id") % n_docs).alias("doc_id")).withWatermark("ts", late)
 
 
-def run_once(stream: DataFrame, mode: str = "complete", name: str | None = None) -> DataFrame:
-    """Drain a stream into an in-memory table (small results) and return it."""
+def run_once(stream: DataFrame, mode: str = "complete") -> DataFrame:
+    """Drain a stream into a table in the shared folder and return it; the driver holds no rows.
+
+    Each batch goes under its number, so a replay replaces it.  A batch of complete mode holds the whole result so far,
+    so the last one stands for all; other modes add their batches.
+    """
     spark = stream.sparkSession
-    name = name or f"lb_{uuid.uuid4().hex}"
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", Scratch(spark, "stream").path("checkpoint")).trigger(availableNow=True).start()
-    query.awaitTermination()
-    return spark.table(name)
+    scratch, seen = Scratch(spark, "stream"), []
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(scratch.path(f"batch-{number}"))
+        seen.append(f"batch-{number}")
+
+    stream.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", scratch.path("checkpoint")).trigger(availableNow=True).start().awaitTermination()
+    names = list(dict.fromkeys(seen))
+    if not names:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(*map(scratch.path, names[-1:] if mode == "complete" else names))
 
 
 def daily(stream: DataFrame, words: DataFrame, length: str = "1 day", slide: str | None = None) -> DataFrame:
@@ -101,7 +112,7 @@ def daily_in_time(stream: DataFrame, checkpoint: str) -> tuple[DataFrame, int]:
 
     Update mode is what drops late rows; complete mode keeps every day open.  The last row of a day holds its count.
     """
-    name = f"lb_{uuid.uuid4().hex}"
+    name = f"lb_{uuid.uuid4().hex}"  # in memory: the rows are days
     counted = stream.groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "n")
     query = counted.writeStream.format("memory").queryName(name).outputMode("update").option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
