@@ -156,15 +156,58 @@ def lower_bound(counts: dict[int, int], capacity: int) -> int:
     return found
 
 
-def best_fit(counts: dict[int, int], capacity: int, most: int = 4000) -> list[tuple[int, ...]] | None:
-    """Best-fit decreasing, item by item: the first incumbent of small lists; None beyond ``most`` items."""
-    if sum(counts.values()) > most:
-        return None
-    bins: list[list[int]] = []
-    for x in sorted((x for x, n in counts.items() for _ in range(n)), reverse=True):
-        tight = min((b for b in bins if sum(b) + x <= capacity), key=lambda b: -sum(b), default=None)
-        bins.append([x]) if tight is None else tight.append(x)
-    return [tuple(b) for b in bins]
+def best_fit_bins(counts: dict[int, int], capacity: int) -> int:
+    """How many bins best-fit decreasing takes, for any number of items: only how many bins have which room is kept.
+
+    Items of one length go to the tightest bins one after another, and a bin that took one is the tightest until it has
+    no more room for the length.
+    """
+    bins = [0] * capacity + [sum(counts.values())]
+    for x, n in sorted(counts.items(), reverse=True):
+        for room in [r for r in range(x, capacity + 1) if bins[r]]:
+            each = room // x
+            took = min(n, bins[room] * each)
+            full, rest = divmod(took, each)
+            bins[room] -= full + (rest > 0)
+            bins[room - each * x] += full
+            if rest:
+                bins[room - rest * x] += 1
+            n -= took
+            if not n:
+                break
+    return sum(bins[:capacity])
+
+
+def best_fit_groups(counts: dict[int, int], capacity: int) -> Counter:
+    """The fillings of ``best_fit_bins`` and how often each occurs; equal bins are filled together."""
+    held: list[Counter] = [Counter() for _ in range(capacity + 1)]  # by the room that is left
+    some = np.zeros(capacity + 1, bool)
+
+    def fill(chosen: tuple[int, ...], room: int, bins: int, x: int, n: int) -> None:
+        """``n`` items of length ``x`` into ``bins`` equal bins, each as full as it gets before the next."""
+        each = room // x
+        for k, times in ((each, n // each), (n % each, 1 if n % each else 0), (0, bins - -(-n // each))):
+            if times:
+                held[room - k * x][chosen + (x,) * k] += times
+                some[room - k * x] = True
+
+    for x, n in sorted(counts.items(), reverse=True):
+        for room in (np.flatnonzero(some[x:]) + x).tolist():
+            if not n:
+                break
+            groups, held[room], some[room] = held[room], Counter(), False
+            for chosen, bins in groups.items():
+                took = min(n, bins * (room // x))
+                fill(chosen, room, bins, x, took)
+                n -= took
+        if n:
+            fill((), capacity, -(-n // (capacity // x)), x, n)
+    return sum(held, Counter())
+
+
+def best_fit(counts: dict[int, int], capacity: int) -> list[tuple[int, ...]]:
+    """The bins of ``best_fit_groups``, one by one."""
+    return list(best_fit_groups(counts, capacity).elements())
 
 
 def bin_completion(counts: dict[int, int], capacity: int, nodes: int = 3000) -> list[tuple[tuple[tuple[int, int], ...], int]]:
@@ -172,8 +215,9 @@ def bin_completion(counts: dict[int, int], capacity: int, nodes: int = 3000) ->
 
     Depth-first branch and bound over the histogram.  A node takes the largest length left and branches on the
     undominated fillings of the rest of its bin, repeated as often as the histogram allows.  It is pruned when the bins
-    used and the volume left, which bounds the waste, cannot beat the incumbent.  The search ends at the lower bound, or
-    after ``nodes`` nodes with the best solution so far.
+    used and the volume left, which bounds the waste, cannot beat the incumbent; the first one is the
+    first descent or, if that takes fewer bins, best-fit decreasing.  The search ends at the lower bound, or after
+    ``nodes`` more nodes with the best solution so far.
     """
     count = np.zeros(capacity + 1, np.int64)
     for length, n in counts.items():
@@ -181,11 +225,7 @@ def bin_completion(counts: dict[int, int], capacity: int, nodes: int = 3000) ->
     if not counts:
         return []
     least, volume = lower_bound(counts, capacity), int((np.arange(capacity + 1) * count).sum())
-    bins = best_fit(counts, capacity)
-    best = Counter(bins) if bins else None
-    most = len(bins) if bins else np.inf
-    if most == least:
-        return _listed(best)
+    best, most = None, np.inf
     path: list[tuple[tuple[int, ...], int]] = []
     used, steps, tried = 0, 0, [0]  # tried: how many branches of each open node were taken; the last node's are held ready
     ready = _branches(count, capacity)
@@ -207,9 +247,12 @@ def bin_completion(counts: dict[int, int], capacity: int, nodes: int = 3000) ->
         used, volume = used + times, volume - times * sum(filling)
         path.append((filling, times))
         if volume == 0 and used < most:
-            best, most = Counter(), used
+            first, best, most = best is None, Counter(), used
             for f, t in path:
                 best[f] += t
+            if first and most > least and best_fit_bins(counts, capacity) < most:
+                best = best_fit_groups(counts, capacity)
+                most = best.total()
         tried.append(0)
         ready = _branches(count, capacity) if volume > 0 and used - (-volume // capacity) < most else None
     return _listed(best)
