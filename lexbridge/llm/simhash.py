@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from lexbridge.llm.components import components
 from lexbridge.llm.skew import join_names
 from lexbridge.llm.tokens import release
-from lexbridge.storage import Scratch, small_batches
+from lexbridge.storage import Scratch, settle, small_batches
 
 
 def fingerprint(text: str | None, shingle: int = 3) -> int:
@@ -312,7 +312,8 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
             yield pa.RecordBatch.from_arrays([_signed(np.concatenate([np.zeros(0, np.uint64), *sets]))], ["h"])
 
     counts = some.where("pmod(xxhash64(doc_id), 16) = 0").select("text").mapInArrow(sampled, "h long").groupBy("h").count().where("count >= 3")
-    common = np.array([tuple(r) for r in counts.orderBy(F.desc("count"), "h").limit(100_000).collect()], np.int64).reshape(-1, 2)
+    common = counts.orderBy(F.desc("count"), "h").limit(100_000).toArrow()  # two numbers a row, never as Python objects
+    common = np.stack([common.column(k).to_numpy().astype(np.int64) for k in range(2)], axis=1)
     common = common[np.argsort(common[:, 0].view(np.uint64))] if len(common) else common
     known, often = common[:, 0].copy().view(np.uint64), common[:, 1].copy()
 
@@ -361,6 +362,7 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
         same = F.size(F.array_intersect("x", "y"))
         found = scratch.table(both.select("a", "b", "na", "nb", same.alias("c")).where(F.col("c") / (F.col("na") + F.col("nb") - F.col("c")) >= similarity).select("a", "b"), f"links{turn}")
         scratch.drop(f"sets{turn}", f"pairs{turn}")
+        settle(spark)
         return found
 
     heads = scratch.table(nodes.groupBy("fp").agg(F.min("node").alias("head")), "heads")

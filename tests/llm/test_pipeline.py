@@ -61,3 +61,13 @@ def test_empty_tables_give_empty_stages(spark, folder, tmp_path):
     for name in ("documents", "labels", "benchmark"):
         spark.read.parquet(f"{folder}/{name}.parquet").limit(0).write.parquet(f"{tmp_path}/{name}.parquet")
     assert pipeline.run(spark, str(tmp_path)).count() == 0
+
+
+def test_the_drivers_memory_is_settled_between_stages(spark, folder, monkeypatch):
+    import corpus_pipeline as pipeline
+
+    turns = []
+    monkeypatch.setattr(pipeline, "STAGES", [(x, lambda spark, docs, sf_dir, x=x: (turns.append(x), docs)[1]) for x in "ab"])
+    monkeypatch.setattr(pipeline, "settle", lambda spark: turns.append("settled"))
+    assert pipeline.run(spark, folder).count() > 0
+    assert turns == ["a", "settled", "b", "settled"]
