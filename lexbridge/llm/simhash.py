@@ -251,9 +251,21 @@ def _node(hashes: np.ndarray) -> int:
 SKETCH = [f"s{i}" for i in range(8)]
 
 
-def _sketch(hashes: np.ndarray) -> np.ndarray:
-    """Parities of 512 buckets: two sets' sketches differ in no more bits than the sets have different shingles."""
-    return np.packbits((np.bincount((hashes & np.uint64(511)).astype(np.int64), minlength=512) & 1).astype(np.uint8)).view(np.int64)
+def _parities(hashes: np.ndarray) -> np.ndarray:
+    """Parities of as many buckets as the set has shingles, or up to twice as many, 512 at least, as bytes."""
+    size = max(512, 1 << max(0, len(hashes) - 1).bit_length())
+    return np.packbits((np.bincount((hashes & np.uint64(size - 1)).astype(np.int64), minlength=size) & 1).astype(np.uint8))
+
+
+def _folded(parities: np.ndarray, size: int) -> np.ndarray:
+    """Parities of a set in buckets that fill only ``size`` bytes."""
+    return np.bitwise_xor.reduce(parities.reshape(-1, size), axis=0)
+
+
+def _apart(a: np.ndarray, b: np.ndarray) -> int:
+    """In how many bits the parities of two sets differ: in no more than the sets have different shingles."""
+    size = min(len(a), len(b))
+    return int(np.bitwise_count(_folded(a, size) ^ _folded(b, size)).sum(dtype=np.int64))
 
 
 def _simhash(hashes: np.ndarray) -> int:
@@ -295,6 +307,10 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
        parity sketches, whose distance is at most the number of different shingles.  A pair stays a candidate while
        distance, lengths and the places of the common shingle leave room for enough common shingles.
 
+    Of all rounds' candidates, those go first whose parities leave no room for enough common shingles: in 512 buckets,
+    which are few for a long text, and then in a bucket or two for each shingle (a bit or two beside its 64).  So whole
+    sets are made and shuffled for little more than the links.  Tables of all texts' keys go when the blocks are written.
+
     The order comes from counts in a sample of the texts, which bears on speed only.  Any order gives the same groups.
     ``carried`` is the text column ``carry`` of the row.  Rows with a null doc_id have no component and link nothing; a
     doc_id's repeated rows are texts of their own with one name; texts without words are one group.
@@ -327,18 +343,23 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
                     at = np.minimum(np.searchsorted(known, h), len(known) - 1)
                     order = h[np.lexsort((h, np.where(known[at] == h, often[at], 0)))]
                 keys = order[: len(h) - int(np.ceil(similarity * len(h) - 1e-9)) + 1] if len(h) else h
-                rows.append((_node(h), len(h), keys, _sketch(h), _simhash(h)))
+                rows.append((_node(h), len(h), keys, _parities(h), _simhash(h)))
             size = np.cumsum([0] + [len(r[2]) for r in rows])
             keys = pa.ListArray.from_arrays(pa.array(size, pa.int32()), _signed(np.concatenate([np.zeros(0, np.uint64), *[r[2] for r in rows]])))
-            sketch = np.array([r[3] for r in rows], np.int64).reshape(-1, 8)
+            sketch = np.array([_folded(r[3], 64).view(np.int64) for r in rows], np.int64).reshape(-1, 8)
+            wide = pa.array([r[3].tobytes() for r in rows], pa.binary())
             node, n, fp = (pa.array([r[k] for r in rows], pa.int64()) for k in (0, 1, 4))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), node, n, fp, keys, *[pa.array(sketch[:, k].copy()) for k in range(8)]], ["doc_id", "carried", "node", "n", "fp", "keys", *SKETCH])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), node, n, fp, keys, wide, *[pa.array(sketch[:, k].copy()) for k in range(8)]], ["doc_id", "carried", "node", "n", "fp", "keys", "wide", *SKETCH])
         release()
 
     sketch_type = ", ".join(f"{c} long" for c in SKETCH)
-    table = scratch.table(some.mapInArrow(read, f"doc_id long, carried string, node long, n long, fp long, keys array<long>, {sketch_type}"), "texts")
+    table = scratch.table(some.mapInArrow(read, f"doc_id long, carried string, node long, n long, fp long, keys array<long>, wide binary, {sketch_type}"), "texts")
     named = table.where("doc_id is not null")
-    nodes = scratch.table(named.groupBy("node").agg(F.min("doc_id").alias("doc_id"), *[F.first(c).alias(c) for c in ("n", "fp", "keys", *SKETCH)]), "nodes")
+    whole = scratch.table(named.groupBy("node").agg(F.min("doc_id").alias("doc_id"), *[F.first(c).alias(c) for c in ("n", "fp", "keys", "wide", *SKETCH)]), "whole")
+    table = scratch.table(table.select("doc_id", "carried", "node"), "rows")
+    nodes = scratch.table(whole.drop("keys"), "nodes")
+    scratch.drop("texts")
+    settle(spark)
 
     def hashes(batches):
         for batch in batches:
@@ -349,13 +370,21 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
             yield pa.RecordBatch.from_arrays([batch.column(0), held], ["node", "h"]).filter(own)
         release()
 
+    def roomy(batches):
+        """Candidates whose parities leave room for enough common shingles."""
+        for batch in batches:
+            na, nb = (batch.column(k).to_numpy().astype(np.int64) for k in (2, 3))
+            apart = np.array([_apart(np.frombuffer(x, np.uint8), np.frombuffer(y, np.uint8)) for x, y in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True)], np.int64)
+            yield batch.select(["a", "b", "na", "nb"]).filter(pa.array((na + nb - apart) / 2 >= need * (na + nb) - 1e-6))
+        release()
+
     def similar(pairs: DataFrame, turn: int) -> DataFrame:
         """The candidates (a, b) that are similar, by all their shingles."""
-        side = lambda x: nodes.select(F.col("node").alias(x), F.col("n").alias(f"n{x}"), *[F.col(c).alias(f"{c}{x}") for c in SKETCH])
+        side = lambda x: nodes.select(F.col("node").alias(x), F.col("n").alias(f"n{x}"), F.col("wide").alias(f"w{x}"), *[F.col(c).alias(f"{c}{x}") for c in SKETCH])
         apart = sum((F.bit_count(F.col(f"{c}a").bitwiseXOR(F.col(f"{c}b"))) for c in SKETCH), F.lit(0))
         room = (F.col("na") + F.col("nb") - apart) / 2 >= need * (F.col("na") + F.col("nb")) - 1e-6
         ordered = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        left = scratch.table(ordered.join(side("a"), "a").join(side("b"), "b").where(room).select("a", "b", "na", "nb"), f"pairs{turn}")
+        left = scratch.table(ordered.join(side("a"), "a").join(side("b"), "b").where(room).select("a", "b", "na", "nb", "wa", "wb").mapInArrow(roomy, "a long, b long, na long, nb long"), f"pairs{turn}")
         wanted = left.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "doc_id"), "node")
         sets = scratch.table(some.join(wanted, "doc_id").select("node", "text").mapInArrow(hashes, "node long, h array<long>").dropDuplicates(["node"]), f"sets{turn}")
         both = left.join(sets.select(F.col("node").alias("a"), F.col("h").alias("x")), "a").join(sets.select(F.col("node").alias("b"), F.col("h").alias("y")), "b")
@@ -372,7 +401,7 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
     close = close.join(side("a"), "a").join(side("b"), "b").select(F.col("ha").alias("a"), F.col("hb").alias("b"))
     copies = similar(alike.unionByName(close), 0)
     grouped = scratch.table(components(copies, Scratch(spark, "copies")), "copies")
-    keyed = nodes.select("node", "n", "keys").join(grouped, "node", "left").select("node", "n", F.coalesce("component", "node").alias("comp"), F.posexplode("keys").alias("pos", "key"))
+    keyed = whole.select("node", "n", "keys").join(grouped, "node", "left").select("node", "n", F.coalesce("component", "node").alias("comp"), F.posexplode("keys").alias("pos", "key"))
     dealt = keyed.select("key", "n", F.col("pos").cast("long").alias("pos"), "node", "comp").repartition("key").sortWithinPartitions("key", "n", "node")
 
     def members(batches):
@@ -389,6 +418,8 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
         release()
 
     blocks = scratch.table(dealt.mapInArrow(members, "key long, n long, pos long, node long, star long"), "blocks")
+    scratch.drop("whole")
+    settle(spark)
     first = copies.unionByName(similar(blocks.where("node <> star").select(F.col("node").alias("a"), F.col("star").alias("b")), 1))
     grouped = scratch.table(components(first, Scratch(spark, "stars")), "stars")
 

@@ -457,6 +457,40 @@ def test_large_blocks_lose_no_pair(spark):
     assert len(set(want.values())) == 2200 and got == want
 
 
+def test_parities_never_exceed_the_difference():
+    rng = np.random.default_rng(5)
+    for n, m, both in [(0, 3, 0), (400, 600, 350), (1000, 1100, 990), (5000, 900, 100), (3000, 3000, 3000)]:
+        pool = rng.integers(0, 1 << 63, n + m - both, dtype=np.uint64)
+        a, b = pool[:n], pool[n - both :]
+        p, q = simhash._parities(a), simhash._parities(b)
+        coarse = np.bincount((a & np.uint64(511)).astype(np.int64), minlength=512) & 1
+        assert 8 * len(p) >= max(512, n) and np.array_equal(np.unpackbits(simhash._folded(p, 64)), coarse)
+        assert simhash._apart(p, q) == simhash._apart(q, p) <= n + m - 2 * both
+
+
+def test_long_unlike_texts_are_ruled_out_before_their_sets(spark, monkeypatch):
+    """Texts with a half in common share rare shingles; similar ones have a bucket number that differs or not."""
+    rng, docs, table, kept = random.Random(12), [], Scratch.table, {}
+    text = lambda n: [rng.choice(WORDS) + str(rng.randint(0, 99)) for _ in range(n)]
+    for i in range(6):
+        half = text(1500)
+        docs += [(i, " ".join(half + text(1500)), "en", "x", "y"), (100 + i, " ".join(text(1500) + half), "en", "x", "y")]
+        alike = text(1000)
+        docs += [(200 + i, " ".join(alike), "en", "x", "y"), (300 + i, " ".join(alike + text(60 + 30 * i)), "en", "x", "y")]
+
+    def counted(self, df, name):
+        out = table(self, df, name)
+        if name.startswith(("pairs", "sets")):
+            kept[name] = out.select("a", "b").collect() if name.startswith("pairs") else out.count()
+        return out
+
+    monkeypatch.setattr(Scratch, "table", counted)
+    links, want = jaccard_groups(docs)
+    assert {r["doc_id"]: r["component_id"] for r in simhash.similar_groups(spark.createDataFrame(docs, SCHEMA)).collect()} == want
+    pairs = {tuple(r) for name, rows in kept.items() if name.startswith("pairs") for r in rows}
+    assert len(links) == len(pairs) == 6 and sum(n for name, n in kept.items() if name.startswith("sets")) <= 2 * 6
+
+
 def test_components_of_chains_and_stars(spark):
     edges = [(i, i + 1) for i in range(30)] + [(100, i) for i in range(101, 140)] + [(5, 5)]
     got = {r["node"]: r["component"] for r in components(spark.createDataFrame(edges, "a long, b long"), Scratch(spark, "test")).collect()}
