@@ -7,11 +7,12 @@ the tokenizer's own pre-tokenizer, so the cut depends on its kind:
 * white space removed by the pre-tokenizer: every chunk stands alone; commas and full stops between a letter and white
   space are chunks of their own, and A-Z is lowered before the cut where the tokenizer lowers anyway;
 * byte-level pattern with an optional leading space: single spaces stay with the word that follows, single line ends and
-  closing punctuation stand alone; a text with white space next to other white space, or with a NUL, goes through the
-  library whole;
+  closing punctuation and signs stand alone; a text with white space next to other white space, or with a NUL, goes
+  through the library whole;
 * anything else: every text goes through the library whole.
 
-Null texts count as empty.  Nothing is cut off: a text of any length is encoded whole.
+A full cache keeps the chunks that several batches had, unless they are many, so words that occur once do not cost the
+common ones their places.  Null texts count as empty.  Nothing is cut off: a text of any length is encoded whole.
 """
 
 from __future__ import annotations
@@ -28,6 +29,7 @@ import pyarrow.compute as pc
 
 _WS = r"[\s\p{Z}\x0b\x1c-\x1f\x{85}]"
 _UNSAFE = rf"{_WS}{_WS}|^{_WS}|{_WS}$|\x00"
+_CLOSING = r"([a-zA-Zß-öø-ÿ])([.,!$%&*#]+)([ \n]|$)"
 _OPEN: dict[str, "ChunkEncoder"] = {}
 
 
@@ -82,12 +84,25 @@ class ChunkEncoder:
         if parts[0].get("type") == "Split" and parts[0]["behavior"] == "Removed" and parts[0]["invert"] and r"[^\s" in parts[0]["pattern"].get("Regex", "") and "Prepend" not in norm:
             return "apart"
         if len(parts) == 1 and pre.get("type") == "ByteLevel" and pre.get("use_regex") and not pre.get("add_prefix_space") and norm == "null":
-            return "spaced"
+            return "whole" if any(re.search(r"[a-zA-Zß-öø-ÿ][.,!$%&*#]", t["content"]) for t in conf.get("added_tokens", [])) else "spaced"
         return "whole"
 
     def _reset(self) -> None:
         self.known: dict[str, int] = {}
-        self.starts, self.lens, self.flat = np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, np.int32)
+        self.starts, self.lens, self.flat, self.batches = (np.zeros(0, np.int32) for _ in range(4))
+
+    def _shrink(self) -> None:
+        """Keep the chunks of more than one batch, if these fill no more than half of the cache."""
+        keep = np.flatnonzero(self.batches > 1)
+        if 2 * len(keep) > self.most_cached:
+            self._reset()
+            return
+        names = list(self.known)  # in the order of their places
+        self.known = {names[k]: i for i, k in enumerate(keep.tolist())}
+        first, self.lens = self.starts[keep], self.lens[keep]
+        self.starts = (np.cumsum(self.lens) - self.lens).astype(np.int32)
+        self.flat = self.flat[np.arange(self.lens.sum()) + np.repeat(first - self.starts, self.lens)]
+        self.batches = np.ones(len(keep), np.int32)
 
     def _library(self, texts: list[str]) -> list[list[int]]:
         out: list[list[int]] = []
@@ -107,12 +122,14 @@ class ChunkEncoder:
 
     def _numbers(self, chunks: list[str]) -> np.ndarray:
         """The place of each of some different chunks in the cache; new ones are encoded."""
+        if len(self.known) + len(chunks) > self.most_cached:
+            self._shrink()
         if len(self.known) + len(chunks) > self.most_cached:
             self._reset()
         known = self.known
         new = [c for c in chunks if c not in known]
         if new:
-            odd = [c for c in new if self.odd(c)]
+            odd = [c for c in new if not c[c[:1] == " " :].isalpha() and self.odd(c)]  # letters are never odd
             if odd:
                 aside = set(odd)
                 new = [c for c in new if c not in aside] + odd
@@ -124,7 +141,10 @@ class ChunkEncoder:
             known.update(zip(new, range(len(known), len(known) + len(new)), strict=True))
             self.starts, self.lens = np.concatenate([self.starts, first]), np.concatenate([self.lens, lens])
             self.flat = np.concatenate([self.flat, ids])
-        return np.fromiter(map(known.__getitem__, chunks), np.int32, len(chunks))
+            self.batches = np.concatenate([self.batches, np.zeros(len(new), np.int32)])
+        at = np.fromiter(map(known.__getitem__, chunks), np.int32, len(chunks))
+        self.batches[at] += 1
+        return at
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of an array of texts, end to end, and the number of ids of each."""
@@ -161,7 +181,7 @@ class ChunkEncoder:
     @staticmethod
     def _parted(texts: pa.Array) -> pa.Array:
         """NUL wherever a byte-level pre-tokenizer is sure to cut."""
-        texts = pc.replace_substring_regex(texts, r"([a-zA-Zß-öø-ÿ])([.,]+)([ \n]|$)", "\\1\0\\2\\3")
+        texts = pc.replace_substring_regex(texts, _CLOSING, "\\1\0\\2\\3")
         return pc.replace_substring(pc.replace_substring(texts, " ", "\0 "), "\n", "\0\n\0")
 
     def _chunked(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -171,7 +191,7 @@ class ChunkEncoder:
         offsets = lists.offsets.to_numpy().astype(np.int64)
         offsets -= offsets[0]
         coded = lists.flatten().dictionary_encode()
-        at = self._numbers(coded.dictionary.to_pylist())[coded.indices.to_numpy()]
+        at = self._numbers(coded.dictionary.to_numpy(zero_copy_only=False).tolist())[coded.indices.to_numpy()]
         lens = self.lens[at]
         ends = np.cumsum(lens, dtype=np.int32)
         ids = np.arange(ends[-1], dtype=np.int32)

@@ -59,6 +59,27 @@ def test_chunked_ids_equal_the_library(name):
         assert lens.tolist() == list(map(len, want)) and ids.tolist() == sum(want, [])
 
 
+def test_a_full_cache_keeps_what_several_batches_had():
+    """Words that occur once fill the cache; common ones, also with signs after them, are encoded once all the same."""
+    import pyarrow as pa
+
+    path = tokenizer("byte_bpe_50k.json")
+    e, asked = ChunkEncoder(path, 150), Counter()
+    joined = e._joined
+    e._joined = lambda chunks: (asked.update(chunks), joined(chunks))[1]
+    for i in range(12):
+        texts = [" ".join(f"{w}{sign} once{chr(97 + i)}{chr(97 + k)}" for k, w in enumerate(WORDS)) for sign in ("", "$$$", ".%%%", "!!", ",", "***", "&&&.", "###")] + ["it's a.b, x!'s é* 9.%\nend.***"]
+        ids, lens = e.encode(pa.array(texts))
+        rows = [e.lib.encode(t, add_special_tokens=False).ids for t in texts]
+        assert ids.tolist() == sum(rows, []) and lens.tolist() == [len(r) for r in rows]
+    assert len(e.known) <= 150 and all(asked[f" {w}"] == 1 for w in WORDS[1:])
+    for i in range(60):  # a cache with too many common chunks starts anew
+        texts = pa.array([" ".join(f"twice{chr(97 + i % 26)}{chr(97 + i // 26)}{chr(97 + k)}" for k in range(20))])
+        for _ in range(2):
+            assert e.encode(texts)[0].tolist() == e.lib.encode(texts[0].as_py(), add_special_tokens=False).ids
+    assert len(e.known) <= 150
+
+
 def test_packing_round_trip(spark):
     from tokenizers import Tokenizer
 
